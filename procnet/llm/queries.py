@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, media, mixing, toxicity
+from . import bpe, media, minhash, mixing, pii, quality, substring_dedup, suffix_dedup, toxicity
 
 
 def tokenizer_path() -> str:
@@ -23,6 +23,14 @@ def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
+def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.find(table(spark, sf_dir, "documents"))
+
+
+def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.dedup(table(spark, sf_dir, "documents"), length=400, keep="none")
+
+
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -31,9 +39,34 @@ def op6_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode(table(spark, sf_dir, "documents"), tokenizer_path())
 
 
+def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The documents drawn; all others are left out."""
+    return quality.resample(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op8_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.dedup(table(spark, sf_dir, "documents"), window=13)
+
+
 def op9_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.store_texts(table(spark, sf_dir, "documents"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_mix_sources, op5_toxicity, op6_bpe, op9_media)}
-ORACLE: dict[str, str] = {}
+def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.classes(table(spark, sf_dir, "documents"), words=5, similarity=0.8)
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_mix_sources, op2_pii, op3_suffix_dedup, op5_toxicity, op6_bpe, op7_quality, op8_substring_dedup, op9_media, op10_near_duplicates)}
+#: Words and windows spelled out; a window's first document is the smallest id that has it.
+OP8_SQL = """
+WITH w AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS ws FROM documents),
+p AS (SELECT doc_id, unnest(range(1, len(ws) - 11)) AS i, ws FROM w WHERE len(ws) >= 13),
+g AS (SELECT doc_id, i, array_to_string(ws[i:i + 12], ' ') AS s FROM p),
+f AS (SELECT s, min(doc_id) AS first_id FROM g GROUP BY s),
+hit AS (SELECT DISTINCT doc_id, unnest(range(i, i + 13)) AS at FROM g JOIN f USING (s) WHERE first_id < doc_id),
+gone AS (SELECT doc_id, list(at) AS ats FROM hit GROUP BY doc_id)
+SELECT w.doc_id, CAST(len(ws) AS BIGINT) AS n_words, CAST(coalesce(len(ats), 0) AS BIGINT) AS n_removed,
+  sha256(coalesce(array_to_string(list_filter(ws, lambda x, k: ats IS NULL OR NOT list_contains(ats, k)), ' '), '')) AS kept_sha256
+FROM w LEFT JOIN gone ON w.doc_id = gone.doc_id
+"""
+ORACLE: dict[str, str] = {"op8_substring_dedup": OP8_SQL}
