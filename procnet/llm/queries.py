@@ -63,8 +63,8 @@ WITH w AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\
 p AS (SELECT doc_id, unnest(range(1, len(ws) - 11)) AS i, ws FROM w WHERE len(ws) >= 13),
 g AS (SELECT doc_id, i, array_to_string(ws[i:i + 12], ' ') AS s FROM p),
 f AS (SELECT s, min(doc_id) AS first_id FROM g GROUP BY s),
-hit AS (SELECT DISTINCT doc_id, unnest(range(i, i + 13)) AS at FROM g JOIN f USING (s) WHERE first_id < doc_id),
-gone AS (SELECT doc_id, list(at) AS ats FROM hit GROUP BY doc_id)
+hit AS (SELECT DISTINCT doc_id, unnest(range(i, i + 13)) AS pos FROM g JOIN f USING (s) WHERE first_id < doc_id),
+gone AS (SELECT doc_id, list(pos) AS ats FROM hit GROUP BY doc_id)
 SELECT w.doc_id, CAST(len(ws) AS BIGINT) AS n_words, CAST(coalesce(len(ats), 0) AS BIGINT) AS n_removed,
   sha256(coalesce(array_to_string(list_filter(ws, lambda x, k: ats IS NULL OR NOT list_contains(ats, k)), ' '), '')) AS kept_sha256
 FROM w LEFT JOIN gone ON w.doc_id = gone.doc_id
