@@ -23,11 +23,16 @@ WORD = r"[^\x20\x09-\x0D]+"
 SALTS = 256
 
 
-def sizes(docs: DataFrame, text: str = "text", source: str = "source", key: str = "doc_id") -> DataFrame:
-    """doc_id, source, size and the salt that spreads equal (source, size) over tasks."""
+def sized(docs: DataFrame, text: str = "text", source: str = "source", key: str = "doc_id") -> DataFrame:
+    """The rows with size, cell_source and the salt that spreads equal (source, size) over tasks."""
     words = F.coalesce(F.regexp_count(F.col(text).cast("string"), F.lit(WORD)), F.lit(0)).cast("long")
-    d = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(source).cast("string").alias("source"), words.alias("size"))
-    return d.withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int"))
+    salt = F.pmod(F.xxhash64(F.col(key).cast("long")), F.lit(SALTS)).cast("int")
+    return docs.withColumns({"_size": words, "_source": F.col(source).cast("string"), "_salt": salt})
+
+
+def sizes(docs: DataFrame, text: str = "text", source: str = "source", key: str = "doc_id") -> DataFrame:
+    """doc_id, source, size and salt."""
+    return sized(docs, text, source, key).select(F.col(key).cast("long").alias("doc_id"), F.col("_source").alias("source"), F.col("_size").alias("size"), F.col("_salt").alias("salt"))
 
 
 def shares(by_source: DataFrame, weights: tuple[float, ...], most: float) -> DataFrame:
@@ -111,27 +116,43 @@ def carry(most: int):
     return run
 
 
-def mix(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), most: int = 3, **columns: str) -> DataFrame:
-    """Every document with its source's size and target, its rate, copies and the words taken."""
-    d = sizes(docs, **columns).checkpoint()
+def cell_plan(d: DataFrame, weights: tuple[float, ...], most: int) -> tuple[DataFrame, DataFrame]:
+    """What each (source, size, salt) takes, and each source's target; d: source, size, salt of every document."""
     salted = d.groupBy("source", "size", "salt").agg(F.count("*").alias("k")).checkpoint()
     cells = salted.groupBy("source", "size").agg(F.sum("k").alias("n")).checkpoint()
     by_source = cells.groupBy("source").agg(F.sum(F.col("size") * F.col("n")).alias("source_size"))
-    state = balance(cells, shares(by_source, weights, float(most)).checkpoint(), float(most))
-    st = state.withColumnRenamed("source", "s")
-    rated = cells.join(F.broadcast(st), F.col("source").eqNullSafe(F.col("s"))).drop("s")
+    state = balance(cells, shares(by_source, weights, float(most)).checkpoint(), float(most)).withColumnRenamed("source", "s")
+    rated = cells.join(F.broadcast(state), F.col("source").eqNullSafe(F.col("s"))).drop("s")
     rounded = rated.groupBy("source").applyInPandas(carry(most), "source string, size long, rate double, copies long")
-    # copies of a cell: all its documents get n // k, and those with the first salts one more
-    c, k = rounded.select(F.col("source").alias("s"), F.col("size").alias("z"), "rate", "copies"), salted
+    # copies of a cell: all its documents get copies // n, and those with the first salts one more
+    c = rounded.select(F.col("source").alias("s"), F.col("size").alias("z"), "rate", "copies")
     seq = Window.partitionBy("source", "size").orderBy("salt")
-    k = k.withColumn("before", F.sum("k").over(seq) - F.col("k")).withColumn("n", F.sum("k").over(Window.partitionBy("source", "size")))
+    k = salted.withColumn("before", F.sum("k").over(seq) - F.col("k")).withColumn("n", F.sum("k").over(Window.partitionBy("source", "size")))
     plan = k.join(c, F.col("source").eqNullSafe(F.col("s")) & (F.col("size") == F.col("z")))
     extra = F.greatest(F.lit(0), F.least(F.col("k"), F.col("copies") % F.col("n") - F.col("before")))
-    plan = plan.select(F.col("s").alias("ps"), F.col("z").alias("pz"), F.col("salt").alias("pt"), F.expr("copies div n").alias("base"), extra.alias("extra"), "k", "rate")
-    j = d.join(plan, d["source"].eqNullSafe(plan["ps"]) & (d["size"] == plan["pz"]) & (d["salt"] == plan["pt"]))
+    return plan.select(F.col("source").alias("ps"), F.col("z").alias("pz"), F.col("salt").alias("pt"), F.expr("copies div n").alias("base"), extra.alias("extra"), "k", "rate"), state
+
+
+def dealt(rows: DataFrame, plan: DataFrame, source: str, size: str, salt: str, key: str) -> DataFrame:
+    """The rows with their rate and copies."""
+    j = rows.join(plan, F.col(source).eqNullSafe(F.col("ps")) & (F.col(size) == F.col("pz")) & (F.col(salt) == F.col("pt")))
     some = (F.col("extra") > 0) & (F.col("extra") < F.col("k"))  # the one salt of a cell where a rank is needed
-    rank = F.row_number().over(Window.partitionBy("ps", "pz", "pt").orderBy(F.xxhash64("doc_id"), "doc_id"))
+    rank = F.row_number().over(Window.partitionBy("ps", "pz", "pt").orderBy(F.xxhash64(F.col(key).cast("long")), F.col(key).cast("long")))
     ranked = j.where(some).withColumn("copies", F.col("base") + F.when(rank <= F.col("extra"), 1).otherwise(0))
     plain = j.where(~some).withColumn("copies", F.col("base") + F.when(F.col("extra") > 0, 1).otherwise(0))
-    both = ranked.unionByName(plain).join(F.broadcast(st), F.col("source").eqNullSafe(F.col("s")))
+    return ranked.unionByName(plain).drop("ps", "pz", "pt", "base", "extra", "k")
+
+
+def mix(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), most: int = 3, **columns: str) -> DataFrame:
+    """Every document with its source's size and target, its rate, copies and the words taken."""
+    d = sizes(docs, **columns).checkpoint()
+    plan, state = cell_plan(d, weights, most)
+    both = dealt(d, plan, "source", "size", "salt", "doc_id").join(F.broadcast(state), F.col("source").eqNullSafe(F.col("s")))
     return both.select("doc_id", "size", "source_size", F.col("target").cast("double").alias("target"), (F.col("copies") * F.col("size")).alias("taken"), "source", "rate", F.col("copies").cast("long").alias("copies"))
+
+
+def take(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), most: int = 3, **columns: str) -> DataFrame:
+    """The mix itself: each row of ``docs`` as often as it is taken, columns as they were."""
+    plan, _ = cell_plan(sizes(docs, **columns).checkpoint(), weights, most)
+    rows = dealt(sized(docs, **columns), plan, "_source", "_size", "_salt", columns.get("key", "doc_id"))
+    return rows.where("copies > 0").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select(docs.columns)

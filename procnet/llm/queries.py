@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, media, minhash, mixing, pii, quality, substring_dedup, suffix_dedup, toxicity
+from . import ann, bpe, media, minhash, mixing, pii, quality, substring_dedup, suffix_dedup, toxicity
 
 
 def tokenizer_path() -> str:
@@ -31,6 +31,10 @@ def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.dedup(table(spark, sf_dir, "documents"), length=400, keep="none")
 
 
+def op4_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann.search(table(spark, sf_dir, "embeddings"), lambda vec_id: vec_id % 20 == 0, k=20)
+
+
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -56,7 +60,7 @@ def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.classes(table(spark, sf_dir, "documents"), words=5, similarity=0.8)
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_mix_sources, op2_pii, op3_suffix_dedup, op5_toxicity, op6_bpe, op7_quality, op8_substring_dedup, op9_media, op10_near_duplicates)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_mix_sources, op2_pii, op3_suffix_dedup, op4_nearest, op5_toxicity, op6_bpe, op7_quality, op8_substring_dedup, op9_media, op10_near_duplicates)}
 #: Words and windows spelled out; a window's first document is the smallest id that has it.
 OP8_SQL = """
 WITH w AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS ws FROM documents),

@@ -98,28 +98,49 @@ def fit(docs: DataFrame, labels: DataFrame, target: str = "toxic", most_rows: in
     return got["at"].to_numpy(np.int64), got["w"].to_numpy(np.float64)
 
 
+def dense(places: np.ndarray, weights: np.ndarray) -> np.ndarray:
+    table = np.zeros((1 << BITS) + 1)
+    table[places] = weights
+    return table
+
+
+def probabilities(batch: pa.RecordBatch, column: int, table: np.ndarray) -> np.ndarray:
+    """Each row's score; features of weight 0 leave before repeats are removed."""
+    buf, off = T.column(batch, batch.schema.names[column])
+    out = np.full(len(off) - 1, table[-1])
+    for i, j in T.blocks(off):
+        rows, got = features(buf[off[i] : off[j]], off[i : j + 1] - off[i])
+        hit = table[got] != 0
+        pairs = np.unique((rows[hit] << BITS) | got[hit])
+        out[i:j] += np.bincount(pairs >> BITS, table[pairs & ((1 << BITS) - 1)], j - i)
+    return 1 / (1 + np.exp(-np.clip(out, -700, 700)))
+
+
 def score(docs: DataFrame, places: np.ndarray, weights: np.ndarray, threshold: float = 0.7) -> DataFrame:
     """doc_id, score and predicted of every row, over its whole text."""
     sent = docs.sparkSession.sparkContext.broadcast((places, weights))
 
     def run(batches):
-        at, value = sent.value
-        table = np.zeros((1 << BITS) + 1)
-        table[at] = value
+        table = dense(*sent.value)
         for batch in batches:
-            buf, off = T.column(batch, "text")
-            out = np.full(len(off) - 1, table[-1])
-            for i, j in T.blocks(off):
-                rows, got = features(buf[off[i] : off[j]], off[i : j + 1] - off[i])
-                hit = table[got] != 0
-                pairs = np.unique((rows[hit] << BITS) | got[hit])
-                out[i:j] += np.bincount(pairs >> BITS, table[pairs & ((1 << BITS) - 1)], j - i)
-            p = 1 / (1 + np.exp(-np.clip(out, -700, 700)))
+            p = probabilities(batch, 1, table)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(p), pa.array((p >= threshold).astype(np.int32))], ["doc_id", "score", "predicted"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, score double, predicted int")
 
 
+def keep_clean(docs: DataFrame, places: np.ndarray, weights: np.ndarray, threshold: float = 0.7) -> DataFrame:
+    """The rows whose score is below the threshold, columns as they were; no join, as each row is judged where it is."""
+    sent, at = docs.sparkSession.sparkContext.broadcast((places, weights)), docs.columns.index("text")
+
+    def run(batches):
+        table = dense(*sent.value)
+        for batch in batches:
+            yield batch.filter(pa.array(probabilities(batch, at, table) < threshold))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def held_out(doc_id) -> F.Column:
     """Whether crc32 of the id as text leaves 1 modulo 3; those labels are never learnt from."""
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 3 == 1, F.lit(False))
