@@ -59,6 +59,15 @@ def match(a: np.ndarray, b: np.ndarray, doc: np.ndarray, earlier: bool) -> tuple
     return order, new, hit, group
 
 
+def planes(x: np.ndarray) -> bytes:
+    """An array's bytes, all first ones, then all second ones and so on: sorted keys and small ids compress well so."""
+    return x.view(np.uint8).reshape(len(x), -1).T.tobytes()
+
+
+def joined(parts: list[bytes], kind: str) -> np.ndarray:
+    return np.concatenate([np.ascontiguousarray(np.frombuffer(p, np.uint8).reshape(8, -1).T).view(kind).ravel() for p in parts])
+
+
 def by_document(doc: np.ndarray, a: np.ndarray, b: np.ndarray) -> tuple[list[int], list[bytes]]:
     """The keys of each document, packed."""
     if not len(doc):
@@ -95,9 +104,9 @@ def sent(a: np.ndarray, b: np.ndarray, doc: np.ndarray, bits: int, earlier: bool
         [
             pa.array([*(-1 - s % (1 << bits) for s in spread), *bucket[[i for i, _ in ranges]].tolist()], pa.int32()),
             pa.array([*docs, *[None] * len(ranges)], pa.int64()),
-            pa.array([*packs, *(a1[i:j].tobytes() for i, j in ranges)], pa.binary()),
-            pa.array([*[None] * n, *(b1[i:j].tobytes() for i, j in ranges)], pa.binary()),
-            pa.array([*[None] * n, *(d1[i:j].tobytes() for i, j in ranges)], pa.binary()),
+            pa.array([*packs, *(planes(a1[i:j]) for i, j in ranges)], pa.binary()),
+            pa.array([*[None] * n, *(planes(b1[i:j]) if len(b1) else b"" for i, j in ranges)], pa.binary()),
+            pa.array([*[None] * n, *(planes(d1[i:j]) for i, j in ranges)], pa.binary()),
         ],
         schema=OUT,
     )
@@ -120,9 +129,7 @@ def hits(messages: DataFrame, bits: int, n: int, earlier: bool) -> DataFrame:
     """doc_id and packed keys of all hits: buckets meet in one task each, one after the other."""
 
     def settle(parts):
-        a = np.concatenate([np.frombuffer(p[0], "<u8") for p in parts])
-        b = np.concatenate([np.frombuffer(p[1], "<u8") for p in parts])
-        d = np.concatenate([np.frombuffer(p[2], "<i8") for p in parts])
+        a, b, d = joined([p[0] for p in parts], "<u8"), joined([p[1] for p in parts], "<u8"), joined([p[2] for p in parts], "<i8")
         order, _, hit, _ = match(a, b, d, earlier)
         found = order[hit]
         return d[found], a[found], (b[found] if len(b) else b)
@@ -201,12 +208,13 @@ def dedup(docs: DataFrame, window: int = 13, block: int = 7, text: str = "text",
     bits = max(0, min(24, (4 * n - 1).bit_length()))
 
     # 1. whole texts that a smaller id has
-    ids = d.where("doc_id is not null and text is not null").select("doc_id", F.md5(F.col("text").cast("binary")).alias("m"))
+    named = d.where("doc_id is not null")  # the one exchange of texts below is planned once and read three times
+    ids = named.where("text is not null").select("doc_id", F.md5(F.col("text").cast("binary")).alias("m"))
     firsts = ids.groupBy("m").agg(F.min("doc_id").alias("lead"), F.count("*").alias("c")).where("c > 1").select("m", "lead")
     copies = ids.join(firsts, "m").where("doc_id > lead").groupBy("doc_id").agg(F.collect_set("m").alias("ms"))
-    texts = d.repartition(n, "doc_id")
+    texts = named.repartition(n, "doc_id")
     base = texts.join(copies, "doc_id", "left").select("doc_id", "text", F.coalesce(F.array_contains("ms", F.md5(F.col("text").cast("binary"))), F.lit(False)).alias("copy"))
-    single = base.where("not copy and doc_id is not null and text is not null")
+    single = base.where("not copy")
 
     # 2. anchors in two documents
     def anchor_keys(batches):
@@ -274,4 +282,5 @@ def dedup(docs: DataFrame, window: int = 13, block: int = 7, text: str = "text",
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(count, pa.int64()), pa.array(gone, pa.int64()), pa.array(sha), *[pa.array(left)] * with_text], names)
 
     last = base.join(repeats, "doc_id", "left").select("doc_id", "text", "copy", "keys")
+    last = last.unionByName(d.where("doc_id is null").select("doc_id", "text", F.lit(False).alias("copy"), F.lit(None).cast("array<binary>").alias("keys")))
     return last.mapInArrow(finish, "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text)
