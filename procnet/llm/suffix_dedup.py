@@ -3,7 +3,7 @@
 A string of ``length`` bytes is judged in exactly one place: the bucket of its minimiser, the smallest hash among its
 ``gram``-byte substrings. Positions in a row that share a minimiser form a stretch, shipped once.
 
-1. Whole texts that occur more than once are settled by their digest; one of each goes on.
+1. Texts travel compressed, dealt by (doc_id, hash of the text).
 2. Stretches are counted by (minimiser, 128-bit hash of the stretch's bytes), combined before the shuffle: a hot passage
    leaves each task once. A stretch that occurs twice is repeated at every position.
 3. Distinct stretches that share a minimiser are compared by suffix arrays: suffixes of many buckets are ordered at once
@@ -183,17 +183,12 @@ def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none"
         raise ValueError("keep is none or first; length at least 16; gram from 8 to length")
     first_stays = keep == "first"
     d = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
-    d = d.select("*", F.coalesce("doc_id", F.lit(S.NULL)).alias("k"), F.xxhash64("text").alias("h"))
+    d = d.select(F.coalesce("doc_id", F.lit(S.NULL)).alias("k"), F.xxhash64("text").alias("h"), "text")
     n = T.partitions(d)
     bits = max(0, min(24, (4 * n - 1).bit_length()))
 
-    # 1. whole texts
-    ids = d.where(F.octet_length("text") >= length).select("k", "h", F.md5(F.col("text").cast("binary")).alias("m"))
-    leads = ids.groupBy("m").agg(F.min("k").alias("lead"), F.count("*").alias("c")).where("c > 1").select("m", "lead")
-    whole = ids.join(leads, "m").groupBy("k", "h").agg((F.first("k") == F.min("lead")).alias("leads"))
-    texts = d.repartition(n, "k", "h")
-    base = texts.join(whole, ["k", "h"], "left")
-    single = base.where((F.octet_length("text") >= length) & (F.col("leads").isNull() | F.col("leads"))).select("k", "h", "text")
+    # 1. texts, compressed, dealt by row
+    texts = d.mapInArrow(T.squeeze, "k long, h long, z binary").repartition(n, "k", "h")
 
     # 2. stretches
     def cut(batches):
@@ -213,7 +208,7 @@ def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none"
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(cols, kinds, strict=True)], [x for x, _ in kinds])
                     have, size = [], 0
 
-    found = single.mapInArrow(cut, "k long, h long, start long, n int, m long, c1 long, c2 long")
+    found = d.where(F.octet_length("text") >= length).mapInArrow(cut, "k long, h long, start long, n int, m long, c1 long, c2 long")
     distinct = found.groupBy("m", "c1", "c2").agg(F.count("*").alias("c"), F.min(F.struct("k", "start", "h", "n")).alias("rep"))
     buckets = distinct.groupBy("m").agg(F.count("*").alias("kinds"), F.sum("c").alias("all")).where("all > 1").select("m", "kinds")
     known = distinct.join(buckets, "m").checkpoint()
@@ -231,22 +226,21 @@ def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none"
     def fetch(batches):
         schema = pa.schema([("k", pa.int64()), ("h", pa.int64()), ("m", pa.int64()), ("start", pa.int64()), ("n", pa.int32()), ("hot", pa.bool_()), ("raw", pa.binary())])
         for batch in batches:
-            buf, off = T.column(batch, "text")
             ks, hs, lists = T.longs(batch, "k"), T.longs(batch, "h"), batch.column(batch.schema.get_field_index("at"))
             cols: list[list] = [[] for _ in schema]
             size = 0
-            for r in range(len(off) - 1):
+            for r, buf in enumerate(T.opened(batch)):
                 for s in lists[r].as_py():
-                    a = int(off[r]) + s["start"]
+                    a = s["start"]
                     row = (ks[r], hs[r], s["m"], s["start"], s["n"], s["hot"], buf[a : a + s["n"] + length - 1].tobytes())
                     size += len(row[-1])
                     for c, v in zip(cols, row, strict=True):
                         c.append(v)
-                if cols[0] and (size > 8 << 20 or r == len(off) - 2):
+                if cols[0] and (size > 8 << 20 or r == len(lists) - 1):
                     yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, schema, strict=True)], schema=schema)
                     cols, size = [[] for _ in schema], 0
 
-    pieces = texts.select("k", "h", "text").join(wanted, ["k", "h"]).select("k", "h", "text", "at").mapInArrow(fetch, "k long, h long, m long, start long, n int, hot boolean, raw binary")
+    pieces = texts.join(wanted, ["k", "h"]).select("k", "h", "z", "at").mapInArrow(fetch, "k long, h long, m long, start long, n int, hot boolean, raw binary")
     pieces = pieces.repartition(n, F.when(F.col("hot"), F.xxhash64("k", "start")).otherwise(F.col("m"))).sortWithinPartitions("hot", "m", "k", "start", "h")
 
     def judge(batches):
@@ -300,15 +294,11 @@ def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none"
     def finish(batches):
         names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", *["kept"] * with_text]
         for batch in batches:
-            buf, off = T.column(batch, "text")
-            leads, at = batch.column(2).to_pylist(), batch.column(3)
+            at = batch.column(2)
             cols: list[list] = [[] for _ in range(5)]
-            for r in range(len(off) - 1):
-                part = buf[off[r] : off[r + 1]]
+            for r, part in enumerate(T.opened(batch)):
                 step = np.zeros(len(part) + 1, np.int32)
-                if leads[r] is not None and not (first_stays and leads[r]):
-                    step[[0, len(part)]] = 1, -1
-                elif at[r].is_valid:
+                if at[r].is_valid:
                     pairs = at[r].values
                     a, b = np.asarray(pairs.field(0)), np.asarray(pairs.field(1))
                     np.add.at(step, a, 1)
@@ -320,7 +310,7 @@ def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none"
             kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary()][: 4 + with_text]
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, t) for c, t in zip(cols, kinds))], names)  # noqa: B905
 
-    last = base.join(marks, ["k", "h"], "left").select("doc_id", "text", "leads", "at")
+    last = texts.join(marks, ["k", "h"], "left").select(F.when(F.col("k") != S.NULL, F.col("k")).alias("doc_id"), "z", "at")
     return last.mapInArrow(finish, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * with_text)
 
 

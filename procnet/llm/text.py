@@ -10,6 +10,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 
 U = np.uint64
 SPACE = np.zeros(256, bool)
@@ -62,6 +63,23 @@ def column(batch: pa.RecordBatch, name: str) -> tuple[np.ndarray, np.ndarray]:
     return buf[off[0] : off[-1]], off - off[0]
 
 
+def squeeze(batches):
+    """Replaces the column ``text`` of each batch by its compressed bytes: less to shuffle than what Spark's own codec leaves."""
+    pack = zstandard.ZstdCompressor(level=3)
+    for batch in batches:
+        at = batch.schema.get_field_index("text")
+        buf, off = column(batch, "text")
+        z = pa.array([pack.compress(buf[a:b].tobytes()) for a, b in zip(off[:-1].tolist(), off[1:].tolist(), strict=True)], pa.binary())
+        yield pa.RecordBatch.from_arrays([*batch.columns[:at], z, *batch.columns[at + 1 :]], [*batch.schema.names[:at], "z", *batch.schema.names[at + 1 :]])
+
+
+def opened(batch: pa.RecordBatch, name: str = "z"):
+    """The texts of a compressed column as arrays of bytes."""
+    unpack = zstandard.ZstdDecompressor()
+    for z in batch.column(batch.schema.get_field_index(name)):
+        yield np.frombuffer(unpack.decompress(z.as_py()), np.uint8)
+
+
 def longs(batch: pa.RecordBatch, name: str, null: int = -(1 << 63)) -> np.ndarray:
     col = batch.column(batch.schema.get_field_index(name)).cast(pa.int64())
     return np.asarray(col.fill_null(null) if col.null_count else col)
