@@ -42,7 +42,9 @@ def shingles(buf: np.ndarray, off: np.ndarray, words: int) -> tuple[np.ndarray,
     for r in np.flatnonzero((np.diff(first) > 0) & (np.diff(first) < words)):  # a short text is one shingle
         m = int(first[r + 1] - first[r])
         row, g = np.append(row, r), np.append(g, T.grams(h[first[r] : first[r + 1]], m))
-    order = np.lexsort((g, row))
+    order = np.argsort(g)  # then by row, keeping that order
+    narrow = row[order].astype(np.uint16) if len(off) <= 1 << 16 else row[order]
+    order = order[np.argsort(narrow, kind="stable")]
     row, g = row[order], g[order]
     new = np.ones(len(g), bool)
     new[1:] = (g[1:] != g[:-1]) | (row[1:] != row[:-1])
@@ -96,8 +98,9 @@ def signatures(row: np.ndarray, g: np.ndarray, weight: np.ndarray, rows: int) ->
     level = np.floor(np.log(weight) / r + beta)
     variate = log_c - r * (level - beta) - r
     cell = row * BINS + (T.mix(g * T.U(0x9E3779B97F4A7C15)) % T.U(BINS)).astype(np.int64)
-    order = np.lexsort((variate, cell))
-    first = order[np.concatenate(([True], np.diff(cell[order]) > 0))] if len(order) else order
+    least = np.full(rows * BINS, np.inf)
+    np.minimum.at(least, cell, variate)
+    first = np.flatnonzero(variate == least[cell])
     out = np.zeros(rows * BINS, T.U)
     out[cell[first]] = T.mix(g[first] + level[first].astype(np.int64).view(T.U) * T.U(0xD6E8FEB86659FD93)) | T.U(1)
     out = out.reshape(rows, BINS)
@@ -150,7 +153,7 @@ def nodes(docs: DataFrame) -> DataFrame:
     return docs.withColumn("node", F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))))
 
 
-def links(docs: DataFrame, words: int = 5, similarity: float = 0.8, leaders: int = 3) -> DataFrame:
+def links(docs: DataFrame, words: int = 5, similarity: float = 0.8, leaders: int = 2) -> DataFrame:
     """node and root of every node that has a link with a different text."""
     d = docs.select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     table = docs.sparkSession.sparkContext.broadcast(weights_table(*frequencies(d, words)))
@@ -170,7 +173,8 @@ def links(docs: DataFrame, words: int = 5, similarity: float = 0.8, leaders: int
             yield pa.RecordBatch.from_arrays([batch.column(1), pa.ListArray.from_arrays(pa.array(np.arange(0, bands.size + 1, bands.shape[1]), pa.int32()), flat)], ["node", "bands"])
 
     single = nodes(d)
-    band = single.mapInArrow(sign, "node long, bands array<long>").select("node", F.explode("bands").alias("band")).where("band <> 0")
+    signed = single.mapInArrow(sign, "node long, bands array<long>").checkpoint()
+    band = signed.select("node", F.explode("bands").alias("band")).where("band <> 0")
     # equal texts give equal rows, which the map side already merges
     seen = band.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high").select("band")
     member = band.join(seen, "band").distinct().checkpoint()
@@ -183,35 +187,43 @@ def links(docs: DataFrame, words: int = 5, similarity: float = 0.8, leaders: int
     wanted = member.select("node").distinct()
     store = single.mapInArrow(squeeze, "node long, z binary").join(wanted, "node", "left_semi").dropDuplicates(["node"]).checkpoint()
 
-    tried, found, label = None, None, None
+    tried, label = None, None
     for turn in range(leaders + 1):
-        m = member
+        m = member.withColumn("root", F.col("node"))
         if label is not None:  # only buckets that still hold several classes
             m = member.join(label, "node", "left").select("band", "node", F.coalesce("root", "node").alias("root"))
             apart = m.groupBy("band").agg(F.min("root").alias("x"), F.max("root").alias("y")).where("x < y").select("band")
             m = m.join(apart, "band").checkpoint()
             if m.isEmpty():
                 break
-        else:
-            m = m.withColumn("root", F.col("node"))
         if turn < leaders:
             head = m.groupBy("band").agg(F.min_by(F.struct("node", "root"), F.xxhash64("node", F.lit(turn))).alias("head"))
-            pairs = m.join(head, "band").where("root <> head.root").select(F.col("head.node").alias("x"), F.col("node").alias("y"))
+            pairs = m.join(head, "band").where("root <> head.root").select(F.col("head.node").alias("a"), F.col("node").alias("b"))
         else:
-            pairs = m.select("band", F.col("node").alias("x"), F.col("root").alias("rx")).join(m.select("band", F.col("node").alias("y"), F.col("root").alias("ry")), "band").where("rx < ry").select("x", "y")
-        pairs = pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")) if turn == leaders else pairs.select(F.col("x").alias("a"), F.col("y").alias("b"))
+            other = m.select("band", F.col("node").alias("b"), F.col("root").alias("rb"))
+            pairs = m.select("band", F.col("node").alias("a"), F.col("root").alias("ra")).join(other, "band").where("ra < rb").select("a", "b")
         pairs = pairs.distinct()
         if tried is not None:
-            either = tried.union(tried.select("b", "a"))
-            pairs = pairs.join(either, ["a", "b"], "left_anti")
+            pairs = pairs.join(tried.union(tried.select("b", "a")), ["a", "b"], "left_anti")
         pairs = pairs.checkpoint()
-        new = verify(pairs, store, table, words, similarity).checkpoint()
+        found = verify(pairs, store, table, words, similarity)
         tried = pairs if tried is None else tried.union(pairs)
-        found = new if found is None else found.union(new)
-        label = components(found)
+        label = joined(label, found)
     return label
 
 
+def joined(label: DataFrame | None, found: DataFrame) -> DataFrame:
+    """Labels after new links: only the classes that the links connect are labelled anew."""
+    if label is None:
+        return components(found)
+    a, b = label.select(F.col("node").alias("a"), F.col("root").alias("ra")), label.select(F.col("node").alias("b"), F.col("root").alias("rb"))
+    ends = found.join(a, "a", "left").join(b, "b", "left").select(F.coalesce("ra", "a").alias("a"), F.coalesce("rb", "b").alias("b"))
+    new = components(ends).select(F.col("node").alias("n"), F.col("root").alias("new"))
+    both = label.join(new, label["root"] == new["n"], "full")
+    known = both.where("node is not null").select("node", F.coalesce("new", "root").alias("root"))
+    return known.union(new.join(label, new["n"] == label["node"], "left_anti")).checkpoint()
+
+
 def classes(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
     """doc_id, class_id (the smallest doc_id of its class) and the number of documents in the class, for every row."""
     label = links(docs, words, similarity)
