@@ -175,7 +175,7 @@ def cover(starts: np.ndarray, n: int, total: int) -> np.ndarray:
 def bytes_of(df) -> int:
     """Bytes of a frame as the planner estimates them from file sizes; no job runs."""
     try:
-        n = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+        n = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     except Exception:  # noqa: BLE001  a session without JVM access
         n = 1 << 62
     return n if n < 1 << 57 else 1 << 30
