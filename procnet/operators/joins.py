@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 def join(a: DataFrame, b: DataFrame, on, how: str = "inner", strategy: str | None = None, most: int = 64 << 20) -> DataFrame:
     """A join with a stated strategy: broadcast (only if the planner's size of b is at most ``most`` bytes), merge or hash."""
     if strategy == "broadcast":
-        size = int(b._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+        size = int(str(b._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
         return a.join(F.broadcast(b) if size <= most else b, on, how)
     hint = {None: None, "merge": "merge", "hash": "shuffle_hash"}[strategy]
     return a.join(b.hint(hint) if hint else b, on, how)
