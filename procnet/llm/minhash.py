@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from . import text as T
 from .components import components
 
-BINS, ROWS = 128, 4
+BINS, ROWS = 192, 6
 DF_BITS = 18
 COMMON, FLOOR = 1 / 20, 0.1
 SALTS = tuple(T.U(x) for x in (0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3, 0x589965CC75374CC3, 0x1D8E4E27C47D124F))
@@ -161,20 +161,22 @@ def links(docs: DataFrame, words: int = 5, similarity: float = 0.8, leaders: int
     def sign(batches):
         for batch in batches:
             buf, off = T.column(batch, "text")
-            bands = np.zeros((len(off) - 1, BINS // ROWS), T.U)
+            bands, many, heavy = np.zeros((len(off) - 1, BINS // ROWS), T.U), np.zeros(len(off) - 1), np.zeros(len(off) - 1)
             for i, j in T.blocks(off):
                 row, g, n = shingles(buf[off[i] : off[j]], off[i : j + 1] - off[i], words)
-                s = signatures(row, g, table.value[(g >> T.U(64 - DF_BITS)).astype(np.int64)] * n, j - i).reshape(j - i, -1, ROWS)
+                w = table.value[(g >> T.U(64 - DF_BITS)).astype(np.int64)] * n
+                many[i:j], heavy[i:j] = np.bincount(row, minlength=j - i), np.bincount(row, w, j - i)
+                s = signatures(row, g, w, j - i).reshape(j - i, -1, ROWS)
                 out = np.arange(BINS // ROWS, dtype=T.U) * T.U(0xC2B2AE3D27D4EB4F) + T.U(1)
                 for k in range(ROWS):
                     out = T.mix(out ^ s[:, :, k])
                 bands[i:j] = np.where(s.any((1, 2))[:, None], out, T.U(0))
             flat = pa.array(bands.ravel().view(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column(1), pa.ListArray.from_arrays(pa.array(np.arange(0, bands.size + 1, bands.shape[1]), pa.int32()), flat)], ["node", "bands"])
+            yield pa.RecordBatch.from_arrays([batch.column(1), pa.ListArray.from_arrays(pa.array(np.arange(0, bands.size + 1, bands.shape[1]), pa.int32()), flat), pa.array(many.astype(np.float32)), pa.array(heavy.astype(np.float32))], ["node", "bands", "many", "heavy"])
 
     single = nodes(d)
-    signed = single.mapInArrow(sign, "node long, bands array<long>").checkpoint()
-    band = signed.select("node", F.explode("bands").alias("band")).where("band <> 0")
+    signed = single.mapInArrow(sign, "node long, bands array<long>, many float, heavy float").checkpoint()
+    band = signed.select("node", "many", "heavy", F.explode("bands").alias("band")).where("band <> 0")
     # equal texts give equal rows, which the map side already merges
     seen = band.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high").select("band")
     member = band.join(seen, "band").distinct().checkpoint()
@@ -191,18 +193,20 @@ def links(docs: DataFrame, words: int = 5, similarity: float = 0.8, leaders: int
     for turn in range(leaders + 1):
         m = member.withColumn("root", F.col("node"))
         if label is not None:  # only buckets that still hold several classes
-            m = member.join(label, "node", "left").select("band", "node", F.coalesce("root", "node").alias("root"))
+            m = member.join(label, "node", "left").select("band", "node", "many", "heavy", F.coalesce("root", "node").alias("root"))
             apart = m.groupBy("band").agg(F.min("root").alias("x"), F.max("root").alias("y")).where("x < y").select("band")
             m = m.join(apart, "band").checkpoint()
             if m.isEmpty():
                 break
         if turn < leaders:
-            head = m.groupBy("band").agg(F.min_by(F.struct("node", "root"), F.xxhash64("node", F.lit(turn))).alias("head"))
-            pairs = m.join(head, "band").where("root <> head.root").select(F.col("head.node").alias("a"), F.col("node").alias("b"))
+            head = m.groupBy("band").agg(F.min_by(F.struct("node", "root", "many", "heavy"), F.xxhash64("node", F.lit(turn))).alias("h"))
+            pairs = m.join(head, "band").where("root <> h.root").select(F.col("h.node").alias("a"), F.col("node").alias("b"), "many", "heavy", F.col("h.many").alias("many2"), F.col("h.heavy").alias("heavy2"))
         else:
-            other = m.select("band", F.col("node").alias("b"), F.col("root").alias("rb"))
-            pairs = m.select("band", F.col("node").alias("a"), F.col("root").alias("ra")).join(other, "band").where("ra < rb").select("a", "b")
-        pairs = pairs.distinct()
+            other = m.select("band", F.col("node").alias("b"), F.col("root").alias("rb"), F.col("many").alias("many2"), F.col("heavy").alias("heavy2"))
+            pairs = m.select("band", F.col("node").alias("a"), F.col("root").alias("ra"), "many", "heavy").join(other, "band").where("ra < rb")
+        # neither similarity can reach the limit if both the numbers of shingles and the weights differ by more than it allows
+        near = lambda x, y: F.least(x, y) >= F.greatest(x, y) * (similarity - 1e-4)
+        pairs = pairs.where(near("many", "many2") | near("heavy", "heavy2")).select("a", "b").distinct()
         if tried is not None:
             pairs = pairs.join(tried.union(tried.select("b", "a")), ["a", "b"], "left_anti")
         pairs = pairs.checkpoint()
