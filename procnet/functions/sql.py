@@ -38,7 +38,7 @@ class Shuffle:
 
 @udtf(returnType="box string, key double, id long, ordinal long")
 class SortOrdinals:
-    """``sort_ordinals(TABLE(t) PARTITION BY box ORDER BY key, id)``: numbers the rows of each box as they come."""
+    """``sort_ordinals(TABLE(t) PARTITION BY box ORDER BY (key, id))``: numbers the rows of each box as they come."""
 
     def __init__(self) -> None:
         self.next = 0

@@ -110,6 +110,13 @@ def merge_recursive(lists: DataFrame, s: int, feed: str = "pruned", depth: int =
 
     A pair whose longer list has at most s elements is ranked at once; ``t`` is each pair's own.
     """
+    others = [c for c in lists.columns if c not in PAIR]  # what travels along, as one struct: levels use the same names
+    load = F.struct(*others) if others else F.struct(F.lit(0).alias("none"))
+    out = merge_level(lists.select(*PAIR, load.alias("load")), s, feed, depth)
+    return out.select(*[F.col(c) if c in PAIR else F.col(f"load.{c}").alias(c) for c in lists.columns])
+
+
+def merge_level(lists: DataFrame, s: int, feed: str, depth: int) -> DataFrame:
     long_ = lists.groupBy("pair").agg(F.max("pos").alias("_most"))
     if depth == 0 or (long_.agg(F.max("_most")).first()[0] or 0) < s:
         return merge_base(lists)
@@ -166,8 +173,10 @@ def merge_many(lists: DataFrame, limits: Limits, count: int | None = None, recur
 
 def sort_merge_runs(df: DataFrame, keys: Keys, id: str, limits: Limits, recursive: bool = False) -> DataFrame:  # noqa: A002
     """Runs of s elements by dense id, each sorted by one process, then the merge tree."""
-    runs = as_list(df, keys, id, F.expr(f"`{id}` div {limits.s}"))
-    return merge_many(runs, limits, recursive=recursive).drop("list_no")
+    x = packed(df, keys, id)
+    runs = df.select(F.expr(f"`{id}` div {limits.s}").cast("long").alias("list_no"), x.alias("x"), F.struct(*df.columns).alias("row"))
+    runs = runs.withColumn("pos", (F.row_number().over(Window.partitionBy("list_no").orderBy("x")) - 1).cast("long"))
+    return merge_many(runs, limits, recursive=recursive).select("row.*", "ordinal")
 
 
 def set_operation(left: DataFrame, right: DataFrame, limits: Limits, kind: str) -> DataFrame:

@@ -97,5 +97,5 @@ def sort_recursive(df: DataFrame, keys: Keys, id: Ids, limits: Limits, col3: str
     """The rows with ``ordinal``, for any n; the number of levels follows from n and s."""
     check(df, keys, id)
     level = levels(df.count(), limits.s)
-    frame = df.withColumn("x", packed(df, keys, id)).withColumn("box", F.array(F.lit(0).cast("long")))
-    return sort_boxes(frame, level, limits.s, col3, col4, counts).withColumnRenamed("pos", "ordinal").drop("box", "x")
+    frame = df.select(F.array(F.lit(0).cast("long")).alias("box"), packed(df, keys, id).alias("x"), F.struct(*df.columns).alias("row"))
+    return sort_boxes(frame, level, limits.s, col3, col4, counts).select("row.*", F.col("pos").alias("ordinal"))

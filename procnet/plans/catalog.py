@@ -287,7 +287,7 @@ SIZES = ((1e12, 1e8), (1e15, 1e10), (1e27, 1e9))
 
 
 def theory_bounds(spark: SparkSession, d: str) -> DataFrame:
-    rows = [(m, n, s, k, float(f"{v / n:.6g}") if k.startswith("total") else float(f"{v / s:.6g}")) for m in ("four_stage", "network", "recursive_merge_column", "merge_two_recursive", "merge_many", "hybrid") for n, s in SIZES for k, v in theory.bounds(m, n, s).items() if k.endswith("communication")]
+    rows = [(m, n, s, k, v / n if k.startswith("total") else v / s) for m in ("four_stage", "network", "recursive_merge_column", "merge_two_recursive", "merge_many", "hybrid") for n, s in SIZES for k, v in theory.bounds(m, n, s).items() if k.endswith("communication")]
     return spark.createDataFrame(rows, "method string, n double, s double, measure string, factor double").withColumn("factor", F.round("factor", 3))
 
 
@@ -378,9 +378,9 @@ def stream_maintain(spark: SparkSession, d: str) -> DataFrame:
 
 add("stream_maintain_sorted", stream_maintain, "SELECT event_id, row_number() OVER (ORDER BY value NULLS FIRST, event_id) - 1 AS ordinal FROM events")
 _closed = "(SELECT max(ts) - INTERVAL 1 HOUR FROM events)"
-add("stream_tumbling", lambda s, d: streams.drained(streams.window_counts(events(s, d), "1 day"), s).select("start", "event_type", "n"), f"SELECT CAST(date_trunc('day', ts) AS TIMESTAMPTZ) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2 HAVING date_trunc('day', any_value(ts)) + INTERVAL 1 DAY <= {_closed}")
-add("stream_sliding", lambda s, d: streams.drained(streams.window_counts(events(s, d), "1 day", "12 hours"), s).select("start", "event_type", "n"), f"SELECT CAST(w AS TIMESTAMPTZ) AS start, event_type, count(*) AS n FROM (SELECT event_type, ts, unnest([time_bucket(INTERVAL 12 HOURS, ts), time_bucket(INTERVAL 12 HOURS, ts) - INTERVAL 12 HOURS]) AS w FROM events) GROUP BY 1, 2 HAVING any_value(w) + INTERVAL 1 DAY <= {_closed}")
-add("stream_session", lambda s, d: streams.drained(streams.session_counts(events(s, d), "6 hours"), s).select("user_id", "start", "n"), f"WITH g AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER w + INTERVAL 6 HOURS THEN 0 ELSE 1 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), k AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, CAST(min(ts) AS TIMESTAMPTZ) AS start, count(*) AS n FROM k GROUP BY user_id, k HAVING max(ts) + INTERVAL 6 HOURS <= {_closed}")
+add("stream_tumbling", lambda s, d: streams.drained(streams.window_counts(events(s, d), "1 day"), s).select("start", "event_type", "n"), f"SELECT date_trunc('day', ts) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2 HAVING date_trunc('day', any_value(ts)) + INTERVAL 1 DAY <= {_closed}")
+add("stream_sliding", lambda s, d: streams.drained(streams.window_counts(events(s, d), "1 day", "12 hours"), s).select("start", "event_type", "n"), f"SELECT w AS start, event_type, count(*) AS n FROM (SELECT event_type, ts, unnest([time_bucket(INTERVAL 12 HOURS, ts), time_bucket(INTERVAL 12 HOURS, ts) - INTERVAL 12 HOURS]) AS w FROM events) GROUP BY 1, 2 HAVING any_value(w) + INTERVAL 1 DAY <= {_closed}")
+add("stream_session", lambda s, d: streams.drained(streams.session_counts(events(s, d), "6 hours"), s).select("user_id", "start", "n"), f"WITH g AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER w + INTERVAL 6 HOURS THEN 0 ELSE 1 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), k AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, min(ts) AS start, count(*) AS n FROM k GROUP BY user_id, k HAVING max(ts) + INTERVAL 6 HOURS <= {_closed}")
 add("stream_window_rank", lambda s, d: streams.window_rank(events(s, d), s, "1 day", 3).select(F.col("rank").cast("long").alias("rank"), "event_id"), f"SELECT rank, event_id FROM (SELECT row_number() OVER (PARTITION BY date_trunc('day', ts) ORDER BY value DESC, event_id DESC) AS rank, event_id, date_trunc('day', ts) + INTERVAL 1 DAY AS e FROM events) WHERE rank <= 3 AND e <= {_closed}")
 add("stream_dedup", lambda s, d: streams.drained(streams.dedup(events(s, d, 3, True), ["event_id"]), s).select("event_id"), "SELECT event_id FROM events")
 add("stream_running_totals", lambda s, d: streams.drained(events(s, d).groupBy("event_type").agg(F.count("*").alias("n")), s, "complete").groupBy("event_type").agg(F.max("n").alias("n")), "SELECT event_type, count(*) AS n FROM events GROUP BY 1")

@@ -319,7 +319,7 @@ def udtf_shuffle(spark: SparkSession, d: str) -> DataFrame:
 def udtf_sort(spark: SparkSession, d: str) -> DataFrame:
     surface.register(spark)
     spark.read.parquet(f"{d}/customer.parquet").selectExpr("c_mktsegment AS box", "c_acctbal AS key", "c_custkey AS id").createOrReplaceTempView("boxes_")
-    return spark.sql("SELECT id, ordinal FROM sort_ordinals(TABLE(boxes_) PARTITION BY box ORDER BY key, id)")
+    return spark.sql("SELECT id, ordinal FROM sort_ordinals(TABLE(boxes_) PARTITION BY box ORDER BY (key, id))")
 
 
 def sql_functions(spark: SparkSession, d: str) -> DataFrame:
