@@ -151,7 +151,7 @@ def hits(messages: DataFrame, bits: int, n: int, earlier: bool) -> DataFrame:
                     found.append(settle(parts))
                     size += len(found[-1][0])
                     parts = []
-                    if size > BATCH:
+                    if size > 4 * BATCH:
                         yield flush()
                         found, size = [], 0
                 bucket = row["bucket"]
@@ -166,10 +166,16 @@ def hits(messages: DataFrame, bits: int, n: int, earlier: bool) -> DataFrame:
 
 
 def rows(batch: pa.RecordBatch):
-    """(index, bytes range) blocks of a batch: first row, buffer, offsets."""
-    buf, off = T.column(batch, "text")
-    for i, j in T.blocks(off):
-        yield i, buf[off[i] : off[j]], off[i : j + 1] - off[i]
+    """Blocks of a batch's texts: first row, buffer, offsets."""
+    first, have, size = 0, [], 0
+    for x in T.opened(batch):
+        if have and size + len(x) > 2 * T.CHUNK:
+            yield first, np.concatenate(have), np.concatenate(([0], np.cumsum([len(y) for y in have])))
+            first, have, size = first + len(have), [], 0
+        have.append(x)
+        size += len(x)
+    if have:
+        yield first, np.concatenate(have), np.concatenate(([0], np.cumsum([len(y) for y in have])))
 
 
 def word_hashes(buf: np.ndarray, off: np.ndarray, double: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -205,15 +211,18 @@ def dedup(docs: DataFrame, window: int = 13, block: int = 7, text: str = "text",
         raise ValueError("a window must hold a whole block wherever the grid lies")
     d = docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text")
     n = T.partitions(d)
-    bits = max(0, min(24, (4 * n - 1).bit_length()))
+    few = max(4, -(-T.bytes_of(d) // (32 << 20)))  # tasks of the keys: each gathers what it finds by document
+    bits = max(0, min(24, (4 * few - 1).bit_length()))
 
     # 1. whole texts that a smaller id has
     named = d.where("doc_id is not null")  # the one exchange of texts below is planned once and read three times
     ids = named.where("text is not null").select("doc_id", F.md5(F.col("text").cast("binary")).alias("m"))
     firsts = ids.groupBy("m").agg(F.min("doc_id").alias("lead"), F.count("*").alias("c")).where("c > 1").select("m", "lead")
     copies = ids.join(firsts, "m").where("doc_id > lead").groupBy("doc_id").agg(F.collect_set("m").alias("ms"))
-    texts = named.repartition(n, "doc_id")
-    base = texts.join(copies, "doc_id", "left").select("doc_id", "text", F.coalesce(F.array_contains("ms", F.md5(F.col("text").cast("binary"))), F.lit(False)).alias("copy"))
+    zipped = named.select("doc_id", F.md5(F.col("text").cast("binary")).alias("m"), "text").mapInArrow(T.squeeze, "doc_id long, m string, z binary")
+    # the inner join below asks for this condition; said here, it leaves one exchange for all three readers
+    texts = zipped.where("doc_id is not null").repartition(n, "doc_id")
+    base = texts.join(copies, "doc_id", "left").select("doc_id", "z", F.coalesce(F.array_contains("ms", "m"), F.lit(False)).alias("copy"))
     single = base.where("not copy")
 
     # 2. anchors in two documents
@@ -226,8 +235,8 @@ def dedup(docs: DataFrame, window: int = 13, block: int = 7, text: str = "text",
                 yield g, np.zeros(0, T.U), ids_[i + T.owner(first)[where]]
 
     schema = "bucket int, doc_id long, a binary, b binary, d binary"
-    sends = single.select("doc_id", "text").mapInArrow(lambda it: emit(anchor_keys(it), bits, False), schema)
-    hit = hits(sends, bits, n, False)
+    sends = single.select("doc_id", "z").mapInArrow(lambda it: emit(anchor_keys(it), bits, False), schema)
+    hit = hits(sends, bits, few, False)
 
     # 3. windows that hold a hit, matched whole
     def window_keys(batches):
@@ -248,17 +257,15 @@ def dedup(docs: DataFrame, window: int = 13, block: int = 7, text: str = "text",
                 p = p[total[p + window - block + 1] > total[p]]
                 yield a[p], b[p], ids_[i + T.owner(first)[p]]
 
-    near = single.join(hit, "doc_id").select("doc_id", "text", "keys")
-    repeats = hits(near.mapInArrow(lambda it: emit(window_keys(it), bits, True), schema), bits, n, True)
+    near = single.join(hit, "doc_id").select("doc_id", "z", "keys")
+    repeats = hits(near.mapInArrow(lambda it: emit(window_keys(it), bits, True), schema), bits, few, True)
 
     def finish(batches):
         names = ["doc_id", "n_words", "n_removed", "kept_sha256", *["kept_text"] * with_text]
         for batch in batches:
-            buf, off = T.column(batch, "text")
             copied, keys = batch.column(2).to_pylist(), batch.column(3)
             count, gone, sha, left = [], [], [], []
-            for r in range(len(off) - 1):
-                part = buf[off[r] : off[r + 1]]
+            for r, part in enumerate(T.opened(batch)):
                 words = part.tobytes().split()
                 m = len(words)
                 if copied[r] and m >= window:
@@ -281,6 +288,7 @@ def dedup(docs: DataFrame, window: int = 13, block: int = 7, text: str = "text",
                 left.append(joined.decode() if with_text else "")
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(count, pa.int64()), pa.array(gone, pa.int64()), pa.array(sha), *[pa.array(left)] * with_text], names)
 
-    last = base.join(repeats, "doc_id", "left").select("doc_id", "text", "copy", "keys")
-    last = last.unionByName(d.where("doc_id is null").select("doc_id", "text", F.lit(False).alias("copy"), F.lit(None).cast("array<binary>").alias("keys")))
+    last = base.join(repeats, "doc_id", "left").select("doc_id", "z", "copy", "keys")
+    nameless = d.where("doc_id is null").mapInArrow(T.squeeze, "doc_id long, z binary")
+    last = last.unionByName(nameless.select("doc_id", "z", F.lit(False).alias("copy"), F.lit(None).cast("array<binary>").alias("keys")))
     return last.mapInArrow(finish, "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text)
