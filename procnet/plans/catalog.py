@@ -168,6 +168,23 @@ many_query("mergem_sources", "documents", "doc_id", "n_chars", "source", 50)
 many_query("mergem_segments", "customer", "c_custkey", "c_acctbal", "c_mktsegment", 60)
 
 
+def lineitem_lists(name: str, by: str, s: int) -> None:
+    """Lists of lineitem rows: the id is the four other columns of its unique five."""
+
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        rows = read(spark, d, "lineitem").select(*LINE_ID, F.col("l_extendedprice").alias("key"), F.expr(by).alias("part"))
+        numbers = rows.select("part").distinct().withColumn("_no", F.row_number().over(Window.orderBy("part")) - 1)
+        lists = merge.as_list(rows.join(F.broadcast(numbers), "part"), "key", LINE_ID, F.col("_no")).drop("_no").checkpoint()
+        return merge.merge_many(lists, Limits(s)).select("part", *LINE_ID, "key", "ordinal")
+
+    ids = ", ".join(LINE_ID)
+    add(name, run, f"SELECT {by} AS part, {ids}, l_extendedprice AS key, row_number() OVER (ORDER BY l_extendedprice NULLS FIRST, {by}, {ids}) - 1 AS ordinal FROM lineitem")
+
+
+lineitem_lists("mergem_flags", "l_returnflag", 1000)
+lineitem_lists("mergem_ship_years", "year(l_shipdate)", 1000)
+
+
 def merge_setops(spark: SparkSession, d: str) -> DataFrame:
     a, b = list_of(spark, d, 0, "customer", "c_custkey", "c_nationkey"), list_of(spark, d, 1, "supplier", "s_suppkey", "s_nationkey")
     parts = [merge.set_operation(a, b, Limits(50), k).select(F.lit(k).alias("kind"), "k") for k in ("union", "intersect", "except")]
