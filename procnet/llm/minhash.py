@@ -4,7 +4,8 @@ A shingle is ``words`` words in a row (a shorter text is one shingle); its weigh
 inverse document frequency, taken over all documents from a sketch of 2**DF_BITS counters and bounded: 1 for what less
 than a twentieth of the documents have, falling with the logarithm to FLOOR for what all have. Every shingle belongs to
 one of BINS bins; within its bin the consistent sample is the shingle with the least variate, together with its level,
-so one evaluation per shingle fills the whole signature, and an empty bin takes the next filled one's sample.
+so one evaluation per shingle fills the whole signature, and an empty bin takes the sample of another, each on a way of
+its own, so that neighbours stay independent.
 
 Documents with an equal band are candidates. A bucket's members are compared with one leader, whichever the size of the
 bucket; members that stay apart meet other leaders, and what is then still apart in one bucket is compared pair by pair,
@@ -30,6 +31,10 @@ from .components import components
 BINS, ROWS = 192, 6
 DF_BITS = 18
 COMMON, FLOOR = 1 / 20, 0.1
+#: Each bin's way through all bins: a start and a step that shares no divisor with their number.
+_WAY = T.mix(np.arange(1, BINS + 1, dtype=T.U) * T.U(0xA24BAED4963EE407))
+FIRST = (_WAY % T.U(BINS)).astype(np.int64)
+STEP = np.array([k for k in range(1, BINS) if np.gcd(k, BINS) == 1])[(_WAY >> T.U(32)).astype(np.int64) % sum(np.gcd(k, BINS) == 1 for k in range(1, BINS))]
 SALTS = tuple(T.U(x) for x in (0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3, 0x589965CC75374CC3, 0x1D8E4E27C47D124F))
 
 
@@ -104,14 +109,18 @@ def signatures(row: np.ndarray, g: np.ndarray, weight: np.ndarray, rows: int) ->
     out = np.zeros(rows * BINS, T.U)
     out[cell[first]] = T.mix(g[first] + level[first].astype(np.int64).view(T.U) * T.U(0xD6E8FEB86659FD93)) | T.U(1)
     out = out.reshape(rows, BINS)
-    # an empty bin takes the sample of the next filled one to its right, marked by the distance
-    filled = np.concatenate([out, out], axis=1) != 0
-    at = np.where(filled, np.arange(2 * BINS), 4 * BINS)
-    nxt = np.minimum.accumulate(at[:, ::-1], axis=1)[:, ::-1][:, :BINS]
-    some = filled.any(1)
-    nxt[~some] = np.arange(BINS)
-    far = (nxt - np.arange(BINS)).astype(T.U)
-    return np.where(some[:, None], np.take_along_axis(out, nxt % BINS, 1) + far * T.U(0x9FB21C651E98DF25), T.U(0))
+    # an empty bin takes the sample of the first filled one on its own way through all bins, marked by its own number
+    row_, bin_ = np.nonzero((out == 0) & (out != 0).any(1)[:, None])
+    filled, todo = out != 0, np.arange(len(row_))
+    for turn in range(1, BINS + 1):
+        if not len(todo):
+            break
+        at = (FIRST[bin_[todo]] + turn * STEP[bin_[todo]]) % BINS
+        hit = filled[row_[todo], at]
+        i = todo[hit]
+        out[row_[i], bin_[i]] = T.mix(out[row_[i], at[hit]] ^ (bin_[i].astype(T.U) * T.U(0x9FB21C651E98DF25)))
+        todo = todo[~hit]
+    return out
 
 
 def similar(a: tuple, b: tuple, table: np.ndarray) -> float:
