@@ -33,7 +33,7 @@ NULL = -(1 << 63)
 COVER = {7: (0, 1, 3)}
 KEY = np.dtype([("a", "<u8"), ("b", "<u8")])
 #: Keys that a batch of documents gathers before it sends them on.
-BATCH = 1_000_000
+BATCH = 400_000
 
 
 def match(a: np.ndarray, b: np.ndarray, doc: np.ndarray, earlier: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -151,7 +151,7 @@ def hits(messages: DataFrame, bits: int, n: int, earlier: bool) -> DataFrame:
                     found.append(settle(parts))
                     size += len(found[-1][0])
                     parts = []
-                    if size > 4 * BATCH:
+                    if size > BATCH:
                         yield flush()
                         found, size = [], 0
                 bucket = row["bucket"]
@@ -169,7 +169,7 @@ def rows(batch: pa.RecordBatch):
     """Blocks of a batch's texts: first row, buffer, offsets."""
     first, have, size = 0, [], 0
     for x in T.opened(batch):
-        if have and size + len(x) > 2 * T.CHUNK:
+        if have and size + len(x) > T.CHUNK:
             yield first, np.concatenate(have), np.concatenate(([0], np.cumsum([len(y) for y in have])))
             first, have, size = first + len(have), [], 0
         have.append(x)
@@ -212,7 +212,7 @@ def dedup(docs: DataFrame, window: int = 13, block: int = 7, text: str = "text",
     d = docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text")
     n = T.partitions(d)
     few = max(4, -(-T.bytes_of(d) // (32 << 20)))  # tasks of the keys: each gathers what it finds by document
-    bits = max(0, min(24, (4 * few - 1).bit_length()))
+    bits = max(0, min(24, (16 * few - 1).bit_length()))
 
     # 1. whole texts that a smaller id has
     named = d.where("doc_id is not null")  # the one exchange of texts below is planned once and read three times
