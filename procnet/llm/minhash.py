@@ -1,11 +1,12 @@
-"""Near-duplicate documents: improved consistent weighted sampling over TF-IDF shingles, banded, verified, linked.
+"""Near-duplicate documents: improved consistent weighted sampling over TF-IDF and over plain shingles, banded, verified, linked.
 
 A shingle is ``words`` words in a row (a shorter text is one shingle); its weight in a document is its count times its
 inverse document frequency, taken over all documents from a sketch of 2**DF_BITS counters and bounded: 1 for what less
 than a twentieth of the documents have, falling with the logarithm to FLOOR for what all have. Every shingle belongs to
 one of BINS bins; within its bin the consistent sample is the shingle with the least variate, together with its level,
 so one evaluation per shingle fills the whole signature, and an empty bin takes the sample of another, each on a way of
-its own, so that neighbours stay independent.
+its own, so that neighbours stay independent. A second signature gives every distinct shingle the weight 1; where a band of
+it equals the weighted one, as it does for a text of rare shingles, the band is kept once.
 
 Documents with an equal band are candidates. A bucket's members are compared with one leader, whichever the size of the
 bucket; members that stay apart meet other leaders, and what is then still apart in one bucket is compared pair by pair,
@@ -123,6 +124,15 @@ def signatures(row: np.ndarray, g: np.ndarray, weight: np.ndarray, rows: int) ->
     return out
 
 
+def banded(samples: np.ndarray) -> np.ndarray:
+    """A hash of each band of a signature; 0 in rows without samples. Equal bands of both kinds of signature hash alike."""
+    s = samples.reshape(len(samples), BINS // ROWS, ROWS)
+    out = np.arange(BINS // ROWS, dtype=T.U) * T.U(0xC2B2AE3D27D4EB4F) + T.U(1)
+    for k in range(ROWS):
+        out = T.mix(out ^ s[:, :, k])
+    return np.where(s.any((1, 2))[:, None], out, T.U(0))
+
+
 def similar(a: tuple, b: tuple, table: np.ndarray) -> float:
     """The larger of weighted and plain Jaccard similarity of two (hashes, counts)."""
     (g, m), (h, n) = a, b
@@ -170,16 +180,13 @@ def links(docs: DataFrame, words: int = 5, similarity: float = 0.8, leaders: int
     def sign(batches):
         for batch in batches:
             buf, off = T.column(batch, "text")
-            bands, many, heavy = np.zeros((len(off) - 1, BINS // ROWS), T.U), np.zeros(len(off) - 1), np.zeros(len(off) - 1)
+            bands, many, heavy = np.zeros((len(off) - 1, 2 * (BINS // ROWS)), T.U), np.zeros(len(off) - 1), np.zeros(len(off) - 1)
             for i, j in T.blocks(off):
                 row, g, n = shingles(buf[off[i] : off[j]], off[i : j + 1] - off[i], words)
                 w = table.value[(g >> T.U(64 - DF_BITS)).astype(np.int64)] * n
                 many[i:j], heavy[i:j] = np.bincount(row, minlength=j - i), np.bincount(row, w, j - i)
-                s = signatures(row, g, w, j - i).reshape(j - i, -1, ROWS)
-                out = np.arange(BINS // ROWS, dtype=T.U) * T.U(0xC2B2AE3D27D4EB4F) + T.U(1)
-                for k in range(ROWS):
-                    out = T.mix(out ^ s[:, :, k])
-                bands[i:j] = np.where(s.any((1, 2))[:, None], out, T.U(0))
+                weighted, plain = banded(signatures(row, g, w, j - i)), banded(signatures(row, g, np.ones(len(g)), j - i))
+                bands[i:j] = np.concatenate([weighted, np.where(plain == weighted, T.U(0), plain)], 1)
             flat = pa.array(bands.ravel().view(np.int64))
             yield pa.RecordBatch.from_arrays([batch.column(1), pa.ListArray.from_arrays(pa.array(np.arange(0, bands.size + 1, bands.shape[1]), pa.int32()), flat), pa.array(many.astype(np.float32)), pa.array(heavy.astype(np.float32))], ["node", "bands", "many", "heavy"])
 

@@ -291,6 +291,17 @@ def test_near_duplicates(docs, none):
     assert minhash.classes(docs).count() == docs.count() and minhash.classes(none).count() == 0 and minhash.keep_one(none).count() == 0
 
 
+def test_near_duplicates_of_a_hot_group(spark):
+    """Copies with a fifth of own words, of a text that 30 of 66 rows hold, and a passage repeated 10 and 50 times."""
+    r = random.Random(12)
+    say = lambda n, k: " ".join(f"{k}{r.randrange(10**6)}" for _ in range(n))
+    base, passage = say(200, "w"), say(40, "p")
+    rows = [(i, base) for i in range(20)] + [(20 + i, f"{base} {say(48, 'x')}") for i in range(10)]
+    rows += [(100 + i, say(60, "o")) for i in range(34)] + [(200, f"{passage} " * 10), (201, f"{passage} " * 50)]
+    got = {g.doc_id: g.class_id for g in minhash.classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {i: 0 if i < 30 else 200 if i >= 200 else i for i, _ in rows}
+
+
 def test_components(spark):
     e = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 101), (7, 7), (101, 100)], "a long, b long")
     assert {(r.root, r["count"]) for r in components(e).groupBy("root").count().collect()} == {(0, 41), (100, 2)}
