@@ -3,8 +3,8 @@
 Words are runs of letters and digits, ASCII letters folded to lower case; features are the presence of a word, of a
 longer word's first STEM bytes (inflected forms share them), of two words in a row and of two words with one between,
 hashed to 2**BITS places. Training runs once over a bounded sample
-of labelled rows (``most_rows`` rows and ``most_bytes`` of each text's beginning are documented limits of the *fit* alone;
-every whole text is scored). Per-coordinate rates and the L1 term leave few non-zero weights, which are broadcast.
+of labelled rows (``most_rows`` rows are a documented limit of the *fit* alone; each of their texts is read whole, and every
+whole text is scored). Per-coordinate rates and the L1 term leave few non-zero weights, which are broadcast.
 
 Null and empty texts get the score of the bias alone. Labels of rows that miss a text, null labels and repeated label
 rows are allowed: a document's label is the largest given. An empty training set gives the score 0.5 to all. Labels,
@@ -62,7 +62,7 @@ class Ftrl:
         self.n[at] += g * g
 
 
-def fit(docs: DataFrame, labels: DataFrame, target: str = "toxic", most_rows: int = 6000, most_bytes: int = 1 << 15, passes: int = 3) -> tuple[np.ndarray, np.ndarray]:
+def fit(docs: DataFrame, labels: DataFrame, target: str = "toxic", most_rows: int = 6000, passes: int = 3) -> tuple[np.ndarray, np.ndarray]:
     """Places and weights of the non-zero coordinates. The sample is the labelled rows with the smallest hashes of doc_id."""
     given = labels.where(F.col(target).isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max(F.col(target).cast("double")).alias("label"))
     chosen = given.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most_rows)
@@ -73,7 +73,7 @@ def fit(docs: DataFrame, labels: DataFrame, target: str = "toxic", most_rows: in
             buf, off = T.column(batch, "text")
             out = []
             for i in range(len(off) - 1):
-                part = buf[off[i] : min(off[i + 1], off[i] + most_bytes)]
+                part = buf[off[i] : off[i + 1]]
                 _, at = features(part, np.array([0, len(part)]))
                 out.append(np.unique(at).astype(np.int32))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(out, pa.list_(pa.int32()))], ["doc_id", "label", "at"])

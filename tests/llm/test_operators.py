@@ -213,6 +213,16 @@ def test_toxicity(spark, docs, none):
     assert toxicity.toxicity(none, labels.limit(0)).count() == 0
 
 
+def test_toxicity_learns_from_whole_texts(spark):
+    """The toxic word of each labelled long text stands behind its first 32768 bytes."""
+    r = random.Random(13)
+    rows = [(i, prose(r, 7000) + (" gruntfool" if i % 2 == 0 else ""), int(i % 2 == 0)) for i in range(40)] + [(100, "the gruntfool of stone", 1), (101, "the river of stone", 0)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, toxic int")
+    places, weights = toxicity.fit(df.drop("toxic"), df.select("doc_id", "toxic").where("doc_id < 100"))
+    got = {g.doc_id: g.score for g in toxicity.score(df.where("doc_id >= 100"), places, weights).collect()}
+    assert got[100] > got[101]
+
+
 def test_bpe_is_exact(spark, docs, none):
     from tokenizers import Tokenizer
 
