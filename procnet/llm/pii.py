@@ -5,8 +5,8 @@ in time linear in the text. The random field adds what the patterns miss (spelle
 code, spaced or bracketed addresses): it is trained by gradient ascent on a small labelled table and decoded by Viterbi
 in padded numpy batches. Its spans must hold a plausible value of their kind and must not touch a base span.
 
-Sequences are the tokens near a digit or an at sign: a token farther than REACH tokens from any of them is fixed to
-"outside", which cuts the chain there without changing the best labelling.
+Sequences are the tokens near a digit, an at sign or one of the words "at" and "dot" in either case: a token farther than
+REACH tokens from any of them is fixed to "outside", which cuts the chain there.
 
 Null and empty texts have no spans. Rows are independent, so repeated rows repeat their spans and an empty table gives
 an empty one; other columns are not read by ``find`` and kept unchanged by ``redact``.
@@ -79,6 +79,8 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
 TOKEN = re.compile(r"[0-9]+|[^\W\d_]+|\S")
 REACH = 6
 LABELS = 1 + 2 * len(KINDS)  # outside, then begin and inside of each kind
+#: What a line must hold to have tokens for the field.
+HOT = re.compile(r"[0-9@]|(?<![^\W\d_])(?:at|dot)(?![^\W\d_])", re.IGNORECASE)
 #: Words that matter by themselves; all others enter by their shape.
 CUES = frozenset("at dot com org net edu mail email e phone tel call fax mobile ip host address card visa number no".split())
 
@@ -106,13 +108,10 @@ def observe(tokens: list[tuple[int, int]], text: str) -> list[list[str]]:
 
 
 def chains(text: str) -> list[list[tuple[int, int]]]:
-    """The runs of tokens within reach of a digit or an at sign, on one line each."""
-    out = []
-    if re.search("[0-9@]", text) is None and " at " not in text:
-        return out
-    at = 0
+    """The runs of tokens within reach of a digit, an at sign or the words at and dot, on one line each."""
+    out, at = [], 0
     for line in text.split("\n"):
-        if re.search("[0-9@]| at [^.]{1,80} dot ", line):
+        if HOT.search(line):
             tokens = [(at + m.start(), at + m.end()) for m in TOKEN.finditer(line)]
             hot = np.array([text[a] in "0123456789@" or text[a:b].lower() in ("at", "dot") for a, b in tokens])
             if hot.any():
@@ -280,14 +279,17 @@ def labelled(n: int = 700, seed: int = 11) -> list[tuple[str, list[tuple[int, in
             rows.append((text, [(start, kind, start + len(value))]))
         else:
             rows.append((before + decoys[r.integers(len(decoys))]() + after, []))
-    return rows
+    # addresses once more below a further domain, then all that are spelled out and their look-alikes in upper case
+    deep = [(t.replace(m[0], f"at mail.{m[1]} dot"), [(a, k, b + 5) for a, k, b in spans]) for t, spans in rows if spans and (m := re.search(r"\bat (\w+) dot", t))]
+    rows += deep
+    return rows + [(t.upper(), spans) for t, spans in rows if re.search(r"\bat\b", t) and all(k == 0 for _, k, _ in spans)]
 
 
 def plausible(kind: int, value: str) -> bool:
     """Whether a decoded span can be a value of its kind; stricter than the field, so that clean text stays clean."""
     d = digits(value)
     if kind == 0:
-        return bool(re.search(r"\w\W+at\W+\w+\W+dot\W+[a-z]{2,6}\W?\Z|\w\s*@\s*\w+\s*\.\s*[a-z]{2,6}\Z", value))
+        return bool(re.search(r"\w\W+at\W+\w+(?:[.-]\w+)*(?:\W+dot\W+\w+)*\W+dot\W+[a-z]{2,6}\W?\Z|\w\s*@\s*\w+\s*\.\s*[a-z]{2,6}\Z", value, re.IGNORECASE))
     if kind == 1:
         return len(p := re.findall("[0-9]+", value)) == 4 and all(len(x) < 4 and int(x) < 256 for x in p)
     if kind == 2:

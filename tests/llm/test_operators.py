@@ -115,6 +115,14 @@ def test_pii_field_adds_and_leaves_clean(spark, docs, none):
     assert same.columns == docs.columns and same.exceptAll(docs).count() == 0
 
 
+def test_pii_spelled_out_emails_without_digits():
+    field = pii.train(pii.labelled())
+    want = ["foo.bar [at] baz [dot] com", "JOHN AT SITE DOT COM", "JOHN.SMITH AT EXAMPLE DOT COM", "joe at mail.site dot com", "", ""]
+    texts = [f"write to {w} now" for w in want[:4]] + ["he was at home", "meet me at the dot on the map"]
+    got = [[(k, t[a:b]) for a, k, b in spans] for t, (_, spans) in zip(texts, pii.all_spans(texts, field), strict=True)]
+    assert got == [[(0, w)] if w else [] for w in want]
+
+
 def test_previous_factors():
     r = random.Random(3)
     for _ in range(60):
