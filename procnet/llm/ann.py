@@ -21,6 +21,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from . import text as T
+
 SCHEMA = "query_id long, vec_id long, score double"
 
 
@@ -167,7 +169,7 @@ def search(table: DataFrame, is_query, k: int = 20, key: str = "vec_id", vector:
             r = pa.array(np.concatenate(row) if row else np.zeros(0, np.int64))
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(where).astype(np.int32) if where else [], pa.int32()), batch.column(0).take(r), batch.column(1).take(r)], ["list", "vec_id", "v"])
 
-    posted = v.mapInArrow(enter, "list int, vec_id long, v array<double>")
+    posted = v.mapInArrow(T.tidy(enter), "list int, vec_id long, v array<double>")
     count = {r["list"]: r["n"] for r in posted.groupBy("list").agg(F.count("*").alias("n")).collect()}  # at most ``lists`` rows
     # shards: lists in order, a new one when full; a long list has shards of its own
     room = min(shard_rows, max(1, -(-sum(count.values()) // int(table.sparkSession.conf.get("spark.sql.shuffle.partitions")))))
@@ -200,7 +202,7 @@ def search(table: DataFrame, is_query, k: int = 20, key: str = "vec_id", vector:
             r = pa.array([x[0] for x in out], pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array([x[1] for x in out], pa.int32()), batch.column(0).take(r), batch.column(1).take(r), pa.array([x[2] for x in out], pa.list_(pa.int32()))], ["shard", "query_id", "q", "lists"])
 
-    queries = v.where(is_query(F.col("vec_id"))).dropDuplicates(["vec_id"]).mapInArrow(probe, "shard int, query_id long, q array<double>, lists array<int>")
+    queries = v.where(is_query(F.col("vec_id"))).dropDuplicates(["vec_id"]).mapInArrow(T.tidy(probe), "shard int, query_id long, q array<double>, lists array<int>")
     table_of = F.array(*[F.struct(F.lit(first.get(c, 0)).alias("s"), F.lit(parts.get(c, 1)).alias("m")) for c in range(max(count) + 1)])
     dealt = posted.withColumn("to", F.element_at(table_of, F.col("list") + 1)).select((F.col("to.s") + F.pmod(F.xxhash64("vec_id"), F.col("to.m"))).cast("int").alias("shard"), "list", "vec_id", "v")
 

@@ -24,6 +24,8 @@ import regex
 from pyspark.sql import DataFrame
 from tokenizers import pre_tokenizers
 
+from . import text as T
+
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 #: The published splitting pattern of this vocabulary, with white space as Unicode defines it.
 WHITE = r"\x09-\x0d\x20\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
@@ -31,7 +33,8 @@ SPLIT = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{WHIT
 #: A space between white space on both sides (or the end): the only place where splitting before it could be wrong.
 UNSAFE = regex.compile(rf"[{WHITE}] (?:[{WHITE}]|\Z)")
 BYTE_LEVEL = pre_tokenizers.ByteLevel(add_prefix_space=False)
-KEPT = 400_000  # entries of each cache, then it starts anew
+#: Entries of the caches of units, pieces and pairs (some 100 MB in all), which then start anew.
+KEPT = {"units": 200_000, "pieces": 150_000, "pairs": 200_000}
 
 
 @lru_cache(1)
@@ -76,7 +79,7 @@ class Codec:
             if token not in special:
                 self.automaton.add_word(self.bytes[i].decode("latin-1"), (len(self.bytes[i]), i))
         self.automaton.make_automaton()
-        self.fits = lru_cache(KEPT)(self.compatible)
+        self.fits = lru_cache(KEPT["pairs"])(self.compatible)
         self.pieces: dict[str, bytes] = {}
         self.units = Units(self)
 
@@ -116,7 +119,7 @@ class Codec:
             at -= len(self.bytes[last[at]])
         out = np.array(ids[::-1], "<u4").tobytes()
         if len(text) < 64:
-            if len(self.pieces) >= KEPT:
+            if len(self.pieces) >= KEPT["pieces"]:
                 self.pieces.clear()
             self.pieces[text] = out
         return out
@@ -156,7 +159,7 @@ class Units(dict):
     def __missing__(self, unit: str) -> bytes:
         out = self.codec.split(" " + unit)
         if len(unit) < 64:
-            if len(self) >= KEPT:
+            if len(self) >= KEPT["units"]:
                 self.clear()
             self[unit] = out
         return out
@@ -191,4 +194,4 @@ def encode(docs: DataFrame, tokenizer: str, text: str = "text", key: str = "doc_
             names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
             yield pa.RecordBatch.from_arrays([*cols, pa.array(kept, pa.list_(pa.int32()))] if with_ids else cols, [*names, "ids"] if with_ids else names)
 
-    return docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text").mapInArrow(run, SCHEMA + ", ids array<int>" * with_ids)
+    return docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text").mapInArrow(T.tidy(run), SCHEMA + ", ids array<int>" * with_ids)

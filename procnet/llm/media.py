@@ -164,7 +164,7 @@ def decode_media(media: DataFrame, column: str, key: str, height: int = 32, widt
                 out.append(row)
             yield pa.RecordBatch.from_pylist(out, schema=SCHEMA_MEDIA)
 
-    return media.selectExpr(f"cast(`{key}` as string) as key", f"cast(`{column}` as binary) as media").mapInArrow(run, schema)
+    return media.selectExpr(f"cast(`{key}` as string) as key", f"cast(`{column}` as binary) as media").mapInArrow(T.tidy(run), schema)
 
 
 SCHEMA_MEDIA = pa.schema([("key", pa.string()), ("height", pa.int32()), ("width", pa.int32()), ("error", pa.string()), ("dhash", pa.string()), ("tiles", pa.list_(pa.struct([("row", pa.int32()), ("col", pa.int32()), ("npy", pa.binary())])))])
@@ -194,4 +194,4 @@ def store_texts(docs: DataFrame, form: str = "pgm", text: str = "text", key: str
             names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "media"][: 8 + with_media]
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, k) for c, k in zip(cols, kinds))], names)  # noqa: B905
 
-    return docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text").mapInArrow(run, schema + ", media binary" * with_media)
+    return docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text").mapInArrow(T.tidy(run), schema + ", media binary" * with_media)

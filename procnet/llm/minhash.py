@@ -85,7 +85,7 @@ def frequencies(docs: DataFrame, words: int) -> tuple[np.ndarray, int]:
     def together(key, table):
         return pa.Table.from_batches(list(add(key, table.to_batches())))
 
-    got = docs.mapInArrow(count, schema).groupBy("slice").applyInArrow(together, schema).toPandas().sort_values("slice")
+    got = docs.mapInArrow(T.tidy(count), schema).groupBy("slice").applyInArrow(together, schema).toPandas().sort_values("slice")
     out = np.zeros(1 << DF_BITS, np.int64)
     for s, c in zip(got["slice"], got["counts"], strict=True):
         out.reshape(slices, -1)[s] = np.frombuffer(c, "<i8")
@@ -165,7 +165,7 @@ def verify(pairs: DataFrame, store: DataFrame, table, words: int, similarity: fl
             yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
 
     full = pairs.join(right, "b").join(left, "a").sortWithinPartitions("a").select("a", "b", "za", "zb")
-    return full.mapInArrow(run, "a long, b long")
+    return full.mapInArrow(T.tidy(run), "a long, b long")
 
 
 def nodes(docs: DataFrame) -> DataFrame:
@@ -191,7 +191,7 @@ def links(docs: DataFrame, words: int = 5, similarity: float = 0.8, leaders: int
             yield pa.RecordBatch.from_arrays([batch.column(1), pa.ListArray.from_arrays(pa.array(np.arange(0, bands.size + 1, bands.shape[1]), pa.int32()), flat), pa.array(many.astype(np.float32)), pa.array(heavy.astype(np.float32))], ["node", "bands", "many", "heavy"])
 
     single = nodes(d)
-    signed = single.mapInArrow(sign, "node long, bands array<long>, many float, heavy float").checkpoint()
+    signed = single.mapInArrow(T.tidy(sign), "node long, bands array<long>, many float, heavy float").checkpoint()
     band = signed.select("node", "many", "heavy", F.explode("bands").alias("band")).where("band <> 0")
     # equal texts give equal rows, which the map side already merges
     seen = band.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high").select("band")
@@ -203,7 +203,7 @@ def links(docs: DataFrame, words: int = 5, similarity: float = 0.8, leaders: int
             yield pa.RecordBatch.from_arrays([batch.column(1), pa.array([zip_.compress((t.as_py() or "").encode()) for t in batch.column(0)], pa.binary())], ["node", "z"])
 
     wanted = member.select("node").distinct()
-    store = single.mapInArrow(squeeze, "node long, z binary").join(wanted, "node", "left_semi").dropDuplicates(["node"]).checkpoint()
+    store = single.mapInArrow(T.tidy(squeeze), "node long, z binary").join(wanted, "node", "left_semi").dropDuplicates(["node"]).checkpoint()
 
     tried, label = None, None
     for turn in range(leaders + 1):

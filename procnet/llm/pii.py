@@ -22,6 +22,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import text as T
+
 KINDS = ("email", "ip", "card", "phone")
 # The patterns of the four kinds.
 DOMAIN = re.compile(r"@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
@@ -350,7 +352,7 @@ def find(docs: DataFrame, table: DataFrame | None = None, text: str = "text", ke
             yield pa.RecordBatch.from_arrays([batch.column(0), *counts, pa.array([hashlib.sha256(said(b).encode()).hexdigest() for b, _ in got]), pa.array([said(a) for _, a in got])], names)
 
     d = docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text")
-    return d.mapInArrow(run, "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string")
+    return d.mapInArrow(T.tidy(run), "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string")
 
 
 def redact(docs: DataFrame, table: DataFrame | None = None, text: str = "text", most_rows: int = 5000) -> DataFrame:
@@ -375,4 +377,4 @@ def redact(docs: DataFrame, table: DataFrame | None = None, text: str = "text",
             cols[place] = pa.array(out, batch.schema.field(place).type)
             yield pa.RecordBatch.from_arrays(cols, schema=batch.schema)
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(T.tidy(run), docs.schema)

@@ -56,7 +56,7 @@ def log_ratio(docs: DataFrame, labels: DataFrame, most_rows: int) -> np.ndarray:
         at = np.flatnonzero(total[0])
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[0][at]), pa.array(total[1][at])], ["at", "raw", "target"])
 
-    got = told.mapInArrow(count, "at long, raw long, target long").groupBy("at").agg(F.sum("raw").alias("raw"), F.sum("target").alias("target")).toPandas()
+    got = told.mapInArrow(T.tidy(count), "at long, raw long, target long").groupBy("at").agg(F.sum("raw").alias("raw"), F.sum("target").alias("target")).toPandas()
     raw, target = np.ones(1 << BITS), np.ones(1 << BITS)
     raw[got["at"]] += got["raw"]
     target[got["at"]] += got["target"] if got["target"].sum() else got["raw"]
@@ -104,7 +104,7 @@ def resample(docs: DataFrame, labels: DataFrame, share: float | None = None, sca
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out * scale)], ["doc_id", "log_weight"])
 
     u = (F.shiftrightunsigned(F.xxhash64(F.lit(seed), "doc_id"), 11) + 0.5) / float(1 << 53)
-    keys = d.mapInArrow(weigh, "doc_id long, log_weight double").withColumn("key", F.col("log_weight") - F.log(-F.log(u))).checkpoint()
+    keys = d.mapInArrow(T.tidy(weigh), "doc_id long, log_weight double").withColumn("key", F.col("log_weight") - F.log(-F.log(u))).checkpoint()
     n = keys.count()
     if share is None:
         good, all_ = labels.where("quality is not null").agg(F.sum((F.col("quality") == 1).cast("double")), F.count("*")).first()

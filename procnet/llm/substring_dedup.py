@@ -1,294 +1,325 @@
 """Substring dedup over words by fixed-block anchors.
 
-A window of ``window`` words contains a whole block of ``block`` words of a fixed grid. Blocks on the grid are the
-anchors. So that a shared window has an anchor in common wherever it stands in either document, the grid takes the
-residues of a cyclic difference cover (0, 1 and 3 modulo 7): of any two positions, exactly one shift below 7 puts both
-on the grid. That is 3/7 of the rolling windows on each side, instead of all of them on one and 1/7 on the other.
+The reference blocks are the non-overlapping runs of ``block`` words of every document; a window of ``window`` words
+always contains a whole one. Documents are dealt over parts; a part sends every distinct hash once, in sorted, packed
+arrays, however often it occurs there, so that a hot passage never gathers in a task.
 
 1. Documents whose whole text is that of a document with a smaller id are set aside: all their windows are repeats, and
    the smaller document stands for them.
-2. Anchors that occur in two documents are found (a hit). Within one batch of documents this needs no shuffle, and a
-   hash leaves a batch once, however often it occurs there: hot passages do not gather in a task.
-3. Hits are extended: every window that holds a hit becomes a candidate, and its 128-bit hash is matched exactly, again
-   batch by batch; consecutive confirmed windows are the maximal exact repeats.
-
-Texts are dealt by doc_id once; hits and repeats come back to them by doc_id. Null text has no words; a null doc_id is
-compared with none, so its row is kept whole; rows with equal doc_id are not "smaller", so repeated rows keep what they
-share with each other alone; an empty table gives an empty result; other columns are ignored.
+2. Index and probe: a part sends the hash of each rolling window of ``block`` words, with a mark on those that begin a
+   reference block. A hash that has the mark somewhere and stands in two documents is a hit; parts get back a bitmap.
+3. Extend: every window of ``window`` words that holds a hit is a candidate. Its 96-bit hash meets its equals, which
+   gives the smallest document that has it; consecutive repeated windows are the maximal exact repeats.
+
+A hash of 48 bits in step 2 can only add candidates. The size of a part grows with the square root of the input, so that
+a message (what a part sends to a bucket of hashes) stays long. Memory is in proportion to a part, or to the longest
+text. Texts are exchanged once.
+
+Null text has no words; a null doc_id is compared with none, so its row is kept whole; rows with equal doc_id are not
+"smaller", so repeated rows keep what they share with each other alone; a tie (the same window in several documents)
+goes to the smallest doc_id; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
 
 import hashlib
+import math
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import text as T
 
 NULL = -(1 << 63)
-#: Residues that meet under every shift, for a block of so many words.
-COVER = {7: (0, 1, 3)}
+#: A key of 128 bits, for operators that send exact strings.
 KEY = np.dtype([("a", "<u8"), ("b", "<u8")])
-#: Keys that a batch of documents gathers before it sends them on.
-BATCH = 400_000
+#: Bits that are kept of each hash, and hashes that a bucket should hold.
+KEPT, ROOM = 48, 1_000_000
+MESSAGES = pa.schema([("bucket", pa.int32()), ("part", pa.int32()), ("pack", pa.binary())])
+NOTES = pa.schema([("part", pa.int32()), ("bucket", pa.int32()), ("pack", pa.binary())])
+COUNTS = [("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("kept_sha256", pa.string()), ("kept_text", pa.string())]
 
 
-def match(a: np.ndarray, b: np.ndarray, doc: np.ndarray, earlier: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Order the entries by key and document; say which begin a key, and which are hits.
-
-    earlier: a hit has a smaller document under its key; otherwise any other document.
-    """
-    order = np.lexsort((doc, b, a)) if len(b) else np.lexsort((doc, a))
-    x, d = a[order], doc[order]
+def planes(x: np.ndarray) -> bytes:
+    """An array's bytes, all first ones, then all second ones and so on: differences of sorted numbers compress well so."""
+    return x.view(np.uint8).reshape(len(x), x.itemsize).T.tobytes()
+
+
+def packed(increasing: np.ndarray, *others: np.ndarray) -> bytes:
+    """Arrays of one length, the first sorted (as differences); 64-bit numbers, or booleans as bits."""
+    parts = [planes(np.diff(increasing, prepend=increasing.dtype.type(0)))]
+    parts += [np.packbits(x).tobytes() if x.dtype == bool else planes(x) for x in others]
+    return zstandard.compress(len(increasing).to_bytes(8, "little") + b"".join(parts), 1)
+
+
+def unpacked(pack: bytes, *kinds: str) -> list[np.ndarray]:
+    raw = np.frombuffer(zstandard.decompress(pack), np.uint8)
+    n, at, out = int.from_bytes(raw[:8].tobytes(), "little"), 8, []
+    for i, kind in enumerate(("<u8", *kinds)):
+        if kind == "bool":
+            size = -(-n // 8)
+            out.append(np.unpackbits(raw[at : at + size], count=n).astype(bool))
+        else:
+            size = 8 * n
+            x = np.ascontiguousarray(raw[at : at + size].reshape(8, n).T).view(kind).ravel()
+            out.append(np.cumsum(x, dtype=kind) if not i else x)
+        at += size
+    return out
+
+
+def bits(mask: np.ndarray) -> bytes:
+    return zstandard.compress(len(mask).to_bytes(8, "little") + np.packbits(mask).tobytes(), 1)
+
+
+def mask_of(pack: bytes) -> np.ndarray:
+    raw = zstandard.decompress(pack)
+    return np.unpackbits(np.frombuffer(raw, np.uint8, offset=8), count=int.from_bytes(raw[:8], "little")).astype(bool)
+
+
+class Part:
+    """The documents of a part, ordered by doc_id and text hash, so that every pass counts their words alike."""
+
+    def __init__(self, table: pa.Table) -> None:
+        ids, h = np.asarray(table["doc_id"], np.int64), np.asarray(table["h"], np.int64)
+        order = np.lexsort((h, ids))
+        self.ids, self.h = ids[order], h[order]
+        unzip = zstandard.ZstdDecompressor()
+        self.texts = [np.frombuffer(unzip.decompress(z.as_py()), np.uint8) for z in table["z"].take(pa.array(order))]
+
+    def hashes(self, skip: np.ndarray, double: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """One or two hashes of all words, and where each document's words begin; those to skip have none."""
+        one, two, counts, at = [], [], [], 0
+        while at < len(self.texts):
+            end, size = at, 0
+            while end < len(self.texts) and (end == at or size + len(self.texts[end]) <= T.CHUNK):
+                size += 0 if skip[end] else len(self.texts[end])
+                end += 1
+            have = [x[:0] if s else x for x, s in zip(self.texts[at:end], skip[at:end], strict=True)]
+            buf, off = np.concatenate(have), np.concatenate(([0], np.cumsum([len(x) for x in have])))
+            starts, ends, first = T.words(buf, off)
+            one.append(T.hashes(buf, starts, ends))
+            if double:
+                two.append(T.hashes(buf, starts, ends, 1))
+            counts.append(np.diff(first))
+            at = end
+        first = np.concatenate(([0], np.cumsum(np.concatenate(counts)))) if counts else np.zeros(1, np.int64)
+        join = lambda xs: np.concatenate(xs) if xs else np.zeros(0, T.U)
+        return join(one), join(two), first
+
+
+def probes(h: np.ndarray, first: np.ndarray, block: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct hashes of the rolling windows; for each, whether it begins a reference block and stands in two documents;
+    the windows' first words and the places of their hashes."""
+    at = np.flatnonzero(T.within(first, block, len(h)))
+    key = T.grams(h, block)[at] >> T.U(64 - KEPT)
+    distinct, lead, which = np.unique(key, return_index=True, return_inverse=True)
+    row = np.repeat(np.arange(len(first) - 1), np.diff(first))[at]
+    reference, several = np.zeros(len(distinct), bool), np.zeros(len(distinct), bool)
+    reference[which[(at - first[row]) % block == 0]] = True
+    several[which[row != row[lead][which]]] = True
+    return distinct, reference, several, at, which
+
+
+def candidates(h1: np.ndarray, h2: np.ndarray, ids: np.ndarray, first: np.ndarray, starts: np.ndarray, window: int):
+    """Distinct 96-bit hashes (two columns) of the windows at ``starts`` in order, the least doc_id of each, and each window's place and doc_id."""
+    a, b = T.grams(h1, window)[starts] >> T.U(64 - KEPT), T.grams(h2, window, 1)[starts] >> T.U(64 - KEPT)
+    doc = np.repeat(ids, np.diff(first))[starts]
+    order = np.lexsort((doc, b, a))
+    x, y = a[order], b[order]
     new = np.ones(len(x), bool)
-    new[1:] = x[1:] != x[:-1]
-    if len(b):
-        y = b[order]
-        new[1:] |= y[1:] != y[:-1]
-    group = np.cumsum(new) - 1
-    starts = np.flatnonzero(new)
-    least = d[starts][group] if len(d) else d
-    if earlier:
-        hit = d > least
-    else:
-        most = d[np.append(starts[1:], len(d)) - 1][group] if len(d) else d
-        hit = most > least
-    return order, new, hit, group
+    new[1:] = (x[1:] != x[:-1]) | (y[1:] != y[:-1])
+    place = np.empty(len(x), np.int64)
+    place[order] = np.cumsum(new) - 1
+    return x[new], y[new], doc[order][new], place, doc
 
 
-def planes(x: np.ndarray) -> bytes:
-    """An array's bytes, all first ones, then all second ones and so on: sorted keys and small ids compress well so."""
-    return x.view(np.uint8).reshape(len(x), -1).T.tobytes()
-
-
-def joined(parts: list[bytes], kind: str) -> np.ndarray:
-    return np.concatenate([np.ascontiguousarray(np.frombuffer(p, np.uint8).reshape(8, -1).T).view(kind).ravel() for p in parts])
-
-
-def by_document(doc: np.ndarray, a: np.ndarray, b: np.ndarray) -> tuple[list[int], list[bytes]]:
-    """The keys of each document, packed."""
-    if not len(doc):
-        return [], []
-    order = np.argsort(doc, kind="stable")
-    doc = doc[order]
-    cut = np.flatnonzero(np.diff(doc)) + 1
-    if len(b):
-        both = np.empty(len(doc), KEY)
-        both["a"], both["b"] = a[order], b[order]
-    else:
-        both = a[order]
-    at = [0, *cut.tolist(), len(doc)]
-    return doc[at[:-1]].tolist(), [both[i:j].tobytes() for i, j in zip(at[:-1], at[1:], strict=True)]
-
-
-OUT = pa.schema([("bucket", pa.int32()), ("doc_id", pa.int64()), ("a", pa.binary()), ("b", pa.binary()), ("d", pa.binary())])
-
-
-def sent(a: np.ndarray, b: np.ndarray, doc: np.ndarray, bits: int, earlier: bool) -> pa.RecordBatch:
-    """What a batch sends: one entry for each key, packed by bucket (a's leading bits), and the hits it can already tell."""
-    order, new, hit, _ = match(a, b, doc, earlier)
-    known = order[hit]
-    docs, packs = by_document(doc[known], a[known], b[known] if len(b) else b)
-    first = order[new]
-    a1, d1 = a[first], doc[first]
-    b1 = b[first] if len(b) else b
-    bucket = (a1 >> T.U(64 - bits)).astype(np.int64) if bits else np.zeros(len(a1), np.int64)
+def slices(sorted_keys: np.ndarray, shift: int) -> list[tuple[int, int, int]]:
+    """(bucket, from, to) of the runs of keys with the same leading bits."""
+    bucket = (sorted_keys >> T.U(shift)).astype(np.int64)
     cut = [0, *(np.flatnonzero(np.diff(bucket)) + 1).tolist(), len(bucket)] if len(bucket) else [0]
-    ranges = list(zip(cut[:-1], cut[1:], strict=True))
-    n = len(docs)
-    spread = [x & 0x3FFFFFFF for x in docs]  # known hits pass through any task
-    return pa.RecordBatch.from_arrays(
-        [
-            pa.array([*(-1 - s % (1 << bits) for s in spread), *bucket[[i for i, _ in ranges]].tolist()], pa.int32()),
-            pa.array([*docs, *[None] * len(ranges)], pa.int64()),
-            pa.array([*packs, *(planes(a1[i:j]) for i, j in ranges)], pa.binary()),
-            pa.array([*[None] * n, *(planes(b1[i:j]) if len(b1) else b"" for i, j in ranges)], pa.binary()),
-            pa.array([*[None] * n, *(planes(d1[i:j]) for i, j in ranges)], pa.binary()),
-        ],
-        schema=OUT,
-    )
-
-
-def emit(keys, bits: int, earlier: bool):
-    """Gather (a, b, doc) arrays until a batch is full, then send it on."""
-    have, n = [], 0
-    for part in keys:
-        have.append(part)
-        n += len(part[0])
-        if n >= BATCH:
-            yield sent(*(np.concatenate(x) for x in zip(*have, strict=True)), bits, earlier)
-            have, n = [], 0
-    if have:
-        yield sent(*(np.concatenate(x) for x in zip(*have, strict=True)), bits, earlier)
-
-
-def hits(messages: DataFrame, bits: int, n: int, earlier: bool) -> DataFrame:
-    """doc_id and packed keys of all hits: buckets meet in one task each, one after the other."""
-
-    def settle(parts):
-        a, b, d = joined([p[0] for p in parts], "<u8"), joined([p[1] for p in parts], "<u8"), joined([p[2] for p in parts], "<i8")
-        order, _, hit, _ = match(a, b, d, earlier)
-        found = order[hit]
-        return d[found], a[found], (b[found] if len(b) else b)
-
-    def run(batches):
-        schema = pa.schema([("doc_id", pa.int64()), ("keys", pa.binary())])
-        parts, bucket, found, size = [], None, [], 0
-
-        def flush():
-            docs, packs = by_document(*(np.concatenate(x) for x in zip(*found, strict=True)))
-            return pa.RecordBatch.from_arrays([pa.array(docs, pa.int64()), pa.array(packs, pa.binary())], schema=schema)
-
-        for batch in batches:
-            known = batch.column(0).to_numpy() < 0
-            if known.any():
-                yield pa.RecordBatch.from_arrays([batch.column(1).filter(pa.array(known)), batch.column(2).filter(pa.array(known))], schema=schema)
-            for row in batch.filter(pa.array(~known)).to_pylist():
-                if row["bucket"] != bucket and parts:
-                    found.append(settle(parts))
-                    size += len(found[-1][0])
-                    parts = []
-                    if size > BATCH:
-                        yield flush()
-                        found, size = [], 0
-                bucket = row["bucket"]
-                parts.append((row["a"], row["b"] or b"", row["d"]))
-        if parts:
-            found.append(settle(parts))
-        if found:
-            yield flush()
-
-    dealt = messages.repartition(n, "bucket").sortWithinPartitions("bucket")
-    return dealt.mapInArrow(run, "doc_id long, keys binary").groupBy("doc_id").agg(F.collect_list("keys").alias("keys"))
-
-
-def rows(batch: pa.RecordBatch):
-    """Blocks of a batch's texts: first row, buffer, offsets."""
-    first, have, size = 0, [], 0
-    for x in T.opened(batch):
-        if have and size + len(x) > T.CHUNK:
-            yield first, np.concatenate(have), np.concatenate(([0], np.cumsum([len(y) for y in have])))
-            first, have, size = first + len(have), [], 0
-        have.append(x)
-        size += len(x)
-    if have:
-        yield first, np.concatenate(have), np.concatenate(([0], np.cumsum([len(y) for y in have])))
+    return [(int(bucket[i]), i, j) for i, j in zip(cut[:-1], cut[1:], strict=True)]
 
 
-def word_hashes(buf: np.ndarray, off: np.ndarray, double: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    starts, ends, first = T.words(buf, off)
-    return T.hashes(buf, starts, ends), T.hashes(buf, starts, ends, 1) if double else np.zeros(0, T.U), first
+def table_of(rows: list[tuple], schema: pa.Schema) -> pa.Table:
+    return pa.Table.from_arrays([pa.array([r[i] for r in rows], f.type) for i, f in enumerate(schema)], schema=schema)
 
 
-def place(first: np.ndarray) -> np.ndarray:
-    """The number of each word within its row."""
-    return np.arange(first[-1]) - np.repeat(first[:-1], np.diff(first))
+def by_bucket(settle):
+    """A function of batches of messages, sorted by bucket: settles one bucket after the other; negative ones pass through."""
 
-
-def anchors(h: np.ndarray, first: np.ndarray, block: int) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of the blocks on the grid and the word each begins at."""
-    g = T.grams(h, block)
-    at = place(first)[: len(g)] % block
-    on = np.isin(at, COVER[block]) & T.within(first, block, len(h))
-    where = np.flatnonzero(on)
-    return g[where], where
+    def run(batches):
+        have, now = [], None
+        for batch in batches:
+            for bucket, part, pack in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if bucket != now and have:
+                    yield from table_of(settle(now, have), NOTES).to_batches()
+                    have = []
+                now = bucket
+                if bucket < 0:
+                    yield from table_of([(part, -1, pack)], NOTES).to_batches()
+                else:
+                    have.append((part, pack))
+        if have:
+            yield from table_of(settle(now, have), NOTES).to_batches()
+
+    return run
+
+
+def settle_probes(bucket: int, messages: list[tuple[int, bytes]]) -> list[tuple[int, int, bytes]]:
+    """For each part that has hits, the bitmap of its hashes of this bucket."""
+    parts = [unpacked(p, "bool", "bool") for _, p in messages]
+    key, reference, several = (np.concatenate(x) for x in zip(*parts, strict=True))
+    order = np.argsort(key, kind="stable")
+    new = np.ones(len(key), bool)
+    new[1:] = key[order[1:]] != key[order[:-1]]
+    begin = np.flatnonzero(new)
+    size = np.diff(np.append(begin, len(key)))
+    hit = np.logical_or.reduceat(reference[order], begin) & ((size > 1) | several[order[begin]])
+    back = np.empty(len(key), bool)
+    back[order] = np.repeat(hit, size)
+    cut = np.cumsum([0] + [len(p[0]) for p in parts])
+    return [(part, bucket, bits(back[i:j])) for (part, _), i, j in zip(messages, cut[:-1], cut[1:], strict=True) if back[i:j].any()]
+
+
+def settle_windows(bucket: int, messages: list[tuple[int, bytes]]) -> list[tuple[int, int, bytes]]:
+    """For each part, the bitmap of its windows that a document smaller than all of its own has."""
+    parts = [unpacked(p, "<u8", "<i8") for _, p in messages]
+    a, b, doc = (np.concatenate(x) for x in zip(*parts, strict=True))
+    order = np.lexsort((doc, b, a))
+    x, y = a[order], b[order]
+    new = np.ones(len(x), bool)
+    new[1:] = (x[1:] != x[:-1]) | (y[1:] != y[:-1])
+    begin = np.flatnonzero(new)
+    least = np.repeat(doc[order][begin], np.diff(np.append(begin, len(x))))
+    back = np.empty(len(x), bool)
+    back[order] = least < doc[order]
+    cut = np.cumsum([0] + [len(p[0]) for p in parts])
+    return [(part, bucket, bits(back[i:j])) for (part, _), i, j in zip(messages, cut[:-1], cut[1:], strict=True) if back[i:j].any()]
 
 
-def unpack(keys: list[bytes] | None, kind) -> np.ndarray:
-    return np.frombuffer(b"".join(keys or []), kind)
+def marked(keys: np.ndarray, shift: int, notes: dict[int, bytes]) -> np.ndarray:
+    """Bitmaps of buckets, laid over the sorted keys."""
+    out = np.zeros(len(keys), bool)
+    for bucket, i, j in slices(keys, shift):
+        if bucket in notes:
+            out[i:j] = mask_of(notes[bucket])
+    return out
 
 
-def windows(h1: np.ndarray, h2: np.ndarray, first: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    return T.grams(h1, window), T.grams(h2, window, 1), T.within(first, window, len(h1))
+def copies_in(part: Part, notes: pa.Table) -> np.ndarray:
+    """Which documents of a part are whole copies, as notes (doc_id, h) say."""
+    out = np.zeros(len(part.ids), bool)
+    named = set(zip(notes["doc_id"].to_pylist(), notes["h"].to_pylist(), strict=True))
+    if named:
+        out[[i for i, x in enumerate(zip(part.ids.tolist(), part.h.tolist(), strict=True)) if x in named]] = True
+    return out
 
 
 def dedup(docs: DataFrame, window: int = 13, block: int = 7, text: str = "text", key: str = "doc_id", with_text: bool = False) -> DataFrame:
     """Words of each document, and how many of them lie in a window that a document with a smaller id has, too."""
-    if 2 * block - 1 > window or block not in COVER:
+    if block < 2 or 2 * block - 1 > window:
         raise ValueError("a window must hold a whole block wherever the grid lies")
     d = docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text")
-    n = T.partitions(d)
-    few = max(4, -(-T.bytes_of(d) // (32 << 20)))  # tasks of the keys: each gathers what it finds by document
-    bits = max(0, min(24, (16 * few - 1).bit_length()))
+    size, n = T.bytes_of(d), T.partitions(d)
+    part_bytes = min(64 << 20, max(1 << 20, int(100 * math.sqrt(size))))  # as stored; texts are about half as much again
+    parts = max(n, -(-size // part_bytes))
+    few = max(4, -(-size // (16 << 20)))  # tasks of the buckets
+    shift = KEPT - max(1, min(24, math.ceil(math.log2(max(2, size / 4 / ROOM, few)))))
+
+    named = d.where("doc_id is not null").withColumn("h", F.xxhash64("text")).withColumn("part", F.pmod(F.xxhash64("doc_id", "h"), F.lit(parts)).cast("int"))
+    zipped = named.select("part", "doc_id", "h", "text").mapInArrow(T.tidy(T.squeeze), "part int, doc_id long, h long, z binary")
+    texts = zipped.where("part is not null").repartition(n, "part")
 
     # 1. whole texts that a smaller id has
-    named = d.where("doc_id is not null")  # the one exchange of texts below is planned once and read three times
-    ids = named.where("text is not null").select("doc_id", F.md5(F.col("text").cast("binary")).alias("m"))
+    ids = named.where("text is not null").select("part", "doc_id", "h", F.md5(F.col("text").cast("binary")).alias("m"))
     firsts = ids.groupBy("m").agg(F.min("doc_id").alias("lead"), F.count("*").alias("c")).where("c > 1").select("m", "lead")
-    copies = ids.join(firsts, "m").where("doc_id > lead").groupBy("doc_id").agg(F.collect_set("m").alias("ms"))
-    zipped = named.select("doc_id", F.md5(F.col("text").cast("binary")).alias("m"), "text").mapInArrow(T.squeeze, "doc_id long, m string, z binary")
-    # the inner join below asks for this condition; said here, it leaves one exchange for all three readers
-    texts = zipped.where("doc_id is not null").repartition(n, "doc_id")
-    base = texts.join(copies, "doc_id", "left").select("doc_id", "z", F.coalesce(F.array_contains("ms", "m"), F.lit(False)).alias("copy"))
-    single = base.where("not copy")
-
-    # 2. anchors in two documents
-    def anchor_keys(batches):
-        for batch in batches:
-            ids_ = T.longs(batch, "doc_id")
-            for i, buf, off in rows(batch):
-                h, _, first = word_hashes(buf, off, False)
-                g, where = anchors(h, first, block)
-                yield g, np.zeros(0, T.U), ids_[i + T.owner(first)[where]]
-
-    schema = "bucket int, doc_id long, a binary, b binary, d binary"
-    sends = single.select("doc_id", "z").mapInArrow(lambda it: emit(anchor_keys(it), bits, False), schema)
-    hit = hits(sends, bits, few, False)
-
-    # 3. windows that hold a hit, matched whole
-    def window_keys(batches):
-        for batch in batches:
-            ids_, keys = T.longs(batch, "doc_id"), batch.column(2)
-            for i, buf, off in rows(batch):
-                h1, h2, first = word_hashes(buf, off, True)
-                g, where = anchors(h1, first, block)
-                mark = np.zeros(len(h1) + 1, np.int64)
-                at = np.searchsorted(where, first)
-                for r in range(len(first) - 1):
-                    if at[r] < at[r + 1]:
-                        mine = where[at[r] : at[r + 1]]
-                        mark[mine[np.isin(g[at[r] : at[r + 1]], unpack(keys[i + r].as_py(), "<u8"))]] = 1
-                total = np.concatenate(([0], np.cumsum(mark)))
-                a, b, ok = windows(h1, h2, first, window)
-                p = np.flatnonzero(ok)
-                p = p[total[p + window - block + 1] > total[p]]
-                yield a[p], b[p], ids_[i + T.owner(first)[p]]
-
-    near = single.join(hit, "doc_id").select("doc_id", "z", "keys")
-    repeats = hits(near.mapInArrow(lambda it: emit(window_keys(it), bits, True), schema), bits, few, True)
-
-    def finish(batches):
-        names = ["doc_id", "n_words", "n_removed", "kept_sha256", *["kept_text"] * with_text]
+    copies = ids.join(firsts, "m").where("doc_id > lead").select("part", "doc_id", "h", F.lit(-1).alias("bucket"), F.lit(None).cast("binary").alias("pack"))
+
+    # 2. reference blocks and rolling windows
+    def probe(mine: pa.Table, notes: pa.Table) -> pa.Table:
+        if not len(mine):
+            return MESSAGES.empty_table()
+        part, number = Part(mine), mine["part"][0].as_py()
+        h, _, first = part.hashes(copies_in(part, notes), False)
+        distinct, reference, several, _, _ = probes(h, first, block)
+        return table_of([(b, number, packed(distinct[i:j], reference[i:j], several[i:j])) for b, i, j in slices(distinct, shift)], MESSAGES)
+
+    asked = texts.groupBy("part").cogroup(copies.groupBy("part")).applyInArrow(probe, "bucket int, part int, pack binary")
+    dealt = lambda messages: messages.repartition(few, "bucket").sortWithinPartitions("bucket")
+    hits = dealt(asked).mapInArrow(T.tidy(by_bucket(settle_probes)), "part int, bucket int, pack binary")
+    hits = hits.select("part", F.lit(None).cast("long").alias("doc_id"), F.lit(None).cast("long").alias("h"), "bucket", "pack")
+
+    # 3. windows that hold a hit
+    def extend(mine: pa.Table, notes: pa.Table) -> pa.Table:
+        if not len(mine):
+            return MESSAGES.empty_table()
+        part, number = Part(mine), mine["part"][0].as_py()
+        own = np.asarray(notes["bucket"]) < 0
+        copy = copies_in(part, notes.filter(pa.array(own)))
+        told = notes.filter(pa.array(~own))
+        starts = np.zeros(0, np.int64)
+        rows = []
+        if len(told):
+            h, h2, first = part.hashes(copy, True)
+            distinct, _, _, at, which = probes(h, first, block)
+            hit = marked(distinct, shift, dict(zip(told["bucket"].to_pylist(), told["pack"].to_pylist(), strict=True)))[which]
+            total = np.zeros(len(h) + 1, np.int64)
+            total[at[hit] + 1] = 1
+            total = np.cumsum(total)
+            starts = np.flatnonzero(T.within(first, window, len(h)))
+            starts = starts[total[starts + window - block + 1] > total[starts]]
+            a, b, doc, _, _ = candidates(h, h2, part.ids, first, starts, window)
+            rows = [(k, number, packed(a[i:j], b[i:j], doc[i:j])) for k, i, j in slices(a, shift)]
+        # what this pass knows goes on to the last one
+        copied = bits(copy)
+        rows.append((-1 - number % (1 << 20), number, len(copied).to_bytes(8, "little") + copied + packed(starts.astype(T.U))))
+        return table_of(rows, MESSAGES)
+
+    near = texts.groupBy("part").cogroup(copies.unionByName(hits).groupBy("part")).applyInArrow(extend, "bucket int, part int, pack binary")
+    found = dealt(near).mapInArrow(T.tidy(by_bucket(settle_windows)), "part int, bucket int, pack binary")
+
+    out = pa.schema(COUNTS[: 4 + with_text])
+
+    def finish(mine: pa.Table, notes: pa.Table) -> pa.Table:
+        if not len(mine):
+            return out.empty_table()
+        part, told = Part(mine), dict(zip(notes["bucket"].to_pylist(), notes["pack"].to_pylist(), strict=True))
+        starts, copy = np.zeros(0, np.int64), np.zeros(len(part.ids), bool)
+        if -1 in told:
+            own = told.pop(-1)
+            cut = 8 + int.from_bytes(own[:8], "little")
+            copy, starts = mask_of(own[8:cut]), unpacked(own[cut:])[0].astype(np.int64)
+        away = first = None
+        if len(starts):
+            h, h2, first = part.hashes(copy, True)
+            a, _, least, place, doc = candidates(h, h2, part.ids, first, starts, window)
+            smaller = marked(a, shift, told)
+            away = T.cover(starts[smaller[place] | (least[place] < doc)], window, len(h))
+        cols: list[list] = [[] for _ in out]
+        for r, x in enumerate(part.texts):
+            words = x.tobytes().split()
+            if copy[r]:
+                kept = words if len(words) < window else []
+            elif away is not None and (gone := away[first[r] : first[r + 1]]).any():
+                kept = [w for w, g in zip(words, gone.tolist(), strict=True) if not g]
+            else:
+                kept = words
+            joined = b" ".join(kept)
+            for col, v in zip(cols, (int(part.ids[r]), len(words), len(words) - len(kept), hashlib.sha256(joined).hexdigest(), joined.decode() if with_text else ""), strict=False):
+                col.append(v)
+        return pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(cols, out, strict=True)], schema=out)
+
+    schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text
+    done = texts.groupBy("part").cogroup(found.groupBy("part")).applyInArrow(finish, schema)
+
+    def nameless(batches):
         for batch in batches:
-            copied, keys = batch.column(2).to_pylist(), batch.column(3)
-            count, gone, sha, left = [], [], [], []
-            for r, part in enumerate(T.opened(batch)):
-                words = part.tobytes().split()
-                m = len(words)
-                if copied[r] and m >= window:
-                    kept: list[bytes] = []
-                elif m >= window and (found := unpack(keys[r].as_py(), KEY)).size:
-                    h1, h2, first = word_hashes(part, np.array([0, len(part)]), True)
-                    a, b, _ = windows(h1, h2, first, window)
-                    both = np.empty(len(a), KEY)
-                    both["a"], both["b"] = a, b
-                    p = np.flatnonzero(np.isin(a, found["a"]))
-                    p = p[np.isin(both[p].view("V16").ravel(), found.view("V16"))] if len(p) else p
-                    away = T.cover(p, window, m)
-                    kept = [w for w, x in zip(words, away.tolist(), strict=True) if not x]
-                else:
-                    kept = words
-                joined = b" ".join(kept)
-                count.append(m)
-                gone.append(m - len(kept))
-                sha.append(hashlib.sha256(joined).hexdigest())
-                left.append(joined.decode() if with_text else "")
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(count, pa.int64()), pa.array(gone, pa.int64()), pa.array(sha), *[pa.array(left)] * with_text], names)
-
-    last = base.join(repeats, "doc_id", "left").select("doc_id", "z", "copy", "keys")
-    nameless = d.where("doc_id is null").mapInArrow(T.squeeze, "doc_id long, z binary")
-    last = last.unionByName(nameless.select("doc_id", "z", F.lit(False).alias("copy"), F.lit(None).cast("array<binary>").alias("keys")))
-    return last.mapInArrow(finish, "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text)
+            words = [(t or "").encode().split() for t in batch.column(0).to_pylist()]
+            left = [b" ".join(w) for w in words]
+            cols = [[None] * len(words), list(map(len, words)), [0] * len(words), [hashlib.sha256(x).hexdigest() for x in left], [x.decode() for x in left]]
+            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, out)], schema=out)  # noqa: B905
+
+    return done.unionByName(d.where("doc_id is null").select("text").mapInArrow(T.tidy(nameless), schema))

@@ -31,6 +31,8 @@ from . import text as T
 
 SLAB = 1 << 21  # positions of one text that are handled at a time
 PLACE = T.U((1 << 24) - 1)
+#: Strings of hot buckets that a task gathers before it sends them on.
+BATCH = 200_000
 
 
 def rolling(x: np.ndarray, n: int, which: int) -> np.ndarray:
@@ -188,7 +190,7 @@ def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none"
     bits = max(0, min(24, (4 * n - 1).bit_length()))
 
     # 1. texts, compressed, dealt by row
-    texts = d.mapInArrow(T.squeeze, "k long, h long, z binary").repartition(n, "k", "h")
+    texts = d.mapInArrow(T.tidy(T.squeeze), "k long, h long, z binary").repartition(n, "k", "h")
 
     # 2. stretches
     def cut(batches):
@@ -208,7 +210,7 @@ def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none"
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(cols, kinds, strict=True)], [x for x, _ in kinds])
                     have, size = [], 0
 
-    found = d.where(F.octet_length("text") >= length).mapInArrow(cut, "k long, h long, start long, n int, m long, c1 long, c2 long")
+    found = d.where(F.octet_length("text") >= length).mapInArrow(T.tidy(cut), "k long, h long, start long, n int, m long, c1 long, c2 long")
     distinct = found.groupBy("m", "c1", "c2").agg(F.count("*").alias("c"), F.min(F.struct("k", "start", "h", "n")).alias("rep"))
     buckets = distinct.groupBy("m").agg(F.count("*").alias("kinds"), F.sum("c").alias("all")).where("all > 1").select("m", "kinds")
     known = distinct.join(buckets, "m").checkpoint()
@@ -240,7 +242,7 @@ def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none"
                     yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, schema, strict=True)], schema=schema)
                     cols, size = [[] for _ in schema], 0
 
-    pieces = texts.join(wanted, ["k", "h"]).select("k", "h", "z", "at").mapInArrow(fetch, "k long, h long, m long, start long, n int, hot boolean, raw binary")
+    pieces = texts.join(wanted, ["k", "h"]).select("k", "h", "z", "at").mapInArrow(T.tidy(fetch), "k long, h long, m long, start long, n int, hot boolean, raw binary")
     pieces = pieces.repartition(n, F.when(F.col("hot"), F.xxhash64("k", "start")).otherwise(F.col("m"))).sortWithinPartitions("hot", "m", "k", "start", "h")
 
     def judge(batches):
@@ -277,7 +279,7 @@ def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none"
         if group:
             yield settle(group)
 
-    judged = pieces.mapInArrow(judge, "k long, h long, a long, b long, keys binary").checkpoint()
+    judged = pieces.mapInArrow(T.tidy(judge), "k long, h long, a long, b long, keys binary").checkpoint()
     ranges = judged.where("keys is null").select("k", "h", "a", "b")
 
     def hot_keys(batches):
@@ -311,7 +313,7 @@ def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none"
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, t) for c, t in zip(cols, kinds))], names)  # noqa: B905
 
     last = texts.join(marks, ["k", "h"], "left").select(F.when(F.col("k") != S.NULL, F.col("k")).alias("doc_id"), "z", "at")
-    return last.mapInArrow(finish, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * with_text)
+    return last.mapInArrow(T.tidy(finish), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * with_text)
 
 
 def match_hot(strings: DataFrame, keys, bits: int, n: int, first_stays: bool) -> DataFrame:
@@ -334,7 +336,7 @@ def match_hot(strings: DataFrame, keys, bits: int, n: int, first_stays: bool) ->
             x["a"], x["b"], x["k"], x["h"], x["p"] = a, b, k, h, p
             have.append(x)
             size += len(x)
-            if size > S.BATCH // 2:
+            if size > BATCH:
                 yield flush()
                 have, size = [], 0
         if have:
@@ -366,5 +368,5 @@ def match_hot(strings: DataFrame, keys, bits: int, n: int, first_stays: bool) ->
         if parts:
             yield judge(parts)
 
-    sent = strings.mapInArrow(send, "bucket int, x binary").repartition(n, "bucket").sortWithinPartitions("bucket")
-    return sent.mapInArrow(settle, "k long, h long, a long, b long")
+    sent = strings.mapInArrow(T.tidy(send), "bucket int, x binary").repartition(n, "bucket").sortWithinPartitions("bucket")
+    return sent.mapInArrow(T.tidy(settle), "k long, h long, a long, b long")

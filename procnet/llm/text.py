@@ -6,7 +6,9 @@ A text is handled as the UTF-8 bytes that Arrow already holds; a word is a maxim
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
+from functools import wraps
 
 import numpy as np
 import pyarrow as pa
@@ -17,10 +19,34 @@ SPACE = np.zeros(256, bool)
 SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 #: Odd multipliers of two independent polynomial hashes modulo 2**64, and their inverses.
 BASES = (0x9E3779B97F4A7C15, 0xD1342543DE82EF95)
-CHUNK = 1 << 20
+#: Bytes that a kernel handles at a time; its arrays take some 50 times as many.
+CHUNK = 1 << 18
 _POWERS: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
+def trim() -> None:
+    """Gives freed memory back to the system, where the C library can."""
+    _POWERS.clear()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):
+        pass
+
+
+def tidy(run):
+    """The same function of a task's batches; at the task's end its worker, which lives on for later tasks, is trimmed."""
+
+    @wraps(run)
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            trim()
+
+    return wrapped
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser: every input bit reaches every output bit."""
     x = x ^ (x >> U(33))

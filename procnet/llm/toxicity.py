@@ -93,7 +93,7 @@ def fit(docs: DataFrame, labels: DataFrame, target: str = "toxic", most_rows: in
         keep = np.flatnonzero(w := model.weights(np.arange((1 << BITS) + 1)))
         return pa.table({"at": pa.array(keep, pa.int64()), "w": pa.array(w[keep], pa.float64())})
 
-    parsed = rows.select("doc_id", "text", "label").mapInArrow(parse, "doc_id long, label double, at array<int>")
+    parsed = rows.select("doc_id", "text", "label").mapInArrow(T.tidy(parse), "doc_id long, label double, at array<int>")
     got = parsed.groupBy(F.lit(1).alias("one")).applyInArrow(train, "at long, w double").toPandas()
     return got["at"].to_numpy(np.int64), got["w"].to_numpy(np.float64)
 
@@ -126,7 +126,7 @@ def score(docs: DataFrame, places: np.ndarray, weights: np.ndarray, threshold: f
             p = probabilities(batch, 1, table)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(p), pa.array((p >= threshold).astype(np.int32))], ["doc_id", "score", "predicted"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, score double, predicted int")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(T.tidy(run), "doc_id long, score double, predicted int")
 
 
 def keep_clean(docs: DataFrame, places: np.ndarray, weights: np.ndarray, threshold: float = 0.7) -> DataFrame:
@@ -138,7 +138,7 @@ def keep_clean(docs: DataFrame, places: np.ndarray, weights: np.ndarray, thresho
         for batch in batches:
             yield batch.filter(pa.array(probabilities(batch, at, table) < threshold))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(T.tidy(run), docs.schema)
 
 
 def held_out(doc_id) -> F.Column:
