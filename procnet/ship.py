@@ -10,11 +10,15 @@ from pathlib import Path
 from pyspark.sql import SparkSession
 
 _SENT: set[str] = set()
+#: What a Python worker is sent at a time: texts differ in length by orders of magnitude, so a batch is bounded by bytes as well.
+BATCHES = {"spark.sql.execution.arrow.maxRecordsPerBatch": "4000", "spark.sql.execution.arrow.maxBytesPerBatch": str(8 << 20)}
 
 
 def ship(spark: SparkSession) -> None:
     """Adds a zip of the package to the session's context, once; Spark's own file server delivers it."""
     sc = spark.sparkContext
+    for key, value in BATCHES.items():
+        spark.conf.set(key, value)
     if sc.applicationId in _SENT:
         return
     root = Path(__file__).resolve().parent
@@ -30,4 +34,7 @@ def checkpoints(spark: SparkSession) -> None:
     """Keeps the cluster's checkpoint folder; sets one only where none is set, as in tests."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or os.path.join(tempfile.gettempdir(), "procnet-checkpoints"))
+        given = spark.conf.get("spark.checkpoint.dir", None)
+        if not given and not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        sc.setCheckpointDir(given or os.path.join(tempfile.gettempdir(), "procnet-checkpoints"))
