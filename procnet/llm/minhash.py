@@ -9,12 +9,15 @@ its own, so that neighbours stay independent. A second signature gives every dis
 it equals the weighted one, as it does for a text of rare shingles, the band is kept once.
 
 Documents with an equal band are candidates. A bucket's members are compared with one leader, whichever the size of the
-bucket; members that stay apart meet other leaders, and what is then still apart in one bucket is compared pair by pair,
-so that no candidate link between two classes is left out. A pair is a link when its weighted or its plain Jaccard
-similarity is at least ``similarity``. Classes are the connected components of the links.
+bucket; members that stay apart meet other leaders. Then every member outside its bucket's largest class is compared with
+the whole bucket, so that no candidate link between two classes is left out: such members are gathered in blocks, against
+which the bucket passes in chunks, and intersections come from an index of the block's shingles; no pairs are formed. A
+pair is a link when its weighted or its plain Jaccard similarity is at least ``similarity``. Classes are the connected
+components of the links.
 
 Equal texts are one node: they share a class without being compared. Null counts as empty; all empty texts are one class;
-a text's node is its 64-bit hash. A class is named by its smallest doc_id (null if it has none); repeated doc_id are rows
+a text's node is its 64-bit hash. A very long text is parsed whole; ties between leaders or names go to the smaller hash or
+doc_id. A class is named by its smallest doc_id (null if it has none); repeated doc_id are rows
 like any other; an empty table gives an empty result; other columns are ignored by ``classes`` and kept by ``keep_one``.
 """
 
@@ -168,8 +171,8 @@ def verify(pairs: DataFrame, store: DataFrame, table, words: int, similarity: fl
     return full.mapInArrow(T.tidy(run), "a long, b long")
 
 
-def nodes(docs: DataFrame) -> DataFrame:
-    return docs.withColumn("node", F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))))
+def node_of(text: str = "text") -> F.Column:
+    return F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit("")))
 
 
 def links(docs: DataFrame, words: int = 5, similarity: float = 0.8, leaders: int = 2) -> DataFrame:
@@ -190,7 +193,7 @@ def links(docs: DataFrame, words: int = 5, similarity: float = 0.8, leaders: int
             flat = pa.array(bands.ravel().view(np.int64))
             yield pa.RecordBatch.from_arrays([batch.column(1), pa.ListArray.from_arrays(pa.array(np.arange(0, bands.size + 1, bands.shape[1]), pa.int32()), flat), pa.array(many.astype(np.float32)), pa.array(heavy.astype(np.float32))], ["node", "bands", "many", "heavy"])
 
-    single = nodes(d)
+    single = d.withColumn("node", node_of())
     signed = single.mapInArrow(T.tidy(sign), "node long, bands array<long>, many float, heavy float").checkpoint()
     band = signed.select("node", "many", "heavy", F.explode("bands").alias("band")).where("band <> 0")
     # equal texts give equal rows, which the map side already merges
@@ -214,12 +217,11 @@ def links(docs: DataFrame, words: int = 5, similarity: float = 0.8, leaders: int
             m = m.join(apart, "band").checkpoint()
             if m.isEmpty():
                 break
-        if turn < leaders:
-            head = m.groupBy("band").agg(F.min_by(F.struct("node", "root", "many", "heavy"), F.xxhash64("node", F.lit(turn))).alias("h"))
-            pairs = m.join(head, "band").where("root <> h.root").select(F.col("h.node").alias("a"), F.col("node").alias("b"), "many", "heavy", F.col("h.many").alias("many2"), F.col("h.heavy").alias("heavy2"))
-        else:
-            other = m.select("band", F.col("node").alias("b"), F.col("root").alias("rb"), F.col("many").alias("many2"), F.col("heavy").alias("heavy2"))
-            pairs = m.select("band", F.col("node").alias("a"), F.col("root").alias("ra"), "many", "heavy").join(other, "band").where("ra < rb")
+        if turn == leaders:
+            label = joined(label, outsiders(m, store, table, words, similarity))
+            break
+        head = m.groupBy("band").agg(F.min_by(F.struct("node", "root", "many", "heavy"), F.xxhash64("node", F.lit(turn))).alias("h"))
+        pairs = m.join(head, "band").where("root <> h.root").select(F.col("h.node").alias("a"), F.col("node").alias("b"), "many", "heavy", F.col("h.many").alias("many2"), F.col("h.heavy").alias("heavy2"))
         # neither similarity can reach the limit if both the numbers of shingles and the weights differ by more than it allows
         near = lambda x, y: F.least(x, y) >= F.greatest(x, y) * (similarity - 1e-4)
         pairs = pairs.where(near("many", "many2") | near("heavy", "heavy2")).select("a", "b").distinct()
@@ -232,6 +234,81 @@ def links(docs: DataFrame, words: int = 5, similarity: float = 0.8, leaders: int
     return label
 
 
+class Block:
+    """Some texts' shingles, indexed: which of them have a hash, and how often."""
+
+    def __init__(self, row: np.ndarray, g: np.ndarray, n: np.ndarray, table: np.ndarray, size: int) -> None:
+        order = np.argsort(g, kind="stable")
+        self.row, self.n, self.size, self.table = row[order], n[order], size, table
+        self.hashes, self.first = np.unique(g[order], return_index=True)
+        self.first = np.append(self.first, len(g))
+        self.many, self.heavy = np.bincount(row, minlength=size), np.bincount(row, self.weight(g) * n, size)
+
+    def weight(self, g: np.ndarray) -> np.ndarray:
+        return self.table[(g >> T.U(64 - DF_BITS)).astype(np.int64)]
+
+    def similarity(self, row: np.ndarray, g: np.ndarray, n: np.ndarray, rows: int) -> np.ndarray:
+        """rows x size: the larger of weighted and plain Jaccard similarity of each text with each of the block."""
+        many, heavy = np.bincount(row, minlength=rows), np.bincount(row, self.weight(g) * n, rows)
+        at = np.minimum(np.searchsorted(self.hashes, g), max(0, len(self.hashes) - 1))
+        hit = np.flatnonzero(self.hashes[at] == g) if len(self.hashes) else np.zeros(0, np.int64)
+        at, row, g, n = at[hit], row[hit], g[hit], n[hit]
+        times = self.first[at + 1] - self.first[at]
+        place = np.repeat(self.first[at], times) + np.arange(times.sum()) - np.repeat(np.cumsum(times) - times, times)
+        cell = np.repeat(row, times) * self.size + self.row[place]
+        common = np.bincount(cell, minlength=rows * self.size).reshape(rows, self.size)
+        low = np.bincount(cell, np.repeat(self.weight(g), times) * np.minimum(np.repeat(n, times), self.n[place]), rows * self.size).reshape(rows, self.size)
+        with np.errstate(invalid="ignore", divide="ignore"):
+            plain = common / (many[:, None] + self.many[None, :] - common)
+            weighted = low / (heavy[:, None] + self.heavy[None, :] - low)
+        return np.nan_to_num(np.maximum(plain, weighted))
+
+
+def outsiders(m: DataFrame, store: DataFrame, table, words: int, similarity: float, block: int = 200, chunk: int = 1000) -> DataFrame:
+    """Links (a, b) of all members outside their bucket's largest class with all members of other classes; m: band, node, root.
+
+    A task holds one block of outsiders and one chunk of the bucket; of the links between two classes it returns one.
+    """
+    per = m.groupBy("band", "root").agg(F.count("*").alias("n"))
+    per = per.groupBy("band").agg(F.max_by("root", F.struct("n", "root")).alias("main"), F.sum("n").alias("all"), F.max("n").alias("most"))
+    per = per.select("band", "main", F.ceil((F.col("all") - F.col("most")) / block).alias("blocks"), F.ceil(F.col("all") / chunk).alias("chunks"))
+    sized = m.select("band", "node", "root").join(per, "band")
+    spread = lambda to, salt: F.pmod(F.xxhash64("node", F.lit(salt)), F.col(to))
+    each = lambda to: F.explode(F.sequence(F.lit(0).cast("long"), F.col(to) - 1))
+    cast_in = sized.where("root <> main").select("node", "root", "band", spread("blocks", 1).alias("block"), each("chunks").alias("chunk"))
+    passing = sized.select("node", "root", "band", each("blocks").alias("block"), spread("chunks", 2).alias("chunk"))
+    out = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+    def parsed(side: pa.Table):
+        unzip, at = zstandard.ZstdDecompressor(), 0
+        while at < len(side):
+            have, size = [], 0
+            while at + len(have) < len(side) and size < T.CHUNK:
+                have.append(unzip.decompress(side["z"][at + len(have)].as_py()))
+                size += len(have[-1])
+            off = np.concatenate(([0], np.cumsum([len(x) for x in have])))
+            yield at, len(have), shingles(np.frombuffer(b"".join(have), np.uint8), off, words)
+            at += len(have)
+
+    def compare(mine: pa.Table, others: pa.Table) -> pa.Table:
+        if not len(mine) or not len(others):
+            return out.empty_table()
+        parts = [(row + at, g, n) for at, _, (row, g, n) in parsed(mine)]
+        index = Block(*(np.concatenate(x) for x in zip(*parts, strict=True)), table.value, len(mine))
+        na, ra, nb, rb = (np.asarray(x) for x in (mine["node"], mine["root"], others["node"], others["root"]))
+        found = []
+        for at, rows, (row, g, n) in parsed(others):
+            j, i = np.nonzero((index.similarity(row, g, n, rows) >= similarity) & (rb[at : at + rows, None] != ra[None, :]))
+            found.append(np.stack([ra[i], rb[at + j], na[i], nb[at + j]]))
+        links_ = np.concatenate(found, 1)
+        _, one = np.unique(links_[:2], axis=1, return_index=True)
+        return pa.table([pa.array(links_[2, one]), pa.array(links_[3, one])], schema=out)
+
+    keys = ["band", "block", "chunk"]
+    dealt = [side.join(store, "node").select(*[F.col(c).alias(c) for c in (*keys, "node", "root", "z")]).groupBy(*keys) for side in (cast_in, passing)]
+    return dealt[0].cogroup(dealt[1]).applyInArrow(compare, "a long, b long")
+
+
 def joined(label: DataFrame | None, found: DataFrame) -> DataFrame:
     """Labels after new links: only the classes that the links connect are labelled anew."""
     if label is None:
@@ -247,7 +324,7 @@ def joined(label: DataFrame | None, found: DataFrame) -> DataFrame:
 def classes(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
     """doc_id, class_id (the smallest doc_id of its class) and the number of documents in the class, for every row."""
     label = links(docs, words, similarity)
-    d = nodes(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "node")
+    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), node_of().alias("node"))
     per = d.groupBy("node").agg(F.min("doc_id").alias("least"), F.count("*").alias("n")).join(label, "node", "left").select("node", F.coalesce("root", "node").alias("root"), "least", "n")
     named = per.groupBy("root").agg(F.min("least").alias("class_id"), F.sum("n").alias("class_size"))
     return d.join(per.select("node", "root").join(named, "root"), "node").select("doc_id", "class_id", "class_size")
@@ -256,7 +333,7 @@ def classes(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFra
 def keep_one(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
     """The rows of ``docs`` with the smallest doc_id of each class, once; columns as they were."""
     label = links(docs, words, similarity)
-    d = nodes(docs)
+    d = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), "doc_id", node_of().alias("node"))  # packed, so that no name can clash
     per = d.groupBy("node").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id")).alias("least")).join(label, "node", "left")
     per = per.select("node", F.coalesce("root", "node").alias("root"), "least")
     best = per.groupBy("root").agg(F.min(F.struct("least", "node")).alias("best")).select("best.node", F.col("best.least.doc_id").alias("first"))
@@ -265,4 +342,4 @@ def keep_one(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFr
     twice = d.groupBy("node", "doc_id").agg(F.count("*").alias("c")).where("c > 1")
     again = kept.join(twice.select(F.col("node").alias("tn"), F.col("doc_id").alias("td")), (F.col("node") == F.col("tn")) & F.col("doc_id").eqNullSafe(F.col("td")), "left")
     once = again.where("tn is not null").dropDuplicates(["node", "doc_id"])
-    return again.where("tn is null").unionByName(once).select(docs.columns)
+    return again.where("tn is null").unionByName(once).select("row.*")
