@@ -7,7 +7,8 @@ copies by carrying each source's rounding error from its longest to its shortest
 
 Defined cases: null text has size 0; a document of size 0 has the rate 1 when its source is wanted at all and its copies
 count nothing; a null source is a source, last in order; null or repeated doc_id rows are rows like any other (equal rows
-may get different copies); an empty table gives an empty result; other columns are ignored.
+may get different copies); ties in the order of a cell's documents go to the smaller doc_id; a very long text is counted
+whole; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -23,16 +24,16 @@ WORD = r"[^\x20\x09-\x0D]+"
 SALTS = 256
 
 
-def sized(docs: DataFrame, text: str = "text", source: str = "source", key: str = "doc_id") -> DataFrame:
-    """The rows with size, cell_source and the salt that spreads equal (source, size) over tasks."""
+def sizes(docs: DataFrame, *more: F.Column, text: str = "text", source: str = "source", key: str = "doc_id") -> DataFrame:
+    """doc_id, source, size, the salt that spreads equal (source, size) over tasks, and more columns."""
     words = F.coalesce(F.regexp_count(F.col(text).cast("string"), F.lit(WORD)), F.lit(0)).cast("long")
     salt = F.pmod(F.xxhash64(F.col(key).cast("long")), F.lit(SALTS)).cast("int")
-    return docs.withColumns({"_size": words, "_source": F.col(source).cast("string"), "_salt": salt})
+    return docs.select(F.col(key).cast("long").alias("doc_id"), F.col(source).cast("string").alias("source"), words.alias("size"), salt.alias("salt"), *more)
 
 
-def sizes(docs: DataFrame, text: str = "text", source: str = "source", key: str = "doc_id") -> DataFrame:
-    """doc_id, source, size and salt."""
-    return sized(docs, text, source, key).select(F.col(key).cast("long").alias("doc_id"), F.col("_source").alias("source"), F.col("_size").alias("size"), F.col("_salt").alias("salt"))
+def small(df: DataFrame, most: int = 100_000) -> DataFrame:
+    """A frame of one row per source: broadcast if it was counted to have at most ``most`` rows, else joined as Spark plans it."""
+    return F.broadcast(df) if df.count() <= most else df
 
 
 def shares(by_source: DataFrame, weights: tuple[float, ...], most: float) -> DataFrame:
@@ -66,14 +67,15 @@ def balance(cells: DataFrame, targets: DataFrame, most: float, steps: int = 40,
     lam = F.when(F.col("target") <= 0, F.lit(-math.inf)).when(full, F.lit(math.inf)).otherwise(F.lit(0.0))
     wide = F.lit(1e9)  # sizes are whole numbers, so beyond this every rate is 0 or at its limit
     state = state.withColumns({"lam": lam, "low": -wide, "high": wide, "done": (F.col("target") <= 0) | full}).checkpoint()
+    hint = F.broadcast if state.count() <= 100_000 else lambda x: x  # one row per source
     for _ in range(steps):
         open_ = state.where(~F.col("done")).select(F.col("source").alias("s"), "lam", "mean")
         x = F.col("size") / F.col("mean")
         raw = F.exp(F.least(F.col("lam") * x, F.lit(80.0)))
         rate = F.least(raw, F.lit(float(most)))
         inner = F.when(raw < most, raw * x * F.col("size") * F.col("n")).otherwise(0.0)
-        now = cells.join(F.broadcast(open_), F.col("source").eqNullSafe(F.col("s"))).groupBy("s").agg(F.sum(rate * F.col("size") * F.col("n")).alias("got"), F.sum(inner).alias("slope"))
-        j = state.join(F.broadcast(now), state["source"].eqNullSafe(now["s"]), "left")
+        now = cells.join(hint(open_), F.col("source").eqNullSafe(F.col("s"))).groupBy("s").agg(F.sum(rate * F.col("size") * F.col("n")).alias("got"), F.sum(inner).alias("slope"))
+        j = state.join(hint(now), state["source"].eqNullSafe(now["s"]), "left")
         over = F.col("got") > F.col("target")
         low, high = F.when(over, F.col("low")).otherwise(F.col("lam")), F.when(over, F.col("lam")).otherwise(F.col("high"))
         step = F.col("lam") + (F.col("target") - F.col("got")) / F.col("slope")
@@ -122,7 +124,7 @@ def cell_plan(d: DataFrame, weights: tuple[float, ...], most: int) -> tuple[Data
     cells = salted.groupBy("source", "size").agg(F.sum("k").alias("n")).checkpoint()
     by_source = cells.groupBy("source").agg(F.sum(F.col("size") * F.col("n")).alias("source_size"))
     state = balance(cells, shares(by_source, weights, float(most)).checkpoint(), float(most)).withColumnRenamed("source", "s")
-    rated = cells.join(F.broadcast(state), F.col("source").eqNullSafe(F.col("s"))).drop("s")
+    rated = cells.join(small(state), F.col("source").eqNullSafe(F.col("s"))).drop("s")
     rounded = rated.groupBy("source").applyInPandas(carry(most), "source string, size long, rate double, copies long")
     # copies of a cell: all its documents get copies // n, and those with the first salts one more
     c = rounded.select(F.col("source").alias("s"), F.col("size").alias("z"), "rate", "copies")
@@ -133,11 +135,11 @@ def cell_plan(d: DataFrame, weights: tuple[float, ...], most: int) -> tuple[Data
     return plan.select(F.col("source").alias("ps"), F.col("z").alias("pz"), F.col("salt").alias("pt"), F.expr("copies div n").alias("base"), extra.alias("extra"), "k", "rate"), state
 
 
-def dealt(rows: DataFrame, plan: DataFrame, source: str, size: str, salt: str, key: str) -> DataFrame:
-    """The rows with their rate and copies."""
-    j = rows.join(plan, F.col(source).eqNullSafe(F.col("ps")) & (F.col(size) == F.col("pz")) & (F.col(salt) == F.col("pt")))
+def dealt(rows: DataFrame, plan: DataFrame) -> DataFrame:
+    """The rows (of ``sizes``) with their rate and copies."""
+    j = rows.join(plan, F.col("source").eqNullSafe(F.col("ps")) & (F.col("size") == F.col("pz")) & (F.col("salt") == F.col("pt")))
     some = (F.col("extra") > 0) & (F.col("extra") < F.col("k"))  # the one salt of a cell where a rank is needed
-    rank = F.row_number().over(Window.partitionBy("ps", "pz", "pt").orderBy(F.xxhash64(F.col(key).cast("long")), F.col(key).cast("long")))
+    rank = F.row_number().over(Window.partitionBy("ps", "pz", "pt").orderBy(F.xxhash64("doc_id"), "doc_id"))
     ranked = j.where(some).withColumn("copies", F.col("base") + F.when(rank <= F.col("extra"), 1).otherwise(0))
     plain = j.where(~some).withColumn("copies", F.col("base") + F.when(F.col("extra") > 0, 1).otherwise(0))
     return ranked.unionByName(plain).drop("ps", "pz", "pt", "base", "extra", "k")
@@ -147,12 +149,13 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), most: int
     """Every document with its source's size and target, its rate, copies and the words taken."""
     d = sizes(docs, **columns).checkpoint()
     plan, state = cell_plan(d, weights, most)
-    both = dealt(d, plan, "source", "size", "salt", "doc_id").join(F.broadcast(state), F.col("source").eqNullSafe(F.col("s")))
+    both = dealt(d, plan).join(small(state), F.col("source").eqNullSafe(F.col("s")))
     return both.select("doc_id", "size", "source_size", F.col("target").cast("double").alias("target"), (F.col("copies") * F.col("size")).alias("taken"), "source", "rate", F.col("copies").cast("long").alias("copies"))
 
 
 def take(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), most: int = 3, **columns: str) -> DataFrame:
     """The mix itself: each row of ``docs`` as often as it is taken, columns as they were."""
     plan, _ = cell_plan(sizes(docs, **columns).checkpoint(), weights, most)
-    rows = dealt(sized(docs, **columns), plan, "_source", "_size", "_salt", columns.get("key", "doc_id"))
-    return rows.where("copies > 0").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select(docs.columns)
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")  # packed, so that no name can clash
+    taken = dealt(sizes(docs, whole, **columns), plan).where("copies > 0")
+    return taken.select("row", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select("row.*")
