@@ -1,20 +1,23 @@
 """Suffix-array dedup over bytes: longest-previous-factor arrays of the suspicious parts of the corpus.
 
-A string of ``length`` bytes is judged in exactly one place: the bucket of its minimiser, the smallest hash among its
-``gram``-byte substrings. Positions in a row that share a minimiser form a stretch, shipped once.
+A position is judged in exactly one place: the bucket of the minimiser of its first ``notice`` bytes, the smallest hash
+among their ``gram``-byte substrings. Positions in a row that share a minimiser form a stretch, shipped once with the
+``length`` bytes from its last position on. So all earlier matches of at least ``notice`` bytes are met: those of
+``length`` bytes are removed, the shorter ones counted.
 
 1. Texts travel compressed, dealt by (doc_id, hash of the text).
-2. Stretches are counted by (minimiser, 128-bit hash of the stretch's bytes), combined before the shuffle: a hot passage
-   leaves each task once. A stretch that occurs twice is repeated at every position.
+2. Stretches are counted by (minimiser, 64-bit hash of the stretch's bytes), combined before the shuffle: a hot passage
+   leaves each task once. A stretch that occurs twice has a factor of full length at every position.
 3. Distinct stretches that share a minimiser are compared by suffix arrays: suffixes of many buckets are ordered at once
    by prefix doubling; previous and next smaller positions in that order give each suffix's longest previous factor
-   and where it begins. A factor of ``length`` bytes marks the later position, and its source.
+   and where it begins. A factor of ``length`` (or ``notice``) bytes marks the later position, and its source.
 4. Buckets with more than ``hot`` distinct stretches are not brought to one task: their strings are matched by 128-bit
    hashes instead, dealt over all tasks.
 
 ``keep="none"`` removes every copy, ``keep="first"`` all but the first by (doc_id, position). Null text is empty; a null
 doc_id sorts first and is a row like any other; repeated rows are copies of each other; rows shorter than ``length``
-are kept whole; an empty table gives an empty result; other columns are ignored.
+are kept whole; very long texts are cut into slabs that overlap; ties (a string in several places) are all copies; an
+empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -60,19 +63,19 @@ def sliding_min(v: np.ndarray, w: int) -> np.ndarray:
     return np.minimum(behind[:m], ahead[w - 1 : w - 1 + m])
 
 
-def stretches(x: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, ...]:
-    """start, number of positions, minimiser and two content hashes of each stretch of one text (or slab)."""
+def stretches(x: np.ndarray, length: int, notice: int, gram: int) -> tuple[np.ndarray, ...]:
+    """start, number of positions, how many of them have ``length`` bytes, minimiser and content hash of each stretch of a text (or slab)."""
     g = rolling(x, gram, 0)
-    low = sliding_min((g & ~PLACE) | np.arange(len(g), dtype=T.U), length - gram + 1) & PLACE
+    low = sliding_min((g & ~PLACE) | np.arange(len(g), dtype=T.U), notice - gram + 1)[:SLAB] & PLACE
     start = np.flatnonzero(np.concatenate(([True], low[1:] != low[:-1])))
     n = np.diff(np.append(start, len(low)))
-    end = start + n - 1 + length
-    return start, n, g[low[start].astype(np.int64)], spans_hash(x, start, end, 0), spans_hash(x, start, end, 1)
+    end = np.minimum(start + n - 1 + length, len(x))
+    return start, n, np.clip(len(x) - length + 1 - start, 0, n), g[low[start].astype(np.int64)], spans_hash(x, start, end, 1)
 
 
-def slabs(size: int, length: int):
+def slabs(size: int, length: int, notice: int):
     """(first, end) of the bytes that hold SLAB start positions each."""
-    for a in range(0, max(0, size - length + 1), SLAB):
+    for a in range(0, max(0, size - notice + 1), SLAB):
         yield a, min(size, a + SLAB + length - 1)
 
 
@@ -145,44 +148,67 @@ def previous_factors(x: np.ndarray, starts: np.ndarray | None = None, most: int
     return best[back], source[back]
 
 
-def compare(parts: list[bytes], counts: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
-    """Which start positions of the parts, laid end to end, have an equal string earlier, and which have one later.
+def compare(parts: list[bytes], counts: np.ndarray, whole: np.ndarray, length: int, notice: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """For ``length`` and for ``notice`` bytes: which start positions of the parts, laid end to end, have an equal string
+    earlier, and which have one later. counts: positions of each part; whole: those of them that have ``length`` bytes.
 
-    Ranks are taken of 8-byte words first and doubled to 2**k <= length; two overlapping halves make the whole string.
+    Ranks are taken of 8-byte words first and doubled; two overlapping pieces make a string of any length.
     """
     sizes = counts + length - 1
     base = np.concatenate(([0], np.cumsum(sizes)))
-    x = np.frombuffer(b"".join(parts), np.uint8)
-    begin = np.repeat(base[:-1], counts) + (np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts))
-    wide = np.zeros(len(x) + 8, np.uint8)
-    wide[: len(x)] = x
-    key = np.zeros(len(x), T.U)
+    x = np.zeros(base[-1] + 8, np.uint8)
+    for at, raw in zip(base[:-1].tolist(), parts, strict=True):
+        x[at : at + len(raw)] = np.frombuffer(raw, np.uint8)
+    place = np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)
+    begin = np.repeat(base[:-1], counts) + place
+    valid = place < np.repeat(whole, counts)
+    n = int(base[-1])
+    key = np.zeros(n, T.U)
     for k in range(8):
-        key |= wide[k : k + len(x)].astype(T.U) << T.U(56 - 8 * k)
+        key |= x[k : k + n].astype(T.U) << T.U(56 - 8 * k)
     r = np.unique(key, return_inverse=True)[1].astype(np.int64)
-    h = 8
+    h, short = 8, None
+    string = lambda size: r[begin] << 32 | r[begin + size - h]
     while h * 2 <= length:
+        if h <= notice < 2 * h:
+            short = string(notice)
         ahead = np.zeros(len(r), np.int64)
         ahead[:-h] = r[h:]
         r = np.unique((r << 32) | ahead, return_inverse=True)[1].astype(np.int64)
         h *= 2
-    r = r[begin] << 32 | r[begin + length - h]
-    order = np.argsort(r, kind="stable")  # suffix order by the first ``length`` bytes; equal ones by position
-    before, behind = nearest_smaller(order)
-    earlier, later = np.zeros(len(r), bool), np.zeros(len(r), bool)
-    for near in (before, behind):  # the longest previous factor begins at one of the two
-        has = np.flatnonzero(near >= 0)
-        mine, theirs = order[has], order[near[has]]
-        full = r[mine] == r[theirs]
-        earlier[mine[full]] = True
-        later[theirs[full]] = True
-    return earlier, later
+    full = string(length)
+    short = string(notice) if short is None else short
+    order = np.argsort(full, kind="stable")  # suffix order by the first ``length`` bytes; equal ones by position
+    padded = not valid.all() and any(0 in raw for raw in parts)  # a text's own zeros may look like what fills a short end
+    out = []
+    for value, who in ((full, order[valid[order]] if padded else order), (short, order)):
+        earlier, later = np.zeros(len(full), bool), np.zeros(len(full), bool)
+        for near in nearest_smaller(who):  # the longest previous factor begins at one of the two
+            has = np.flatnonzero(near >= 0)
+            mine, theirs = who[has], who[near[has]]
+            equal = value[mine] == value[theirs]
+            if value is full:
+                equal &= valid[mine] & valid[theirs]
+            earlier[mine[equal]] = True
+            later[theirs[equal]] = True
+        out.append((earlier, later))
+    return out
+
+
+def covered(a: np.ndarray, b: np.ndarray, size: int) -> np.ndarray:
+    """Which of ``size`` bytes lie in a range [a, b)."""
+    step = np.zeros(size + 1, np.int32)
+    np.add.at(step, a, 1)
+    np.add.at(step, b, -1)
+    return np.cumsum(step[:-1]) > 0
 
 
-def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none", hot: int = 2000, text: str = "text", key: str = "doc_id", with_text: bool = False) -> DataFrame:
-    """Bytes of each text and what is left after removing repeated strings of ``length`` bytes."""
-    if keep not in ("none", "first") or length < 16 or not 8 <= gram <= length:
-        raise ValueError("keep is none or first; length at least 16; gram from 8 to length")
+def dedup(docs: DataFrame, length: int = 400, notice: int = 256, gram: int = 48, keep: str = "none", hot: int = 2000, text: str = "text", key: str = "doc_id", with_text: bool = False) -> DataFrame:
+    """Bytes of each text, what is left after removing repeated strings of ``length`` bytes, and the bytes that strings of
+    ``notice`` bytes cover which occur elsewhere, too (n_repeated; these are not removed)."""
+    notice = min(notice, length)
+    if keep not in ("none", "first") or notice < 16 or not 8 <= gram <= notice:
+        raise ValueError("keep is none or first; length and notice at least 16; gram from 8 to notice")
     first_stays = keep == "first"
     d = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     d = d.select(F.coalesce("doc_id", F.lit(S.NULL)).alias("k"), F.xxhash64("text").alias("h"), "text")
@@ -194,39 +220,39 @@ def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none"
 
     # 2. stretches
     def cut(batches):
-        kinds = [("k", pa.int64()), ("h", pa.int64()), ("start", pa.int64()), ("n", pa.int32()), ("m", pa.int64()), ("c1", pa.int64()), ("c2", pa.int64())]
+        kinds = [("k", pa.int64()), ("h", pa.int64()), ("start", pa.int64()), ("n", pa.int32()), ("whole", pa.int32()), ("m", pa.int64()), ("c", pa.int64())]
         for batch in batches:
             buf, off = T.column(batch, "text")
             k, h = T.longs(batch, "k"), T.longs(batch, "h")
             have, size = [], 0
             for r in range(len(off) - 1):
                 part = buf[off[r] : off[r + 1]]
-                for a, b in slabs(len(part), length):
-                    start, count, m, c1, c2 = stretches(part[a:b], length, gram)
-                    have.append((np.full(len(start), k[r]), np.full(len(start), h[r]), start + a, count.astype(np.int32), m.view(np.int64), c1.view(np.int64), c2.view(np.int64)))
+                for a, b in slabs(len(part), length, notice):
+                    start, count, whole, m, c = stretches(part[a:b], length, notice, gram)
+                    have.append((np.full(len(start), k[r]), np.full(len(start), h[r]), start + a, count.astype(np.int32), whole.astype(np.int32), m.view(np.int64), c.view(np.int64)))
                     size += len(start)
                 if have and (size > 200_000 or r == len(off) - 2):
                     cols = [np.concatenate(c) for c in zip(*have, strict=True)]
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(cols, kinds, strict=True)], [x for x, _ in kinds])
                     have, size = [], 0
 
-    found = d.where(F.octet_length("text") >= length).mapInArrow(T.tidy(cut), "k long, h long, start long, n int, m long, c1 long, c2 long")
-    distinct = found.groupBy("m", "c1", "c2").agg(F.count("*").alias("c"), F.min(F.struct("k", "start", "h", "n")).alias("rep"))
-    buckets = distinct.groupBy("m").agg(F.count("*").alias("kinds"), F.sum("c").alias("all")).where("all > 1").select("m", "kinds")
+    found = d.where(F.octet_length("text") >= notice).mapInArrow(T.tidy(cut), "k long, h long, start long, n int, whole int, m long, c long").checkpoint()
+    distinct = found.groupBy("m", "c").agg(F.count("*").alias("times"), F.min(F.struct("k", "start", "h", "n", "whole")).alias("rep"))
+    buckets = distinct.groupBy("m").agg(F.count("*").alias("kinds"), F.sum("times").alias("all")).where("all > 1").select("m", "kinds")
     known = distinct.join(buckets, "m").checkpoint()
 
-    # a stretch that occurs twice: all its positions, in all its places
-    twice = known.where("c > 1").select("m", "c1", "c2", F.col("rep.k").alias("rk"), F.col("rep.start").alias("rs"), F.col("rep.h").alias("rh"))
-    copies = found.join(twice, ["m", "c1", "c2"])
+    # a stretch that occurs twice: all its positions, in all its places; [a, b) is repeated, [a, f) over the full length
+    twice = known.where("times > 1").select("m", "c", F.col("rep.k").alias("rk"), F.col("rep.start").alias("rs"), F.col("rep.h").alias("rh"))
+    copies = found.join(twice, ["m", "c"])
     if first_stays:
         copies = copies.where(~((F.col("k") == F.col("rk")) & (F.col("start") == F.col("rs")) & (F.col("h") == F.col("rh"))))
-    copies = copies.select("k", "h", F.col("start").alias("a"), (F.col("start") + F.col("n")).alias("b"))
+    copies = copies.select("k", "h", F.col("start").alias("a"), (F.col("start") + F.col("n")).alias("b"), (F.col("start") + F.col("whole")).alias("f"))
 
     # 3. and 4. distinct stretches under one minimiser: fetch their bytes once
-    wanted = known.where("kinds > 1").select("m", "c", "kinds", "rep.*").groupBy("k", "h").agg(F.collect_list(F.struct("m", "start", "n", (F.col("kinds") > hot).alias("hot"))).alias("at"))
+    wanted = known.where("kinds > 1").select("m", "kinds", "rep.*").groupBy("k", "h").agg(F.collect_list(F.struct("m", "start", "n", "whole", (F.col("kinds") > hot).alias("hot"))).alias("at"))
 
     def fetch(batches):
-        schema = pa.schema([("k", pa.int64()), ("h", pa.int64()), ("m", pa.int64()), ("start", pa.int64()), ("n", pa.int32()), ("hot", pa.bool_()), ("raw", pa.binary())])
+        schema = pa.schema([("k", pa.int64()), ("h", pa.int64()), ("m", pa.int64()), ("start", pa.int64()), ("n", pa.int32()), ("whole", pa.int32()), ("hot", pa.bool_()), ("raw", pa.binary())])
         for batch in batches:
             ks, hs, lists = T.longs(batch, "k"), T.longs(batch, "h"), batch.column(batch.schema.get_field_index("at"))
             cols: list[list] = [[] for _ in schema]
@@ -234,7 +260,7 @@ def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none"
             for r, buf in enumerate(T.opened(batch)):
                 for s in lists[r].as_py():
                     a = s["start"]
-                    row = (ks[r], hs[r], s["m"], s["start"], s["n"], s["hot"], buf[a : a + s["n"] + length - 1].tobytes())
+                    row = (ks[r], hs[r], s["m"], s["start"], s["n"], s["whole"], s["hot"], buf[a : a + s["n"] + length - 1].tobytes())
                     size += len(row[-1])
                     for c, v in zip(cols, row, strict=True):
                         c.append(v)
@@ -242,82 +268,83 @@ def dedup(docs: DataFrame, length: int = 400, gram: int = 48, keep: str = "none"
                     yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, schema, strict=True)], schema=schema)
                     cols, size = [[] for _ in schema], 0
 
-    pieces = texts.join(wanted, ["k", "h"]).select("k", "h", "z", "at").mapInArrow(T.tidy(fetch), "k long, h long, m long, start long, n int, hot boolean, raw binary")
+    pieces = texts.join(wanted, ["k", "h"]).select("k", "h", "z", "at").mapInArrow(T.tidy(fetch), "k long, h long, m long, start long, n int, whole int, hot boolean, raw binary")
     pieces = pieces.repartition(n, F.when(F.col("hot"), F.xxhash64("k", "start")).otherwise(F.col("m"))).sortWithinPartitions("hot", "m", "k", "start", "h")
 
     def judge(batches):
         """Ranges from suffix arrays of whole buckets; hot buckets' strings are sent on as keys."""
-        schema = pa.schema([("k", pa.int64()), ("h", pa.int64()), ("a", pa.int64()), ("b", pa.int64()), ("keys", pa.binary())])
+        schema = pa.schema([(x, pa.int64()) for x in "khabf"] + [("keys", pa.binary())])
 
         def settle(group):
-            counts = np.array([g[4] for g in group])
-            earlier, later = compare([g[6] for g in group], counts, length)
-            mark = earlier if first_stays else earlier | later
+            counts, whole = np.array([g[4] for g in group]), np.array([g[5] for g in group])
+            (early, late), (early_, late_) = compare([g[7] for g in group], counts, whole, length, notice)
+            full, short = (early, early_) if first_stays else (early | late, early_ | late_)
             at = np.cumsum(counts) - counts
-            cols: list[list] = [[] for _ in range(5)]
+            cols: list[list] = [[] for _ in range(6)]
             for g, i, c in zip(group, at.tolist(), counts.tolist(), strict=True):
-                for a, b in T.runs(mark[i : i + c]).tolist():
-                    for col, v in zip(cols, (g[0], g[1], g[3] + a, g[3] + b, None), strict=True):
-                        col.append(v)
+                for mark, all_ in ((full, True), (short, False)):
+                    for a, b in T.runs(mark[i : i + c]).tolist():
+                        for col, v in zip(cols, (g[0], g[1], g[3] + a, g[3] + b, g[3] + (b if all_ else a), None), strict=True):
+                            col.append(v)
             return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, schema, strict=True)], schema=schema)
 
         group, bucket, size = [], None, 0
         for batch in batches:
             for g in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if g[5]:
-                    raw = np.frombuffer(g[6], np.uint8)
-                    keys = np.empty(g[4], S.KEY)
-                    keys["a"], keys["b"] = rolling(raw, length, 0), rolling(raw, length, 1)
-                    yield pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip((g[0], g[1], g[3], None, keys.tobytes()), schema, strict=True)], schema=schema)
+                if g[6]:  # b is null; f says for which of the two lengths the keys are
+                    raw = np.frombuffer(g[7], np.uint8)
+                    for level, (size_, n_) in enumerate(((notice, g[4]), (length, g[5]))):
+                        keys = np.empty(n_, S.KEY)
+                        if n_:
+                            keys["a"], keys["b"] = rolling(raw, size_, 0)[:n_], rolling(raw, size_, 1)[:n_]
+                        yield pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip((g[0], g[1], g[3], None, level, keys.tobytes()), schema, strict=True)], schema=schema)
                     continue
                 if g[2] != bucket and size > 1 << 20:
                     yield settle(group)
                     group, size = [], 0
                 bucket = g[2]
                 group.append(g)
-                size += len(g[6])
+                size += g[4] + length
         if group:
             yield settle(group)
 
-    judged = pieces.mapInArrow(T.tidy(judge), "k long, h long, a long, b long, keys binary").checkpoint()
-    ranges = judged.where("keys is null").select("k", "h", "a", "b")
+    judged = pieces.mapInArrow(T.tidy(judge), "k long, h long, a long, b long, f long, keys binary").checkpoint()
+    ranges = judged.where("keys is null").drop("keys")
 
     def hot_keys(batches):
         for batch in batches:
-            for k, h, a, keys in zip(*(batch.column(i).to_pylist() for i in (0, 1, 2, 4)), strict=True):
+            for k, h, a, level, keys in zip(*(batch.column(i).to_pylist() for i in (0, 1, 2, 4, 5)), strict=True):
                 x = np.frombuffer(keys, S.KEY)
-                yield x["a"], x["b"], np.arange(len(x)) + a, k, h
+                yield x["a"], x["b"] ^ T.U(level), (np.arange(len(x)) + a) * 2 + level, k, h
 
     strings = judged.where("keys is not null")
     hot_ranges = match_hot(strings, hot_keys, bits, n, first_stays)
 
-    marks = copies.unionByName(ranges).unionByName(hot_ranges).groupBy("k", "h").agg(F.collect_list(F.struct("a", "b")).alias("at"))
+    marks = copies.unionByName(ranges).unionByName(hot_ranges).groupBy("k", "h").agg(F.collect_list(F.struct("a", "b", "f")).alias("at"))
 
     def finish(batches):
-        names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", *["kept"] * with_text]
+        names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "n_repeated", *["kept"] * with_text]
         for batch in batches:
             at = batch.column(2)
-            cols: list[list] = [[] for _ in range(5)]
+            cols: list[list] = [[] for _ in range(6)]
             for r, part in enumerate(T.opened(batch)):
-                step = np.zeros(len(part) + 1, np.int32)
+                gone = seen = np.zeros(len(part), bool)
                 if at[r].is_valid:
-                    pairs = at[r].values
-                    a, b = np.asarray(pairs.field(0)), np.asarray(pairs.field(1))
-                    np.add.at(step, a, 1)
-                    np.add.at(step, b + length - 1, -1)
-                gone = np.cumsum(step[:-1]) > 0
+                    a, b, f = (np.asarray(at[r].values.field(i)) for i in range(3))
+                    gone = covered(a[f > a], f[f > a] + length - 1, len(part))
+                    seen = covered(a, b + notice - 1, len(part))
                 left = part[~gone].tobytes()
-                for col, v in zip(cols, (len(part), len(part) - len(left), len(T.runs(gone)), hashlib.sha256(left).hexdigest(), left), strict=True):
+                for col, v in zip(cols, (len(part), len(part) - len(left), len(T.runs(gone)), hashlib.sha256(left).hexdigest(), int(seen.sum()), left), strict=True):
                     col.append(v)
-            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary()][: 4 + with_text]
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.binary()][: 5 + with_text]
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, t) for c, t in zip(cols, kinds))], names)  # noqa: B905
 
     last = texts.join(marks, ["k", "h"], "left").select(F.when(F.col("k") != S.NULL, F.col("k")).alias("doc_id"), "z", "at")
-    return last.mapInArrow(T.tidy(finish), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * with_text)
+    return last.mapInArrow(T.tidy(finish), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, n_repeated long" + ", kept binary" * with_text)
 
 
 def match_hot(strings: DataFrame, keys, bits: int, n: int, first_stays: bool) -> DataFrame:
-    """Ranges (k, h, a, b) of the strings of hot buckets that occur elsewhere; entries of a task are packed by bucket of hash."""
+    """Ranges (k, h, a, b, f) of the strings of hot buckets that occur elsewhere; entries of a task are packed by bucket of hash."""
     entry = np.dtype([("a", "<u8"), ("b", "<u8"), ("k", "<i8"), ("h", "<i8"), ("p", "<i8")])
 
     def send(batches):
@@ -343,7 +370,7 @@ def match_hot(strings: DataFrame, keys, bits: int, n: int, first_stays: bool) ->
             yield flush()
 
     def settle(batches):
-        names = ["k", "h", "a", "b"]
+        names = list("khabf")
 
         def judge(parts):
             x = np.frombuffer(b"".join(parts), entry)
@@ -355,7 +382,8 @@ def match_hot(strings: DataFrame, keys, bits: int, n: int, first_stays: bool) ->
                 mark[:-1] |= same
             x = x[mark]
             x = x[np.lexsort((x["p"], x["h"], x["k"]))]
-            return pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(v)) for v in (x["k"], x["h"], x["p"], x["p"] + 1)], names)
+            p = x["p"] >> 1
+            return pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(v)) for v in (x["k"], x["h"], p, p + 1, p + (x["p"] & 1))], names)
 
         parts, bucket = [], None
         for batch in batches:
@@ -369,4 +397,4 @@ def match_hot(strings: DataFrame, keys, bits: int, n: int, first_stays: bool) ->
             yield judge(parts)
 
     sent = strings.mapInArrow(T.tidy(send), "bucket int, x binary").repartition(n, "bucket").sortWithinPartitions("bucket")
-    return sent.mapInArrow(T.tidy(settle), "k long, h long, a long, b long")
+    return sent.mapInArrow(T.tidy(settle), "k long, h long, a long, b long, f long")

@@ -154,19 +154,34 @@ def repeated(texts, n, first):
 def test_suffix_dedup(docs, none, hot):
     rows = [t.encode() for _, t in pairs(docs)]
     want = []
-    for t, gone in zip(rows, repeated(rows, 60, False), strict=True):
+    for t, gone, seen in zip(rows, repeated(rows, 60, False), repeated(rows, 40, False), strict=True):
         left = np.frombuffer(t, np.uint8)[~gone].tobytes()
-        want.append((len(t), int(gone.sum()), len(suffix_dedup.T.runs(gone)), hashlib.sha256(left).hexdigest()))
-    got = suffix_dedup.dedup(docs, length=60, gram=16, hot=hot).collect()
-    assert sorted((r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in got) == sorted(want)
+        want.append((len(t), int(gone.sum()), len(suffix_dedup.T.runs(gone)), hashlib.sha256(left).hexdigest(), int(seen.sum())))
+    got = suffix_dedup.dedup(docs, length=60, notice=40, gram=16, hot=hot).collect()
+    assert sorted((r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256, r.n_repeated) for r in got) == sorted(want)
     assert suffix_dedup.dedup(none).count() == 0
 
 
+@pytest.mark.parametrize("hot", [2000, 1])
+def test_suffix_dedup_of_planted_passages(spark, hot):
+    """Passages of 300, 400, 401 and 500 bytes at several offsets, one across the border of a slab, zeros among the bytes."""
+    r = random.Random(21)
+    letters = lambda n: "".join(r.choice("abcdefghij\0") for _ in range(n))
+    passages = [letters(n) for n in (300, 400, 401, 500)]
+    texts = [letters(r.randint(0, 700)) + p + letters(r.randint(0, 500)) for p in passages for _ in range(3)]
+    texts += [passages[3], passages[1] + passages[2], letters(suffix_dedup.SLAB - 200) + passages[3] + letters(300), letters(380), passages[0][20:280], "\0" * 700]
+    rows = [t.encode() for t in texts]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {g.doc_id: (g.n_removed, g.n_repeated, g.n_spans) for g in suffix_dedup.dedup(df, hot=hot).collect()}
+    for i, (gone, seen) in enumerate(zip(repeated(rows, 400, False), repeated(rows, 256, False), strict=True)):
+        assert got[i] == (int(gone.sum()), int(seen.sum()), len(suffix_dedup.T.runs(gone))), i
+
+
 def test_suffix_dedup_keeps_the_first(docs):
     own = docs.where("doc_id is not null").dropDuplicates(["doc_id"]).checkpoint()
     rows = sorted(pairs(own))
     want = {i: int(g.sum()) for (i, _), g in zip(rows, repeated([t.encode() for _, t in rows], 60, True), strict=True)}
-    got = {r.doc_id: r.n_removed for r in suffix_dedup.dedup(own, length=60, gram=16, keep="first").collect()}
+    got = {r.doc_id: r.n_removed for r in suffix_dedup.dedup(own, length=60, notice=40, gram=16, keep="first").collect()}
     assert got == want
 
 
