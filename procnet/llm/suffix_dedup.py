@@ -8,8 +8,9 @@ among their ``gram``-byte substrings. Positions in a row that share a minimiser
 1. Texts travel compressed, dealt by (doc_id, hash of the text).
 2. Stretches are counted by (minimiser, 64-bit hash of the stretch's bytes), combined before the shuffle: a hot passage
    leaves each task once. A stretch that occurs twice has a factor of full length at every position.
-3. Distinct stretches that share a minimiser are compared by suffix arrays: suffixes of many buckets are ordered at once
-   by prefix doubling; previous and next smaller positions in that order give each suffix's longest previous factor
+3. Distinct stretches that share a minimiser are compared by suffix arrays, trimmed first to the positions whose bytes
+   hash like others: suffixes of many buckets are ordered at once
+   by prefix doubling (or tripling); previous and next smaller positions in that order give each suffix's longest previous factor
    and where it begins. A factor of ``length`` (or ``notice``) bytes marks the later position, and its source.
 4. Buckets with more than ``hot`` distinct stretches are not brought to one task: their strings are matched by 128-bit
    hashes instead, dealt over all tasks.
@@ -152,7 +153,7 @@ def compare(parts: list[bytes], counts: np.ndarray, whole: np.ndarray, length: i
     """For ``length`` and for ``notice`` bytes: which start positions of the parts, laid end to end, have an equal string
     earlier, and which have one later. counts: positions of each part; whole: those of them that have ``length`` bytes.
 
-    Ranks are taken of 8-byte words first and doubled; two overlapping pieces make a string of any length.
+    Ranks are taken of 8-byte words first, then of two or three times as many bytes; two overlapping pieces make a string of any length.
     """
     sizes = counts + length - 1
     base = np.concatenate(([0], np.cumsum(sizes)))
@@ -169,13 +170,17 @@ def compare(parts: list[bytes], counts: np.ndarray, whole: np.ndarray, length: i
     r = np.unique(key, return_inverse=True)[1].astype(np.int64)
     h, short = 8, None
     string = lambda size: r[begin] << 32 | r[begin + size - h]
+    width = 21 if n < 1 << 21 else 32  # bits of a rank: three of the short ones make a key
     while h * 2 <= length:
-        if h <= notice < 2 * h:
+        if h <= notice <= 2 * h:
             short = string(notice)
-        ahead = np.zeros(len(r), np.int64)
-        ahead[:-h] = r[h:]
-        r = np.unique((r << 32) | ahead, return_inverse=True)[1].astype(np.int64)
-        h *= 2
+        times = 3 if width == 21 and 3 * h <= length and not 2 * h <= notice < 3 * h else 2
+        key_ = r.copy()
+        for k in range(1, times):
+            key_ <<= width
+            key_[: -k * h] |= r[k * h :]
+        r = np.unique(key_, return_inverse=True)[1].astype(np.int64)
+        h *= times
     full = string(length)
     short = string(notice) if short is None else short
     order = np.argsort(full, kind="stable")  # suffix order by the first ``length`` bytes; equal ones by position
@@ -195,6 +200,25 @@ def compare(parts: list[bytes], counts: np.ndarray, whole: np.ndarray, length: i
     return out
 
 
+def trimmed(parts: list[bytes], counts: np.ndarray, whole: np.ndarray, length: int, notice: int) -> tuple[np.ndarray, ...]:
+    """(part, first position, positions, whole ones) of the parts that can match at all: from the first to the last position
+    whose ``notice`` bytes hash like those of another one."""
+    raw = np.frombuffer(b"".join(parts), np.uint8)
+    base = np.cumsum([0] + [len(p) for p in parts])[:-1]
+    lead = np.cumsum(counts) - counts
+    place = np.arange(counts.sum()) - np.repeat(lead, counts)
+    key = rolling(raw, notice, 0)[np.repeat(base, counts) + place]
+    ordered = np.sort(key)
+    twice = np.unique(ordered[1:][ordered[1:] == ordered[:-1]])
+    at = np.searchsorted(twice, key)
+    live = np.flatnonzero(twice[np.minimum(at, len(twice) - 1)] == key) if len(twice) else np.zeros(0, np.int64)
+    part = np.repeat(np.arange(len(parts)), counts)[live]
+    begin = np.flatnonzero(np.concatenate(([True], part[1:] != part[:-1]))) if len(part) else np.zeros(0, np.int64)
+    end = np.append(begin[1:], len(part)) - 1 if len(part) else begin
+    which, first, last = part[begin], place[live[begin]], place[live[end]]
+    return which, first, last - first + 1, np.clip(whole[which] - first, 0, last - first + 1)
+
+
 def covered(a: np.ndarray, b: np.ndarray, size: int) -> np.ndarray:
     """Which of ``size`` bytes lie in a range [a, b)."""
     step = np.zeros(size + 1, np.int32)
@@ -236,10 +260,10 @@ def dedup(docs: DataFrame, length: int = 400, notice: int = 256, gram: int = 48,
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(cols, kinds, strict=True)], [x for x, _ in kinds])
                     have, size = [], 0
 
-    found = d.where(F.octet_length("text") >= notice).mapInArrow(T.tidy(cut), "k long, h long, start long, n int, whole int, m long, c long").checkpoint()
+    found = T.stored(d.where(F.octet_length("text") >= notice).mapInArrow(T.tidy(cut), "k long, h long, start long, n int, whole int, m long, c long"))
     distinct = found.groupBy("m", "c").agg(F.count("*").alias("times"), F.min(F.struct("k", "start", "h", "n", "whole")).alias("rep"))
     buckets = distinct.groupBy("m").agg(F.count("*").alias("kinds"), F.sum("times").alias("all")).where("all > 1").select("m", "kinds")
-    known = distinct.join(buckets, "m").checkpoint()
+    known = T.stored(distinct.join(buckets, "m"))
 
     # a stretch that occurs twice: all its positions, in all its places; [a, b) is repeated, [a, f) over the full length
     twice = known.where("times > 1").select("m", "c", F.col("rep.k").alias("rk"), F.col("rep.start").alias("rs"), F.col("rep.h").alias("rh"))
@@ -276,7 +300,10 @@ def dedup(docs: DataFrame, length: int = 400, notice: int = 256, gram: int = 48,
         schema = pa.schema([(x, pa.int64()) for x in "khabf"] + [("keys", pa.binary())])
 
         def settle(group):
-            counts, whole = np.array([g[4] for g in group]), np.array([g[5] for g in group])
+            which, skip, counts, whole = trimmed([g[7] for g in group], np.array([g[4] for g in group]), np.array([g[5] for g in group]), length, notice)
+            if not len(which):
+                return pa.RecordBatch.from_pylist([], schema=schema)
+            group = [(*group[i][:3], group[i][3] + a, None, None, None, group[i][7][a : a + c + length - 1]) for i, a, c in zip(which.tolist(), skip.tolist(), counts.tolist(), strict=True)]
             (early, late), (early_, late_) = compare([g[7] for g in group], counts, whole, length, notice)
             full, short = (early, early_) if first_stays else (early | late, early_ | late_)
             at = np.cumsum(counts) - counts
@@ -308,7 +335,7 @@ def dedup(docs: DataFrame, length: int = 400, notice: int = 256, gram: int = 48,
         if group:
             yield settle(group)
 
-    judged = pieces.mapInArrow(T.tidy(judge), "k long, h long, a long, b long, f long, keys binary").checkpoint()
+    judged = T.stored(pieces.mapInArrow(T.tidy(judge), "k long, h long, a long, b long, f long, keys binary"))
     ranges = judged.where("keys is null").drop("keys")
 
     def hot_keys(batches):

@@ -7,6 +7,7 @@ A text is handled as the UTF-8 bytes that Arrow already holds; a word is a maxim
 from __future__ import annotations
 
 import ctypes
+import uuid
 from collections.abc import Iterator
 from functools import wraps
 
@@ -198,6 +199,13 @@ def cover(starts: np.ndarray, n: int, total: int) -> np.ndarray:
     return np.cumsum(step[:-1]) > 0
 
 
+def stored(df):
+    """The frame as a compressed table in the shared checkpoint folder: lineage ends, and disk holds a third of a checkpoint."""
+    path = f"{df.sparkSession.sparkContext.getCheckpointDir()}/stored-{uuid.uuid4().hex}"
+    df.write.option("compression", "zstd").parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def bytes_of(df) -> int:
     """Bytes of a frame as the planner estimates them from file sizes; no job runs."""
     try:
