@@ -4,7 +4,8 @@ A bounded sample (``sample`` rows with the smallest hashes of vec_id) is split i
 ``lists`` leaves are left; their means are the centroids. Vectors enter the list of their nearest centroid and, near a
 boundary, up to ``copies`` lists: those within ``closure`` times the least distance that no chosen centroid shadows.
 Centroids are searched through an in-memory neighbour graph, best first. A query probes the lists whose distance is at
-most ``ratio`` times its least one, at most ``probes`` of them. Lists are dealt over shards of bounded size, long ones
+most ``ratio`` times its least one; by default that ratio is fitted, as the least one that finds ``recall`` of the true
+neighbours of up to FITTED sample vectors within the sample. Lists are dealt over shards of bounded size, long ones
 to several; in a shard all queries of a list are scored by matrix products, and each query's best are scored again in
 double precision, term by term, so that equal vectors tie exactly.
 
@@ -24,6 +25,8 @@ from pyspark.sql import functions as F
 from . import text as T
 
 SCHEMA = "query_id long, vec_id long, score double"
+#: Vectors of the sample that serve as queries when the ratio is fitted.
+FITTED = 512
 
 
 def usable(table: DataFrame, key: str, vector: str) -> DataFrame:
@@ -115,6 +118,42 @@ class Graph:
         return order, np.take_along_axis(dist, order, 1)
 
 
+def postings(g: Graph, x: np.ndarray, copies: int, closure: float) -> tuple[np.ndarray, np.ndarray]:
+    """(row, list): the nearest list of each vector and, near a boundary, others that no chosen one shadows."""
+    rows, lists = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    for a in range(0, len(x), 4096):
+        at, d = g.nearest(x[a : a + 4096], 4 * copies)
+        chosen = np.zeros(at.shape, bool)
+        chosen[:, 0] = True
+        for j in range(1, at.shape[1]):
+            shadow = (g.far[at[:, :j], at[:, j : j + 1]] < d[:, j : j + 1]) & chosen[:, :j]
+            chosen[:, j] = (d[:, j] <= closure**2 * d[:, 0]) & ~shadow.any(1) & (chosen.sum(1) < copies)
+        r, c = np.nonzero(chosen)
+        rows.append(r + a)
+        lists.append(at[r, c])
+    return np.concatenate(rows), np.concatenate(lists)
+
+
+def fitted_ratio(g: Graph, seed: np.ndarray, top: float, k: int, copies: int, closure: float, recall: float) -> tuple[float, float]:
+    """The least ratio that finds the wanted share of the k nearest, and the share of the lists that it probes."""
+    if len(g.c) < 2 or len(seed) < 2:
+        return 1.0, 1.0
+    row, at = postings(g, raised(seed, top), copies, closure)
+    mine = np.random.default_rng(9).choice(len(seed), min(FITTED, len(seed)), replace=False)
+    q = asked(seed[mine])
+    far = np.sqrt(np.maximum(0.0, (q * q).sum(1)[:, None] + (g.c * g.c).sum(1)[None] - 2 * q @ g.c.T))
+    far /= far.min(1, keepdims=True)
+    near = seed[mine] @ seed.T
+    near[np.arange(len(mine)), mine] = -np.inf
+    best = np.argpartition(-near, min(k, len(seed) - 1) - 1, axis=1)[:, : min(k, len(seed) - 1)]
+    lists = np.full((len(seed), copies), -1)
+    first = np.searchsorted(row, np.arange(len(seed)))
+    lists[row, np.arange(len(row)) - first[row]] = at
+    need = np.where(lists[best] >= 0, far[np.arange(len(mine))[:, None, None], lists[best]], np.inf).min(2)
+    ratio = float(np.quantile(need, recall, method="higher")) * (1 + 1e-9)
+    return ratio, float((far <= ratio).mean())
+
+
 def scores(q: np.ndarray, x: np.ndarray) -> np.ndarray:
     """Inner products of rows, summed in the order of the coordinates."""
     out = np.zeros(len(q))
@@ -137,7 +176,7 @@ def best_of(query: np.ndarray, ids: np.ndarray, score: np.ndarray, k: int) -> np
     return order[place < k]
 
 
-def search(table: DataFrame, is_query, k: int = 20, key: str = "vec_id", vector: str = "embedding", lists: int = 1024, per_list: int = 256, sample: int = 20_000, copies: int = 2, closure: float = 1.1, ratio: float = 1.35, probes: int = 512, shard_rows: int = 50_000) -> DataFrame:
+def search(table: DataFrame, is_query, k: int = 20, key: str = "vec_id", vector: str = "embedding", lists: int = 1024, per_list: int = 256, sample: int = 20_000, copies: int = 2, closure: float = 1.1, ratio: float | None = None, recall: float = 0.97, shard_rows: int = 50_000) -> DataFrame:
     """query_id, rank, vec_id and score of the k nearest found for each row where ``is_query(vec_id)`` holds."""
     sc = table.sparkSession.sparkContext
     v = usable(table, key, vector)
@@ -149,25 +188,17 @@ def search(table: DataFrame, is_query, k: int = 20, key: str = "vec_id", vector:
     drawn = v.orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample).select("v").toPandas()["v"]
     seed = np.unique(np.stack([np.asarray(x, np.float64) for x in drawn]), axis=0)
     leaves = max(1, min(lists, n // per_list, len(seed)))
-    graph = sc.broadcast(Graph(halves(raised(seed, top), 1 << (leaves.bit_length() - 1))))
+    built = Graph(halves(raised(seed, top), 1 << (leaves.bit_length() - 1)))
+    graph = sc.broadcast(built)
+    ratio = fitted_ratio(built, seed, top, k, copies, closure, recall)[0] if ratio is None else ratio
 
     def enter(batches):
         g = graph.value
         for batch in batches:
             x = raised(matrix(batch.column(1), width), top)
-            row, where = [], []
-            for a in range(0, len(x), 4096):
-                at, d = g.nearest(x[a : a + 4096], 4 * copies)
-                chosen = np.zeros(at.shape, bool)
-                chosen[:, 0] = True
-                for j in range(1, at.shape[1]):
-                    shadow = (g.far[at[:, :j], at[:, j : j + 1]] < d[:, j : j + 1]) & chosen[:, :j]
-                    chosen[:, j] = (d[:, j] <= closure**2 * d[:, 0]) & ~shadow.any(1) & (chosen.sum(1) < copies)
-                r, c = np.nonzero(chosen)
-                row.append(r + a)
-                where.append(at[r, c])
-            r = pa.array(np.concatenate(row) if row else np.zeros(0, np.int64))
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(where).astype(np.int32) if where else [], pa.int32()), batch.column(0).take(r), batch.column(1).take(r)], ["list", "vec_id", "v"])
+            row, where = postings(g, x, copies, closure)
+            r = pa.array(row)
+            yield pa.RecordBatch.from_arrays([pa.array(where.astype(np.int32)), batch.column(0).take(r), batch.column(1).take(r)], ["list", "vec_id", "v"])
 
     posted = v.mapInArrow(T.tidy(enter), "list int, vec_id long, v array<double>")
     count = {r["list"]: r["n"] for r in posted.groupBy("list").agg(F.count("*").alias("n")).collect()}  # at most ``lists`` rows
@@ -191,7 +222,7 @@ def search(table: DataFrame, is_query, k: int = 20, key: str = "vec_id", vector:
             q = asked(matrix(batch.column(1), width))
             out: list[tuple[int, int, list[int]]] = []
             for a in range(0, len(q), 1024):
-                at, d = g.nearest(q[a : a + 1024], probes)
+                at, d = g.nearest(q[a : a + 1024], len(g.c))
                 keep = np.isfinite(d) & (d <= ratio**2 * d[:, :1])
                 for i in range(len(at)):
                     mine: dict[int, list[int]] = {}

@@ -123,17 +123,26 @@ def axis_sums(total: np.ndarray, n: int) -> np.ndarray:
     return np.diff(total[low] * (1 - part) + total[low + 1] * part, axis=0)
 
 
-def shrink(image: np.ndarray, h: int, w: int) -> np.ndarray:
-    """Area average onto h x w cells by the integral image; each cell weighs what it covers, in double precision."""
+def integral(image: np.ndarray) -> np.ndarray:
+    """Sums of all samples above and left of each corner, in double precision; colours become grey first."""
     grey = image.astype(np.float64) if image.ndim == 2 else image.astype(np.float64) @ np.array([0.299, 0.587, 0.114])
     total = np.zeros((grey.shape[0] + 1, grey.shape[1] + 1))
     np.cumsum(np.cumsum(grey, axis=0), axis=1, out=total[1:, 1:])
+    return total
+
+
+def shrink(total: np.ndarray, h: int, w: int) -> np.ndarray:
+    """Area averages on h x w cells, from the integral image; each cell weighs what it covers."""
     sums = axis_sums(axis_sums(total, h).T, w).T
-    return sums * (h * w / (grey.shape[0] * grey.shape[1]))
+    return sums * (h * w / ((total.shape[0] - 1) * (total.shape[1] - 1)))
+
 
+def resized(image: np.ndarray, total: np.ndarray, h: int, w: int) -> np.ndarray:
+    return np.rint(shrink(total, h, w)).astype(np.uint16 if image.dtype == np.uint16 else np.uint8)
 
-def dhash(image: np.ndarray) -> str:
-    small = np.rint(shrink(image, 8, 9) * 256)  # rounding hides the last bits of the sums
+
+def dhash(total: np.ndarray) -> str:
+    small = np.rint(shrink(total, 8, 9) * 256)  # rounding hides the last bits of the sums
     return np.packbits(small[:, 1:] > small[:, :-1]).tobytes().hex()
 
 
@@ -159,8 +168,9 @@ def decode_media(media: DataFrame, column: str, key: str, height: int = 32, widt
                 image, why = decode(raw)
                 row = {"key": key_, "height": None, "width": None, "error": why or None, "dhash": None, "tiles": None}
                 if image is not None:
-                    small = np.rint(shrink(image, height, width)).astype(np.uint16 if image.dtype == np.uint16 else np.uint8)
-                    row |= {"height": image.shape[0], "width": image.shape[1], "dhash": dhash(image), "tiles": [{"row": r, "col": c, "npy": b} for r, c, b in tiles(small, side)]}
+                    total = integral(image)
+                    small = resized(image, total, height, width)
+                    row |= {"height": image.shape[0], "width": image.shape[1], "dhash": dhash(total), "tiles": [{"row": r, "col": c, "npy": b} for r, c, b in tiles(small, side)]}
                 out.append(row)
             yield pa.RecordBatch.from_pylist(out, schema=SCHEMA_MEDIA)
 
@@ -170,15 +180,18 @@ def decode_media(media: DataFrame, column: str, key: str, height: int = 32, widt
 SCHEMA_MEDIA = pa.schema([("key", pa.string()), ("height", pa.int32()), ("width", pa.int32()), ("error", pa.string()), ("dhash", pa.string()), ("tiles", pa.list_(pa.struct([("row", pa.int32()), ("col", pa.int32()), ("npy", pa.binary())])))])
 
 
-def store_texts(docs: DataFrame, form: str = "pgm", text: str = "text", key: str = "doc_id", with_media: bool = False) -> DataFrame:
-    """Each text's bytes, padded with zeros to a positive multiple of 64, as an 8-bit image 64 wide, read back and hashed."""
-    schema = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+def store_texts(docs: DataFrame, form: str = "pgm", text: str = "text", key: str = "doc_id", with_media: bool = False, reduced: int = 32, side: int = 16) -> DataFrame:
+    """Each text's bytes, padded with zeros to a positive multiple of 64, as an 8-bit image 64 wide, read back and hashed.
+
+    The image that was read is resized to ``reduced`` x ``reduced`` and cut into NPY tiles, which are read back, too.
+    """
+    schema = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, n_tiles long, tiles_sha256 string"
     write = {"pgm": encode_pgm, "bmp": encode_bmp}[form]
 
     def run(batches):
         for batch in batches:
             buf, off = T.column(batch, "text")
-            cols: list[list] = [[] for _ in range(8)]
+            cols: list[list] = [[] for _ in range(11)]
             for a, b in zip(off[:-1].tolist(), off[1:].tolist(), strict=True):
                 image = np.zeros((max(1, -(-(b - a) // WIDTH)), WIDTH), np.uint8)
                 image.reshape(-1)[: b - a] = buf[a:b]
@@ -186,12 +199,16 @@ def store_texts(docs: DataFrame, form: str = "pgm", text: str = "text", key: str
                 back, why = decode(media)
                 if back is None:
                     raise ValueError(why)
-                payload = back.tobytes()
-                row = (b - a, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]), len(media), hashlib.sha256(media).hexdigest(), dhash(back), media)
+                payload, total = back.tobytes(), integral(back)
+                small = resized(back, total, reduced, reduced)
+                parts = tiles(small, side)
+                if any((np.load(io.BytesIO(n)) != small[r : r + side, c : c + side]).any() for r, c, n in parts):
+                    raise ValueError("a tile differs from its image")
+                row = (b - a, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]), len(media), hashlib.sha256(media).hexdigest(), dhash(total), len(parts), hashlib.sha256(b"".join(n for _, _, n in parts)).hexdigest(), media, [n for _, _, n in parts])
                 for col, value in zip(cols, row, strict=True):
                     col.append(value)
-            kinds = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.binary()][: 7 + with_media]
-            names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "media"][: 8 + with_media]
+            kinds = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.string(), pa.binary(), pa.list_(pa.binary())][: 9 + 2 * with_media]
+            names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "n_tiles", "tiles_sha256", "media", "tiles"][: 10 + 2 * with_media]
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, k) for c, k in zip(cols, kinds))], names)  # noqa: B905
 
-    return docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text").mapInArrow(T.tidy(run), schema + ", media binary" * with_media)
+    return docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text").mapInArrow(T.tidy(run), schema + ", media binary, tiles array<binary>" * with_media)

@@ -8,7 +8,7 @@ in padded numpy batches. Its spans must hold a plausible value of their kind and
 Sequences are the tokens near a digit, an at sign or one of the words "at" and "dot" in either case: a token farther than
 REACH tokens from any of them is fixed to "outside", which cuts the chain there.
 
-Null and empty texts have no spans. Rows are independent, so repeated rows repeat their spans and an empty table gives
+Null and empty texts have no spans; very long texts are read whole, line by line; ties between labels go to the smaller one. Rows are independent, so repeated rows repeat their spans and an empty table gives
 an empty one; other columns are not read by ``find`` and kept unchanged by ``redact``.
 """
 
@@ -340,19 +340,19 @@ def trained(docs: DataFrame, table: DataFrame | None, most_rows: int):
 
 
 def find(docs: DataFrame, table: DataFrame | None = None, text: str = "text", key: str = "doc_id", most_rows: int = 5000) -> DataFrame:
-    """Counts and digest of the base spans and the list of all spans of each row."""
+    """Counts and digest of the base spans, the list of all spans of each row and their number."""
     sent = trained(docs, table, most_rows)
-    names = ["doc_id", *(f"n_{k}" for k in KINDS), "base_sha256", "spans"]
+    names = ["doc_id", *(f"n_{k}" for k in KINDS), "base_sha256", "spans", "n_spans"]
 
     def run(batches):
         field = Field(*sent.value)
         for batch in batches:
             got = all_spans([t or "" for t in batch.column(1).to_pylist()], field)
             counts = [pa.array([sum(s[1] == k for s in b) for b, _ in got], pa.int64()) for k in range(len(KINDS))]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *counts, pa.array([hashlib.sha256(said(b).encode()).hexdigest() for b, _ in got]), pa.array([said(a) for _, a in got])], names)
+            yield pa.RecordBatch.from_arrays([batch.column(0), *counts, pa.array([hashlib.sha256(said(b).encode()).hexdigest() for b, _ in got]), pa.array([said(a) for _, a in got]), pa.array([len(a) for _, a in got], pa.int64())], names)
 
     d = docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text")
-    return d.mapInArrow(T.tidy(run), "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string")
+    return d.mapInArrow(T.tidy(run), "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_spans long")
 
 
 def redact(docs: DataFrame, table: DataFrame | None = None, text: str = "text", most_rows: int = 5000) -> DataFrame:

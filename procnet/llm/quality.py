@@ -3,11 +3,11 @@
 Tokens are runs of letters and digits, and runs of other printing characters; features are tokens and pairs of tokens
 in a row, hashed to 2**BITS places. The raw model counts every document; the target model counts a sample of at most
 ``most_rows`` documents labelled good (those with the smallest hashes of doc_id). A document's log weight is the mean
-log ratio of its features times ``scale``; adding Gumbel noise, made from doc_id and the seed, and taking the ``k``
-largest draws without replacement. ``k`` is ``share`` of all documents, by default the share of good labels.
+log ratio of its features times ``scale``, so that the length of a text does not decide (a sum would grow with it); adding
+Gumbel noise, made from doc_id and the seed, and taking the ``k`` largest draws without replacement. ``k`` is ``share`` of all documents, by default the share of good labels.
 
-Null and empty texts have no features and the log weight 0; a null doc_id has its own noise, repeated doc_id share
-theirs; ties in the key go to the smaller doc_id; an empty table gives an empty result; without labels the target is
+Null and empty texts have no features and the log weight 0; rows with a null doc_id each have their own
+noise (another one in another run), repeated doc_id share theirs; very long texts are read whole; ties in the key go to the smaller doc_id; an empty table gives an empty result; without labels the target is
 the raw model. Other columns are ignored.
 """
 
@@ -103,7 +103,8 @@ def resample(docs: DataFrame, labels: DataFrame, share: float | None = None, sca
                 out[i:j] = np.bincount(rows, table[at], j - i) / np.maximum(n, 1)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out * scale)], ["doc_id", "log_weight"])
 
-    u = (F.shiftrightunsigned(F.xxhash64(F.lit(seed), "doc_id"), 11) + 0.5) / float(1 << 53)
+    alone = F.when(F.col("doc_id").isNull(), F.monotonically_increasing_id())  # kept by the checkpoint below
+    u = (F.shiftrightunsigned(F.xxhash64(F.lit(seed), "doc_id", alone), 11) + 0.5) / float(1 << 53)
     keys = d.mapInArrow(T.tidy(weigh), "doc_id long, log_weight double").withColumn("key", F.col("log_weight") - F.log(-F.log(u))).checkpoint()
     n = keys.count()
     if share is None:

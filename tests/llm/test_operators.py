@@ -224,6 +224,29 @@ def test_nearest(spark):
     assert ann.search(df.limit(0), lambda c: c % 20 == 0).count() == 0
 
 
+@pytest.mark.parametrize("kind", ["clusters", "norms"])
+def test_nearest_prunes_lists(spark, kind):
+    """Many lists: the fitted ratio leaves most of them out on clustered vectors, and recall stays above 0.9."""
+    r = np.random.default_rng(4)
+    centres = r.normal(size=(60, 16))
+    x = centres[r.integers(60, size=4000)] + 0.25 * r.normal(size=(4000, 16))
+    if kind == "norms":
+        x *= r.lognormal(0, 0.3, (4000, 1))
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = {}
+    for row in ann.search(df, lambda c: c % 50 == 0, k=10, per_list=40).collect():
+        got.setdefault(row.query_id, set()).add(row.vec_id)
+    hit = 0
+    for q in range(0, 4000, 50):
+        s = x @ x[q]
+        s[q] = -np.inf
+        hit += len(set(np.argsort(-s)[:10].tolist()) & got[q])
+    assert hit >= 0.9 * 800
+    top = np.linalg.norm(x, axis=1).max()
+    _, share = ann.fitted_ratio(ann.Graph(ann.halves(ann.raised(x, top), 64)), x, top, 10, 2, 1.1, 0.97)
+    assert share < 0.5
+
+
 def test_toxicity(spark, docs, none):
     r = random.Random(5)
     rows = [(i, prose(r, 60) + (f" you {r.choice(['loweish', 'loweiton', 'gruntfool'])}{r.choice('abc')} here" if i % 4 == 0 else ""), int(i % 4 == 0)) for i in range(400)]
@@ -271,6 +294,24 @@ def test_quality(spark, docs, none):
     assert quality.resample(none, none.select("doc_id", F.lit(1).alias("quality"))).count() == 0
 
 
+def test_quality_weights(spark, docs):
+    """Log weights of all documents against plain counts; rows without an id don't share their noise."""
+    labels = docs.where("doc_id < 10").select("doc_id", F.lit(1).alias("quality"))
+    got = quality.resample(docs, labels, share=1.0).collect()
+    texts = [(r.doc_id, (r.text or "").encode()) for r in docs.collect()]
+    grams = [quality.features(np.frombuffer(t, np.uint8), np.array([0, len(t)]))[1].tolist() for _, t in texts]
+    raw, target = Counter(range(1 << quality.BITS)), Counter(range(1 << quality.BITS))
+    for (i, _), g in zip(texts, grams, strict=True):
+        raw.update(g)
+        if i is not None and i < 10:
+            target.update(g)
+    n, m = sum(raw.values()), sum(target.values())
+    want = sorted((i if i is not None else -1, round(50 * sum(np.log(target[x] / m) - np.log(raw[x] / n) for x in g) / max(1, len(g)), 6)) for (i, _), g in zip(texts, grams, strict=True))
+    assert np.allclose(sorted((r.doc_id if r.doc_id is not None else -1, r.log_weight) for r in got), want, atol=2e-6)
+    same = spark.createDataFrame([(None, "equal words")] * 40, "doc_id long, text string")
+    assert len({r.key for r in quality.resample(same, labels, share=1.0).collect()}) == 40 and quality.resample(same, labels, share=0.5).count() == 20
+
+
 def test_media():
     r = np.random.default_rng(8)
     image = r.integers(0, 256, (13, 10), np.uint8)
@@ -280,7 +321,7 @@ def test_media():
     assert media.decode(b"P6 1 1 255\n\x01\x02\x03")[0].tolist() == [[[1, 2, 3]]] and media.decode(b"P5 1 1 65535\n\x01\x02")[0].tolist() == [[258]]
     assert [media.decode(b)[1] != "" for b in (b"", b"GIF", b"P5 9 9 255\n", b"BM", b"P5 x", b"P9 1 1")] == [True] * 6
     exact = image[:12, :10].reshape(6, 2, 5, 2).mean((1, 3))
-    assert np.allclose(media.shrink(image[:12], 6, 5), exact) and abs(media.shrink(image, 4, 3).mean() - image.mean()) < 1e-9
+    assert np.allclose(media.shrink(media.integral(image[:12]), 6, 5), exact) and abs(media.shrink(media.integral(image), 4, 3).mean() - image.mean()) < 1e-9
     parts = media.tiles(image, 8)
     assert len(parts) == 4 and (np.load(__import__("io").BytesIO(parts[0][2])) == image[:8, :8]).all()
 
@@ -292,9 +333,14 @@ def test_media_texts(docs, none):
             raw = t.encode() + bytes(-len(t.encode()) % 64 or (0 if t else 64))
             assert (r.doc_id, r.n_bytes, r.payload_bytes, r.payload_sha256) == (i, len(t.encode()), len(raw), hashlib.sha256(raw).hexdigest())
             assert r.tail_crc32 == __import__("zlib").crc32(raw[-64:]) and r.media_sha256 == hashlib.sha256(r.media).hexdigest() and r.media_bytes == len(r.media)
+            whole = np.block([[np.load(__import__("io").BytesIO(r.tiles[2 * i + j])) for j in (0, 1)] for i in (0, 1)])
+            pixels = np.frombuffer(raw, np.uint8).reshape(-1, 64)
+            assert (r.n_tiles, r.tiles_sha256) == (4, hashlib.sha256(b"".join(r.tiles)).hexdigest()) and (whole == np.rint(media.shrink(media.integral(pixels), 32, 32))).all()
     assert media.store_texts(none).count() == 0
     some = docs.sparkSession.createDataFrame([("a", media.encode_pgm(np.zeros((4, 4), np.uint8))), ("b", None), ("c", b"junk")], "k string, img binary")
-    assert {r.key: r.error for r in media.decode_media(some, "img", "k").collect()} == {"a": None, "b": "empty", "c": "format unknown"}
+    shown = {r.key: r for r in media.decode_media(some, "img", "k").collect()}
+    assert {k: r.error for k, r in shown.items()} == {"a": None, "b": "empty", "c": "format unknown"}
+    assert (shown["a"].height, shown["a"].width, shown["a"].dhash, len(shown["a"].tiles)) == (4, 4, "0" * 16, 4) and not np.load(__import__("io").BytesIO(shown["a"].tiles[3].npy)).any()
 
 
 def test_near_duplicates(docs, none):
