@@ -176,7 +176,7 @@ def best_of(query: np.ndarray, ids: np.ndarray, score: np.ndarray, k: int) -> np
     return order[place < k]
 
 
-def search(table: DataFrame, is_query, k: int = 20, key: str = "vec_id", vector: str = "embedding", lists: int = 1024, per_list: int = 256, sample: int = 20_000, copies: int = 2, closure: float = 1.1, ratio: float | None = None, recall: float = 0.97, shard_rows: int = 50_000) -> DataFrame:
+def search(table: DataFrame, is_query, k: int = 20, key: str = "vec_id", vector: str = "embedding", lists: int = 1024, per_list: int = 256, sample: int = 20_000, copies: int = 2, closure: float = 1.1, ratio: float | None = None, recall: float = 0.95, shard_rows: int = 50_000) -> DataFrame:
     """query_id, rank, vec_id and score of the k nearest found for each row where ``is_query(vec_id)`` holds."""
     sc = table.sparkSession.sparkContext
     v = usable(table, key, vector)
