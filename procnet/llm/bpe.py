@@ -33,8 +33,8 @@ SPLIT = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{WHIT
 #: A space between white space on both sides (or the end): the only place where splitting before it could be wrong.
 UNSAFE = regex.compile(rf"[{WHITE}] (?:[{WHITE}]|\Z)")
 BYTE_LEVEL = pre_tokenizers.ByteLevel(add_prefix_space=False)
-#: Entries of the caches of units, pieces and pairs (some 100 MB in all), which then start anew.
-KEPT = {"units": 200_000, "pieces": 150_000, "pairs": 200_000}
+#: Entries of the caches of units, pieces and pairs (some 50 MB in all), which then start anew, as they do with each task.
+KEPT = {"units": 100_000, "pieces": 60_000, "pairs": 100_000}
 
 
 @lru_cache(1)
@@ -83,6 +83,11 @@ class Codec:
         self.pieces: dict[str, bytes] = {}
         self.units = Units(self)
 
+    def forget(self) -> None:
+        self.pieces.clear()
+        self.units.clear()
+        self.fits.cache_clear()
+
     def compatible(self, left: int, right: int) -> bool:
         """Whether the exact encoding of the two tokens' text is the two tokens themselves.
 
@@ -180,6 +185,7 @@ def encode(docs: DataFrame, tokenizer: str, text: str = "text", key: str = "doc_
 
     def run(batches):
         c = codec(spec.value)
+        c.forget()
         for batch in batches:
             texts = batch.column(1)
             n, a, b, kept = [], [], [], []
@@ -193,5 +199,6 @@ def encode(docs: DataFrame, tokenizer: str, text: str = "text", key: str = "doc_
             cols = [batch.column(0), pa.array(n, pa.int64()), pa.array(a, pa.string()), pa.array(b, pa.string())]
             names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
             yield pa.RecordBatch.from_arrays([*cols, pa.array(kept, pa.list_(pa.int32()))] if with_ids else cols, [*names, "ids"] if with_ids else names)
+        c.forget()
 
     return docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text").mapInArrow(T.tidy(run), SCHEMA + ", ids array<int>" * with_ids)

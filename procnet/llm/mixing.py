@@ -135,11 +135,11 @@ def cell_plan(d: DataFrame, weights: tuple[float, ...], most: int) -> tuple[Data
     return plan.select(F.col("source").alias("ps"), F.col("z").alias("pz"), F.col("salt").alias("pt"), F.expr("copies div n").alias("base"), extra.alias("extra"), "k", "rate"), state
 
 
-def dealt(rows: DataFrame, plan: DataFrame) -> DataFrame:
-    """The rows (of ``sizes``) with their rate and copies."""
+def dealt(rows: DataFrame, plan: DataFrame, key: F.Column) -> DataFrame:
+    """The rows (of ``sizes``) with their rate and copies; both branches read the same columns, so that one exchange serves them."""
     j = rows.join(plan, F.col("source").eqNullSafe(F.col("ps")) & (F.col("size") == F.col("pz")) & (F.col("salt") == F.col("pt")))
     some = (F.col("extra") > 0) & (F.col("extra") < F.col("k"))  # the one salt of a cell where a rank is needed
-    rank = F.row_number().over(Window.partitionBy("ps", "pz", "pt").orderBy(F.xxhash64("doc_id"), "doc_id"))
+    rank = F.row_number().over(Window.partitionBy("ps", "pz", "pt").orderBy(F.xxhash64(key), key))
     ranked = j.where(some).withColumn("copies", F.col("base") + F.when(rank <= F.col("extra"), 1).otherwise(0))
     plain = j.where(~some).withColumn("copies", F.col("base") + F.when(F.col("extra") > 0, 1).otherwise(0))
     return ranked.unionByName(plain).drop("ps", "pz", "pt", "base", "extra", "k")
@@ -149,7 +149,7 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), most: int
     """Every document with its source's size and target, its rate, copies and the words taken."""
     d = sizes(docs, **columns).checkpoint()
     plan, state = cell_plan(d, weights, most)
-    both = dealt(d, plan).join(small(state), F.col("source").eqNullSafe(F.col("s")))
+    both = dealt(d, plan, F.col("doc_id")).join(small(state), F.col("source").eqNullSafe(F.col("s")))
     return both.select("doc_id", "size", "source_size", F.col("target").cast("double").alias("target"), (F.col("copies") * F.col("size")).alias("taken"), "source", "rate", F.col("copies").cast("long").alias("copies"))
 
 
@@ -157,5 +157,6 @@ def take(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), most: in
     """The mix itself: each row of ``docs`` as often as it is taken, columns as they were."""
     plan, _ = cell_plan(sizes(docs, **columns).checkpoint(), weights, most)
     whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")  # packed, so that no name can clash
-    taken = dealt(sizes(docs, whole, **columns), plan).where("copies > 0")
+    key = F.col("row").getField(columns.get("key", "doc_id")).cast("long")
+    taken = dealt(sizes(docs, whole, **columns).drop("doc_id"), plan, key).where("copies > 0")
     return taken.select("row", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select("row.*")
