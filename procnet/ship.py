@@ -11,7 +11,7 @@ from pyspark.sql import SparkSession
 
 _SENT: set[str] = set()
 #: What a Python worker is sent at a time: texts differ in length by orders of magnitude, so a batch is bounded by bytes as well.
-BATCHES = {"spark.sql.execution.arrow.maxRecordsPerBatch": "4000", "spark.sql.execution.arrow.maxBytesPerBatch": str(8 << 20)}
+BATCHES = {"spark.sql.execution.arrow.maxRecordsPerBatch": "2000", "spark.sql.execution.arrow.maxBytesPerBatch": str(4 << 20)}
 
 
 def ship(spark: SparkSession) -> None:
