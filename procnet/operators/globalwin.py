@@ -54,7 +54,7 @@ def dense_rank(df: DataFrame, keys: Keys, id: Ids, rows: int = 4096, **sort) ->
     t = t.withColumn("at_", F.expr(f"first_ div {rows}")).withColumn("in_", F.row_number().over(Window.partitionBy("at_").orderBy("first_")))
     per = t.groupBy("at_").agg(F.count("*").alias("n_"))
     per = per.select(F.col("at_").alias("b_"), (F.sum("n_").over(Window.orderBy("at_")) - F.col("n_")).alias("before_"))
-    t = t.join(F.broadcast(per), F.col("at_") == F.col("b_"))
+    t = t.join(per, F.col("at_") == F.col("b_"))
     return b.join(t, b["key_"].eqNullSafe(t["key_"])).select(*df.columns, (F.col("in_") + F.col("before_")).alias("dense_rank"))
 
 
@@ -81,7 +81,7 @@ def prefix_sum(df: DataFrame, keys: Keys, id: Ids, value: str, name: str = "runn
     before = F.sum("t_").over(Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1))
     per = per.select(F.col("block").alias("b_"), F.coalesce(before, F.lit(0)).alias("before_"))
     inside = F.sum(value).over(Window.partitionBy("block").orderBy("ordinal").rowsBetween(Window.unboundedPreceding, 0))
-    out = b.withColumn(name, inside).join(F.broadcast(per), F.col("block") == F.col("b_"))
+    out = b.withColumn(name, inside).join(per, F.col("block") == F.col("b_"))
     return out.withColumn(name, F.col(name) + F.col("before_")).drop("b_", "before_", "block")
 
 
@@ -96,7 +96,7 @@ def page(df: DataFrame, keys: Keys, id: Ids, start: int, end: int, **sort) -> Da
     plan = group_intervals(st.sizes(), st.shape.line, st.shape.stride)
     plan = plan.withColumn("first_", F.min("base").over(Window.partitionBy("group"))).withColumn("last_", F.max(F.col("base") + F.col("n")).over(Window.partitionBy("group")))
     plan = plan.where((F.col("first_") < end) & (F.col("last_") > start)).select(F.col("interval").alias("i_"), F.col("group").alias("g_"), "first_")
-    m = st.members.join(F.broadcast(plan), F.col("interval") == F.col("i_"))
+    m = st.members.join(plan, F.col("interval") == F.col("i_"))
     from ..functions.keys import order_by
 
     at = F.row_number().over(Window.partitionBy("g_").orderBy(*order_by(keys, id))) - 1 + F.col("first_")

@@ -38,9 +38,11 @@ class SentinelIndex:
     def open(cls, spark: SparkSession, path: str, key: str, id: Ids) -> SentinelIndex:  # noqa: A002
         return cls(spark.read.parquet(f"{path}/rows"), spark.read.parquet(f"{path}/groups"), key, id)
 
-    def pruned(self, groups: DataFrame) -> DataFrame:
-        """Rows of the named groups; the names become literals, so that Parquet folders are skipped."""
-        named = [r[0] for r in groups.select("group").collect()]
+    def pruned(self, groups: DataFrame, most: int = 1000) -> DataFrame:
+        """Rows of the named groups; up to ``most`` names become literals, so that Parquet folders are skipped, more are joined."""
+        named = [r[0] for r in groups.select("group").limit(most + 1).collect()]
+        if len(named) > most:
+            return self.rows.join(groups.select("group"), "group", "left_semi")
         return self.rows.where(F.col("group").isin(named)) if named else self.rows.limit(0)
 
     def rank_of(self, value) -> int:
@@ -90,7 +92,7 @@ def dedup_sorted(df: DataFrame, keys: Keys, id: Ids) -> DataFrame:  # noqa: A002
     rows = rows.withColumn("_prev", F.lag("_k").over(w)).withColumn("_has", F.row_number().over(w) > 1).checkpoint()
     edge = rows.groupBy("group").agg(F.max_by("_k", F.struct("_has", "_k")).alias("_any"), F.max("_k").alias("_last"))
     edge = edge.select(F.lead("group").over(Window.orderBy("group")).alias("_g"), F.col("_last")).where("_g is not null")
-    out = rows.join(F.broadcast(edge), F.col("group") == F.col("_g"), "left")
+    out = rows.join(edge, F.col("group") == F.col("_g"), "left")
     before = F.when(F.col("_has"), F.col("_prev")).otherwise(F.col("_last"))
     new = F.when(F.col("_has") | F.col("_g").isNotNull(), ~before.eqNullSafe(F.col("_k"))).otherwise(True)
     return out.where(new).select(df.columns)

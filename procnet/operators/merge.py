@@ -13,10 +13,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.keys import Ids, Keys, packed
+from ..functions.keys import Ids, Keys, listed, packed
 from ..plans.limits import Limits
+from ..ship import stored
+from .four_stage import sort_four_stage
 
 PAIR = ["pair", "side", "x", "pos"]
+#: The process that ranks a pair's sentinels reads x and k alone, so many times narrower than the rows that s counts.
+SENTINELS = 64
 
 
 def merge_sentinels(lists: DataFrame, t: Column | int) -> DataFrame:
@@ -79,7 +83,7 @@ def merge_round(lists: DataFrame, t: int, base: str = "ordinal", feed: str = "se
     all that was fed; ``prefix`` adds up the sizes of the cells before. The first two need ``feed="segment"``.
     """
     cells = build_cells(rank_sentinels(merge_sentinels(lists, t)))
-    cells = cells.checkpoint() if keep else cells
+    cells = stored(cells) if keep else cells
     w = Window.partitionBy("pair", "cell")
     if feed == "pruned" or base == "prefix":
         fed = (feed_members if feed == "pruned" else feed_segments)(lists, cells, t).where("member")
@@ -121,13 +125,13 @@ def merge_level(lists: DataFrame, s: int, feed: str, depth: int) -> DataFrame:
     if depth == 0 or (long_.agg(F.max("_most")).first()[0] or 0) < s:
         return merge_base(lists)
     long_ = long_.withColumn("_t", F.greatest(F.lit(2), F.ceil(F.sqrt(F.col("_most") + 1.0))).cast("long"))
-    sized = lists.join(long_, "pair").checkpoint()
+    sized = stored(lists.join(long_, "pair"))
     small, large = sized.where(F.col("_most") < s).select(lists.columns), sized.where(F.col("_most") >= s)
     tops = merge_sentinels(large, F.col("_t"))
     inner = merge_recursive(tops.select("pair", "side", "x", F.col("k").alias("pos"), F.col("k").alias("_k")), s, feed, depth - 1)
-    cells = build_cells(inner.select("pair", "side", "x", F.col("_k").alias("k"), F.col("pos").alias("r"))).checkpoint()
+    cells = stored(build_cells(inner.select("pair", "side", "x", F.col("_k").alias("k"), F.col("pos").alias("r"))))
     fed = (feed_members if feed == "pruned" else feed_segments)(large, cells, F.col("_t")).where("member")
-    fed = fed.select(*lists.columns, "cell").withColumn("_first", F.min("pos").over(Window.partitionBy("pair", "cell", "side"))).checkpoint()
+    fed = stored(fed.select(*lists.columns, "cell").withColumn("_first", F.min("pos").over(Window.partitionBy("pair", "cell", "side"))))
     child = fed.withColumn("_up", F.col("pair")).withColumn("pair", F.struct("pair", "cell")).withColumn("pos", F.col("pos") - F.col("_first"))
     done = merge_recursive(child, s, feed, depth - 1)
     back = done.drop("pair").withColumnRenamed("_up", "pair")
@@ -136,8 +140,12 @@ def merge_level(lists: DataFrame, s: int, feed: str, depth: int) -> DataFrame:
     return out.unionByName(merge_base(small))
 
 
-def as_list(df: DataFrame, keys: Keys, id: Ids, number: Column | int, ordinal: str | None = None) -> DataFrame:  # noqa: A002
-    """A sorted list as a frame: list_no, x (ends with the list's number, so that equal elements keep apart), pos."""
+def as_list(df: DataFrame, keys: Keys, id: Ids, number: Column | int, ordinal: str | None = None, most: int = 1 << 20) -> DataFrame:  # noqa: A002
+    """A sorted list as a frame: list_no, x (ends with the list's number, so that equal elements keep apart), pos.
+
+    pos is the column ``ordinal`` where the input comes sorted. Otherwise lists of up to ``most`` rows are ranked by one
+    process each, and if any list is longer, one four-stage sort numbers all lists at once.
+    """
     no = F.lit(number) if isinstance(number, int) else number
     out = df.withColumn("list_no", no.cast("long"))
     key = packed(df, keys, [])
@@ -145,14 +153,23 @@ def as_list(df: DataFrame, keys: Keys, id: Ids, number: Column | int, ordinal: s
     out = out.withColumn("x", x)
     if ordinal:
         return out.withColumn("pos", F.col(ordinal).cast("long"))
+    longest = out.groupBy("list_no").agg(F.count("*").alias("n"))
+    if (longest.agg(F.max("n")).first()[0] or 0) > most:
+        sorted_ = sort_four_stage(out, ["list_no", *listed(keys)], id, line_by="hash", grouping="blocked")
+        first = longest.select(F.col("list_no").alias("_l"), (F.sum("n").over(Window.orderBy("list_no")) - F.col("n")).alias("_before"))  # one row per list
+        placed = sorted_.join(first, F.col("list_no").eqNullSafe(F.col("_l")))
+        return placed.withColumn("pos", (F.col("ordinal") - F.col("_before")).cast("long")).drop("_l", "_before", "ordinal")
     return out.withColumn("pos", (F.row_number().over(Window.partitionBy("list_no").orderBy("x")) - 1).cast("long"))
 
 
 def merge_two(left: DataFrame, right: DataFrame, limits: Limits, base: str = "ordinal", feed: str = "segment", recursive: bool = False, t: int | None = None) -> DataFrame:
     """Two lists (from ``as_list``, numbers 0 and 1) merged: their rows with ``ordinal``. Lists may be empty or unequal."""
     both = left.unionByName(right, allowMissingColumns=True).withColumn("pair", F.lit(0).cast("long")).withColumn("side", F.col("list_no").cast("int"))
-    both = both.checkpoint()
-    out = merge_recursive(both, limits.s, "segment" if feed == "segment" else "pruned") if recursive else merge_round(both, t or limits.s, base, feed)
+    both = stored(both)
+    t = t or limits.s
+    if not recursive and -(-both.count() // t) + 2 > SENTINELS * limits.slack * limits.s:
+        recursive = True  # the process that ranks all sentinels would read more than it may
+    out = merge_recursive(both, limits.s, "segment" if feed == "segment" else "pruned") if recursive else merge_round(both, t, base, feed)
     return out.withColumnRenamed("pos", "ordinal").drop("pair", "side", "x")
 
 
@@ -167,7 +184,7 @@ def merge_many(lists: DataFrame, limits: Limits, count: int | None = None, recur
         out = merge_recursive(both, limits.s) if recursive else merge_round(both, limits.s, "prefix", "pruned", keep=False)
         out = out.unionByName(alone) if alone is not None else out
         m = (m + 1) // 2
-        cur = out.withColumn("_no", F.col("pair")).drop("pair", "side").checkpoint()
+        cur = stored(out.withColumn("_no", F.col("pair")).drop("pair", "side"))
     return cur.withColumnRenamed("pos", "ordinal").drop("x", "_no")
 
 

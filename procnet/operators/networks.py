@@ -116,15 +116,14 @@ def fused_round(frame: DataFrame, bits: tuple[int, int], steps: list[tuple[int,
     mask = ((1 << (high - low + 1)) - 1) << low
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        wires, rank = pdf["wire"].to_numpy(), pdf["rank"].to_numpy().copy()
-        place = {int(w): i for i, w in enumerate(wires)}
+        order = np.argsort(pdf["wire"].to_numpy(), kind="stable")  # the box holds every wire of its window
+        wires, rank = pdf["wire"].to_numpy()[order], pdf["rank"].to_numpy()[order].copy()
         for stage, bit in steps:
-            a = np.array([i for w, i in place.items() if not w >> bit & 1], int)
-            b = np.array([place[int(wires[i]) | 1 << bit] for i in a], int)
-            up = (wires[a] >> stage) % 2 == 0
-            swap = (rank[a] > rank[b]) == up
-            rank[a[swap]], rank[b[swap]] = rank[b[swap]], rank[a[swap]]
-        return pd.DataFrame({"box": pdf["box"], "rank": rank, "wire": wires})
+            pairs = rank.reshape(-1, 2, 1 << (bit - low))
+            up = (wires.reshape(pairs.shape)[:, 0] >> stage) % 2 == 0
+            least, most = pairs.min(1), pairs.max(1)
+            pairs[:, 0], pairs[:, 1] = np.where(up, least, most), np.where(up, most, least)
+        return pd.DataFrame({"box": pdf["box"].to_numpy(), "rank": rank, "wire": wires})
 
     box = F.col("wire").bitwiseAND(~mask)
     ranked = frame.withColumn("box", box).withColumn("rank", F.row_number().over(Window.partitionBy("box").orderBy("v", "wire")))

@@ -1,7 +1,8 @@
 """The recursive sentinel sort: every box of the four-stage sort is a smaller sort, column 3 sorts or merges.
 
 All boxes of a column are rows of one frame (key ``box``, an array of numbers), so a column is one job, not one for each
-process. Lines are cut by a hash of the element, so that no box needs dense numbers. Each column ends in a checkpoint.
+process. Lines are cut by a hash of the element, so that no box needs dense numbers. Each column ends in a stored table,
+whose size the planner knows at every level.
 """
 
 from __future__ import annotations
@@ -13,6 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions.keys import Ids, Keys, check, packed
 from ..plans.limits import Limits
+from ..ship import stored
 from .lines import prefix_base
 from .merge import merge_recursive, merge_round
 from .tree import tree_reduce
@@ -42,17 +44,17 @@ def sort_level(frame: DataFrame, level: int, s: int, col3: str, col4: str, count
     f = f.withColumn("_line", F.pmod(F.xxhash64("x", F.lit(level)), F.greatest(F.lit(1), F.ceil(F.col("_n") / (F.col("_p") * F.col("_p"))))).cast("long"))
     # column 1: sort the lines
     lines = f.withColumn("_up", F.col("box")).withColumn("box", F.concat("box", F.array("_line")))
-    c1 = sort_boxes(lines, level - 1, s, col3, col4, counts).withColumn("_len", F.count("*").over(w)).withColumnRenamed("pos", "_r").checkpoint()
+    c1 = stored(sort_boxes(lines, level - 1, s, col3, col4, counts).withColumn("_len", F.count("*").over(w)).withColumnRenamed("pos", "_r"))
     # column 2: sort the sentinels of each box
     sent = c1.where(((F.col("_r") + 1) % F.col("_p") == 0) | (F.col("_r") == F.col("_len") - 1)).select(F.col("_up").alias("box"), "x")
-    c2 = sort_boxes(sent, level - 1, s, col3, col4, counts).select("box", "x", F.col("pos").alias("_a")).checkpoint()
+    c2 = stored(sort_boxes(sent, level - 1, s, col3, col4, counts).select("box", "x", F.col("pos").alias("_a")))
     # column 3: each line with all sentinels of its box; an element's interval is its gain in place
     kinds = c1.select("box", "_up").distinct()
     copies = kinds.join(c2.withColumnRenamed("box", "_up"), "_up").select("box", F.struct(F.col("x").alias("e"), F.lit(1).alias("f")).alias("x"), F.col("_a"))
     elems = c1.withColumn("_x", F.col("x")).withColumn("x", F.struct(F.col("x").alias("e"), F.lit(0).alias("f")))
     if col3 == "merge":
         both = elems.withColumn("side", F.lit(0)).withColumn("pos", F.col("_r")).unionByName(copies.withColumn("side", F.lit(1)).withColumnRenamed("_a", "pos"), allowMissingColumns=True)
-        both = both.withColumnRenamed("box", "pair").checkpoint()
+        both = stored(both.withColumnRenamed("box", "pair"))
         most = both.groupBy("pair", "side").count().agg(F.max("count")).first()[0] or 0
         merged = merge_round(both, s, "prefix", "pruned") if most <= s * s else merge_recursive(both, s)
         c3 = merged.where("side = 0").drop("side").withColumnRenamed("pair", "box")
@@ -61,7 +63,7 @@ def sort_level(frame: DataFrame, level: int, s: int, col3: str, col4: str, count
         c3 = sort_boxes(both, level - 1, s, col3, col4, counts).where("x.f = 0")
     else:
         raise ValueError("col3 is merge or sort")
-    c3 = c3.withColumn("x", F.col("_x")).withColumn("_i", (F.col("pos") - F.col("_r")).cast("long")).drop("pos", "_x").checkpoint()
+    c3 = stored(c3.withColumn("x", F.col("_x")).withColumn("_i", (F.col("pos") - F.col("_r")).cast("long")).drop("pos", "_x"))
     # counts: how many elements lie below each interval of a box
     per_line = c3.groupBy("_up", "_i", "_line").agg(F.count("*").alias("n"))
     if counts == "tree":
@@ -79,7 +81,7 @@ def sort_level(frame: DataFrame, level: int, s: int, col3: str, col4: str, count
     else:
         raise ValueError("col4 is sort or merge_tree")
     out = c4.join(base, (F.col("_up") == F.col("_u")) & (F.col("_i") == F.col("_j"))).withColumn("pos", (F.col("base") + F.col("pos")).cast("long"))
-    return out.drop("box").withColumnRenamed("_up", "box").select(*names, "pos").checkpoint()
+    return stored(out.drop("box").withColumnRenamed("_up", "box").select(*names, "pos"))
 
 
 def tree_of_runs(runs: DataFrame, s: int) -> DataFrame:
@@ -87,10 +89,10 @@ def tree_of_runs(runs: DataFrame, s: int) -> DataFrame:
     most = (runs.agg(F.max("_run")).first()[0] or 0) + 1
     cur = runs
     while most > 1:
-        pairs = cur.withColumn("pair", F.struct("box", F.expr("_run div 2").alias("q"))).withColumn("side", (F.col("_run") % 2).cast("int")).checkpoint()
+        pairs = stored(cur.withColumn("pair", F.struct("box", F.expr("_run div 2").alias("q"))).withColumn("side", (F.col("_run") % 2).cast("int")))
         cur = merge_round(pairs, max(2, s), "prefix", "pruned", keep=False).withColumn("_run", F.col("pair.q")).drop("pair", "side")
         most = (most + 1) // 2
-    return cur.drop("_run").checkpoint()
+    return stored(cur.drop("_run"))
 
 
 def sort_recursive(df: DataFrame, keys: Keys, id: Ids, limits: Limits, col3: str = "merge", col4: str = "sort", counts: str = "tree") -> DataFrame:  # noqa: A002

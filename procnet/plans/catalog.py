@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -73,7 +74,10 @@ SUPPLIER = ("supplier", "s_suppkey", ["s_acctbal"], "s_acctbal NULLS FIRST, s_su
 sort_query("sort_network_bitonic", *SUPPLIER, method=networks.sort_network)
 sort_query("sort_network_odd_even", *SUPPLIER, method=networks.sort_network, kind="odd_even")
 sort_query("sort_network_fused", "customer", "c_custkey", ["c_acctbal"], "c_acctbal NULLS FIRST, c_custkey", method=networks.sort_network, fuse=6)
+sort_query("sort_network_customer", "customer", "c_custkey", ["c_acctbal"], "c_acctbal NULLS FIRST, c_custkey", method=networks.sort_network)
+sort_query("sort_network_orders", *PRICE, method=networks.sort_network, fuse=9)
 sort_query("sort_gaps_supplier", *SUPPLIER, method=networks.sort_gaps)
+sort_query("sort_gaps_part", "part", "p_partkey", ["p_retailprice"], "p_retailprice NULLS FIRST, p_partkey", method=networks.sort_gaps)
 sort_query("sort_merge_runs_events", "events", "event_id", ["value"], "value NULLS FIRST, event_id", method=lambda df, k, i: merge.sort_merge_runs(df, k, i, Limits(1000)))
 sort_query("sort_merge_runs_recursive", "part", "p_partkey", ["p_retailprice"], "p_retailprice NULLS FIRST, p_partkey", method=lambda df, k, i: merge.sort_merge_runs(df, k, i, Limits(300), True))
 sort_query("sort_single_reducer", *PRICE, method=baselines.sort_single_reducer)
@@ -115,11 +119,12 @@ def list_of(spark: SparkSession, d: str, number: int, table: str, id_: str, key:
     return merge.as_list(rows, "key", "id", number)
 
 
-LINE_KEY = "l_orderkey * 1000000 + l_linenumber * 100000 + pmod(l_partkey * 31 + l_suppkey, 100000)"
+LINE_KEY = "l_orderkey * 1000000 + l_linenumber * 100000 + (l_partkey * 31 + l_suppkey) % 100000"  # unique beside the price
 LISTS = {
     "unequal": (("customer", "c_custkey", "c_acctbal", "true"), ("supplier", "s_suppkey", "s_acctbal", "true"), 50),
     "dates": (("orders", "o_orderkey", "o_orderdate", "true"), ("events", "event_id", "ts", "true"), 200),
-    "prices": (("orders", "o_orderkey", "o_totalprice", "true"), ("part", "p_partkey", "p_retailprice", "true"), 200),
+    "prices": (("orders", "o_orderkey", "o_totalprice", "true"), ("lineitem", LINE_KEY, "l_extendedprice", "true"), 1000),
+    "retail": (("orders", "o_orderkey", "o_totalprice", "true"), ("part", "p_partkey", "p_retailprice", "true"), 200),
     "disjoint": (("events", "event_id", "ts", "event_id < 5000"), ("events", "event_id", "ts", "event_id >= 5000"), 100),
     "even": (("events", "event_id", "value", "event_id % 2 = 0"), ("events", "event_id", "value", "event_id % 2 = 1"), 100),
     "empty": (("orders", "o_orderkey", "o_totalprice", "true"), ("orders", "o_orderkey", "o_totalprice", "false"), 200),
@@ -308,6 +313,17 @@ def theory_bounds(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(rows, "method string, n double, s double, measure string, factor double").withColumn("factor", F.round("factor", 3))
 
 
+def superadditive(st) -> bool:
+    """``theory.superadditive`` of the intervals of any shape, as two aggregations: their sizes are not collected."""
+    sizes, s = st.sizes(), max(2, st.shape.line)
+    total, top = sizes.agg(F.sum("n"), F.max("n")).first()
+    if not total:
+        return True
+    n = F.col("n").cast("double")
+    cost = n * F.pow(F.greatest(F.lit(1.0), F.log(F.greatest(n, F.lit(2.0))) / math.log(s)), F.lit(theory.U_MERGE))
+    return theory.superadditive([top] * -(-total // top), total, s) and sizes.agg(F.sum(cost)).first()[0] <= -(-total // top) * top * max(1.0, math.log(max(top, 2), s)) ** theory.U_MERGE * (1 + 1e-9)
+
+
 _V = "WITH v(n, s) AS (VALUES (1e12, 1e8), (1e15, 1e10), (1e27, 1e9)), w AS (SELECT n, s, ln(n) / ln(s) AS l, log2(n / s) AS h, greatest(1, log2(ln(n) / ln(s))) AS g, log2(n) AS b FROM v)"
 add("theory_lower_bound", lambda s, d: s.createDataFrame([(n, q, round(theory.sort_lower_bound(n, q) / n, 6), round(theory.log_s(n, q), 6)) for n, q in SIZES], "n double, s double, exact double, asymptotic double"), _V + " SELECT n, s, round(s * lgamma(n + 1) / lgamma(s + 1) / n, 6) AS exact, round(l, 6) AS asymptotic FROM w")
 add("theory_crossover", lambda s, d: s.createDataFrame([(n, q, *(round(x, 6) for x in theory.compare(n, q).values())) for n, q in SIZES], "n double, s double, recursive double, tree double, hybrid double, network double"), _V + " SELECT n, s, round(pow(l, ln(2) / ln(1.5)), 6) AS recursive, round(h * log2(l), 6) AS tree, round(h * log2(l) * log2(l), 6) AS hybrid, round(b * b, 6) AS network FROM w")
@@ -323,7 +339,7 @@ def theory_recurrences(spark: SparkSession, d: str) -> DataFrame:
 
 add("theory_recurrences", theory_recurrences, "SELECT 'sort column' AS what, round(ln(3) / ln(1.5), 6) AS value UNION ALL SELECT 'merge column', round(ln(2) / ln(1.5), 6) UNION ALL SELECT * FROM (VALUES ('merge x1 at log 4', 3.0::DOUBLE), ('merge x1 at log 8', 4.0::DOUBLE), ('merge x1 at log 16', 5.0::DOUBLE), ('merge x2 at log 4', 7.0::DOUBLE), ('merge x2 at log 8', 15.0::DOUBLE), ('merge x2 at log 16', 31.0::DOUBLE)) v(what, value)")
 add("theory_depth", lambda s, d: s.createDataFrame([(n, q, theory.columns_network(n), theory.rounds_fused(n, q)) for n, q in ((1e15, 1e10), (1e12, 1e8))], "n double, s double, network long, fused long"), "SELECT * FROM (VALUES (1e15::DOUBLE, 1e10::DOUBLE, 1275::BIGINT, 35::BIGINT), (1e12::DOUBLE, 1e8::DOUBLE, 820::BIGINT, 29::BIGINT)) v(n, s, network, fused)")
-add("theory_unequal_boxes", lambda s, d: s.createDataFrame([(theory.superadditive([r[0] for r in flagship(s, d).sizes().select("n").collect()], 15000, 625),)], "holds boolean"), "SELECT true AS holds")
+add("theory_unequal_boxes", lambda s, d: s.createDataFrame([(superadditive(flagship(s, d)),)], "holds boolean"), "SELECT true AS holds")
 add("audit_permutation", lambda s, d: audit.check_ordinals(sort_four_stage(read(s, d, "orders", "o_orderkey", "o_totalprice"), "o_totalprice", "o_orderkey")), "SELECT count(*) AS rows, count(*) AS distinct_ordinals, CAST(0 AS BIGINT) AS least, count(*) - 1 AS largest FROM orders")
 add("audit_against_builtin", lambda s, d: audit.wrong_ordinals(sort_four_stage(read(s, d, "orders", "o_orderkey", "o_totalprice"), "o_totalprice", "o_orderkey"), "o_totalprice", "o_orderkey").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE false")
 
@@ -389,8 +405,8 @@ def events(spark: SparkSession, d: str, files: int = 4, copies: bool = False) ->
 
 def stream_maintain(spark: SparkSession, d: str) -> DataFrame:
     path = io.scratch(spark, "runs")
-    streams.maintain_sorted(events(spark, d, 5), spark, "value", "event_id", path)
-    return streams.merged_runs(spark, path, "value", "event_id", Limits(400)).select("event_id", "ordinal")
+    streams.maintain_sorted(events(spark, d, 5), spark, "value", "event_id", path, Limits(400))
+    return streams.merged_runs(spark, path, Limits(400)).select("event_id", "ordinal")
 
 
 add("stream_maintain_sorted", stream_maintain, "SELECT event_id, row_number() OVER (ORDER BY value NULLS FIRST, event_id) - 1 AS ordinal FROM events")

@@ -115,10 +115,10 @@ def ops_asof(t):
     return joins.asof(t("events").select("event_id", "user_id", "ts"), o.withColumn("d", c("o_orderdate")), "ts", "o_orderdate", ("user_id", "o_custkey"), "d", "last_order").select("event_id", "last_order")
 
 
-@op("WITH s AS (SELECT p_partkey AS k, p_retailprice AS a, p_retailprice + 5 AS b FROM part WHERE p_partkey < 50) SELECT event_id, k FROM events JOIN s ON value >= a AND value < b")
+@op("WITH s AS (SELECT s_suppkey AS k, s_acctbal AS a, s_acctbal + 5 AS b FROM supplier) SELECT c_custkey, k FROM customer JOIN s ON c_acctbal >= a AND c_acctbal < b")
 def ops_interval(t):
-    spans = t("part").where("p_partkey < 50").select(c("p_partkey").alias("k"), c("p_retailprice").alias("a"), (c("p_retailprice") + 5).alias("b"))
-    return joins.interval_join(t("events").select("event_id", "value"), spans, "value", "a", "b", 5.0).select("event_id", "k")
+    spans = t("supplier").select(c("s_suppkey").alias("k"), c("s_acctbal").alias("a"), (c("s_acctbal") + 5).alias("b"))
+    return joins.interval_join(t("customer").select("c_custkey", "c_acctbal"), spans, "c_acctbal", "a", "b", 5.0).select("c_custkey", "k")
 
 
 for _how, _sql in (
@@ -126,11 +126,12 @@ for _how, _sql in (
     ("right", "SELECT c_custkey, CAST(count(o_orderkey) AS BIGINT) AS n FROM customer RIGHT JOIN orders ON c_custkey = o_custkey GROUP BY 1"),
     ("full", "SELECT c_custkey, CAST(count(o_orderkey) AS BIGINT) AS n FROM customer FULL JOIN orders ON c_custkey = o_custkey GROUP BY 1"),
     ("left_semi", "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE c_custkey = o_custkey)"),
-    ("left_anti", "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE c_custkey = o_custkey)"),
+    ("left_anti", "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE c_custkey = o_custkey AND o_orderpriority = '1-URGENT')"),
 ):
 
     def _outer(t, how=_how):
-        j = joins.join(t("customer"), t("orders"), c("c_custkey") == c("o_custkey"), how)
+        on = c("c_custkey") == c("o_custkey")
+        j = joins.join(t("customer"), t("orders"), on & (c("o_orderpriority") == "1-URGENT") if how == "left_anti" else on, how)
         return j.select("c_custkey") if "_" in how else j.groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"))
 
     _outer.__name__ = f"ops_join_{_how.removeprefix('left_')}"
@@ -324,7 +325,7 @@ def udtf_sort(spark: SparkSession, d: str) -> DataFrame:
 
 def sql_functions(spark: SparkSession, d: str) -> DataFrame:
     surface.register(spark)
-    return spark.sql(f"SELECT o_orderkey, wire_rotate(o_orderkey, 3, 14) AS home, line_of(o_orderkey, 25) AS line FROM parquet.`{d}/orders.parquet` WHERE o_orderkey < 16384")
+    return spark.sql(f"SELECT o_orderkey, wire_rotate(o_orderkey, 3, 40) AS home, line_of(o_orderkey, 25) AS line FROM parquet.`{d}/orders.parquet`")
 
 
 QUERIES |= {f.__name__: f for f in (io_text, io_bucketed, io_permutation, udtf_network, udtf_shuffle, udtf_sort, sql_functions)}
@@ -335,5 +336,5 @@ ORACLE |= {
     "udtf_network": "SELECT CAST(i AS BIGINT) AS col, CAST(8 AS BIGINT) AS comparators FROM range(10) r(i)",
     "udtf_shuffle": "SELECT CAST(i AS BIGINT) AS wire, CAST((i >> 2) | ((i << 1) & 7) AS BIGINT) AS home FROM range(8) r(i)",
     "udtf_sort": "SELECT c_custkey AS id, row_number() OVER (PARTITION BY c_mktsegment ORDER BY c_acctbal, c_custkey) - 1 AS ordinal FROM customer",
-    "sql_functions": "SELECT o_orderkey, CAST((o_orderkey >> 3) | ((o_orderkey << 11) & 16383) AS BIGINT) AS home, CAST(o_orderkey // 625 AS BIGINT) AS line FROM orders WHERE o_orderkey < 16384",
+    "sql_functions": "SELECT o_orderkey, CAST((o_orderkey >> 3) + ((o_orderkey & 7) << 37) AS BIGINT) AS home, CAST(o_orderkey // 625 AS BIGINT) AS line FROM orders",
 }

@@ -4,10 +4,11 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _SENT: set[str] = set()
 #: What a Python worker is sent at a time: texts differ in length by orders of magnitude, so a batch is bounded by bytes as well.
@@ -38,3 +39,14 @@ def checkpoints(spark: SparkSession) -> None:
         if not given and not sc.master.startswith("local"):
             raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         sc.setCheckpointDir(given or os.path.join(tempfile.gettempdir(), "procnet-checkpoints"))
+
+
+def stored(df: DataFrame) -> DataFrame:
+    """The frame as a table in the shared checkpoint folder, read again.
+
+    Unlike a checkpoint it has the size of its files as its estimate; a checkpoint keeps the estimate of its plan, which
+    joins multiply, so that it grows without bound over the levels of a recursion.
+    """
+    path = f"{df.sparkSession.sparkContext.getCheckpointDir()}/stored-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -8,7 +8,7 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.keys import Ids, Keys
@@ -48,25 +48,61 @@ def each_batch(stream: DataFrame, spark: SparkSession, do: Callable[[DataFrame,
     return state
 
 
-def maintain_sorted(stream: DataFrame, spark: SparkSession, keys: Keys, id: Ids, path: str, state: str | None = None) -> str:  # noqa: A002
-    """Each batch becomes a run named by its number; a run whose number ends in k one bits is merged with the k before it.
+def run_starts(upto: int) -> list[int]:
+    """The first batches of the runs that hold batches 0..upto: one run for each bit of their number, the longest first."""
+    out, at = [], 0
+    for bit in range((upto + 1).bit_length() - 1, -1, -1):
+        if (upto + 1) >> bit & 1:
+            out.append(at)
+            at += 1 << bit
+    return out
 
-    Runs are overwritten by name, so a batch that is delivered again leaves the same files (log-structured merging).
+
+def maintain_sorted(stream: DataFrame, spark: SparkSession, keys: Keys, id: Ids, path: str, limits: Limits, state: str | None = None) -> str:  # noqa: A002
+    """Each batch is sorted into a run (x, pos and the rows' columns); a batch whose number ends in k one bits is merged
+    with the k runs before it, so that the runs that count are as few as the bits of their number.
+
+    A run is a folder named by its first and its last batch. It is overwritten when its batch is delivered again, and the
+    runs that went into it stay, so that a repeated batch finds them; ``merged_runs`` reads those that count.
     """
 
     def do(batch: DataFrame, number: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{path}/level=0/run={number}")
+        own = as_list(batch, keys, id, 0)
+        starts = run_starts(number - 1) if number else []
+        joined = []
+        size = 1
+        while joined_with(number, size):
+            joined.append((starts.pop(), number - size))
+            size *= 2
+        if joined:
+            lists = own.select(F.struct(*batch.columns).alias("row"), "x", "pos", F.lit(len(joined)).cast("long").alias("list_no"))
+            for i, (first, last) in enumerate(reversed(joined)):
+                lists = lists.unionByName(spark.read.parquet(f"{path}/first={first}-last={last}").withColumn("list_no", F.lit(i).cast("long")))
+            merged = merge_many(lists.withColumn("y", F.struct("x", "list_no")).withColumn("k", F.col("x")).drop("x").withColumnRenamed("y", "x"), limits, count=len(joined) + 1)
+            run = merged.select("row", F.col("k").alias("x"), F.col("ordinal").alias("pos"))
+        else:
+            run = own.select(F.struct(*batch.columns).alias("row"), "x", "pos")
+        run.write.mode("overwrite").parquet(f"{path}/first={number - size + 1}-last={number}")
+        spark.createDataFrame([(number,)], "last long").write.mode("overwrite").parquet(f"{path}/upto/last={number}")
 
     return each_batch(stream, spark, do, state)
 
 
-def merged_runs(spark: SparkSession, path: str, keys: Keys, id: Ids, limits: Limits) -> DataFrame:  # noqa: A002
-    """All runs merged by the tree: the rows with ``ordinal``."""
-    runs = spark.read.parquet(path).drop("level")
-    dense = runs.select("run").distinct().withColumn("_no", F.row_number().over(Window.orderBy("run")) - 1)
-    rows = runs.join(F.broadcast(dense), "run").drop("run")
-    lists = as_list(rows, keys, id, F.col("_no")).drop("_no").checkpoint()
-    return merge_many(lists, limits).drop("list_no")
+def joined_with(number: int, size: int) -> bool:
+    """Whether the run of ``size`` batches that ends at ``number`` meets the one of that size before it."""
+    return (number + 1) % (2 * size) == 0
+
+
+def merged_runs(spark: SparkSession, path: str, limits: Limits) -> DataFrame:
+    """The runs that count, merged by the tree: the rows with ``ordinal``."""
+    upto = spark.read.parquet(f"{path}/upto").agg(F.max("last")).first()[0]
+    starts = run_starts(upto)
+    lists = None
+    for i, (a, b) in enumerate(zip(starts, [*starts[1:], upto + 1], strict=True)):
+        run = spark.read.parquet(f"{path}/first={a}-last={b - 1}").withColumn("list_no", F.lit(i).cast("long"))
+        lists = run if lists is None else lists.unionByName(run)
+    lists = lists.withColumn("x", F.struct("x", "list_no"))
+    return merge_many(lists, limits, count=len(starts)).select("row.*", "ordinal")
 
 
 def window_counts(stream: DataFrame, length: str, slide: str | None = None, late: str = "1 hour", by: str = "event_type") -> DataFrame:
@@ -79,10 +115,24 @@ def session_counts(stream: DataFrame, gap: str, late: str = "1 hour", by: str =
 
 
 def window_rank(stream: DataFrame, spark: SparkSession, length: str, k: int) -> DataFrame:
-    """The k largest values of each window with their ranks: gathered by the stream, ranked when the window closes."""
-    top = stream.withWatermark("ts", "1 hour").groupBy(F.window("ts", length).alias("w")).agg(F.slice(F.sort_array(F.collect_list(F.struct("value", "event_id")), False), 1, k).alias("best"))
-    out = drained(top.select(F.col("w.start").alias("start"), "best"), spark)
-    return out.select("start", F.posexplode("best").alias("rank", "row")).select("start", (F.col("rank") + 1).alias("rank"), "row.value", "row.event_id")
+    """The k largest values of each window with their ranks. The state of a window is its k best rows, kept per batch and
+    handed out when the watermark passes its end."""
+
+    def step(key: tuple, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        best = [tuple(r) for r in state.get[0]] if state.exists else []
+        for p in parts:
+            best = sorted([*best, *((float(v), int(i)) for v, i in zip(p["value"], p["event_id"], strict=True))], reverse=True)[:k]
+        if state.hasTimedOut:
+            state.remove()
+            yield pd.DataFrame({"start": [key[0]] * len(best), "rank": range(1, len(best) + 1), "value": [v for v, _ in best], "event_id": [i for _, i in best]})
+            return
+        state.update((best,))
+        state.setTimeoutTimestamp(max(int(key[1]) // 1000, state.getCurrentWatermarkMs() + 1))
+
+    w = F.window("ts", length)
+    rows = stream.withWatermark("ts", "1 hour").select(F.unix_micros(w["start"]).alias("start"), F.unix_micros(w["end"]).alias("end"), "ts", "value", "event_id")
+    best = rows.groupBy("start", "end").applyInPandasWithState(step, "start long, rank int, value double, event_id long", "best array<struct<value:double,event_id:long>>", "append", "EventTimeTimeout")
+    return drained(best, spark).select(F.timestamp_micros("start").alias("start"), "rank", "value", "event_id")
 
 
 def dedup(stream: DataFrame, key: list[str], late: str = "10 days") -> DataFrame:

@@ -1,6 +1,7 @@
 """Merges, recursion, networks, baselines and trees against plain sorting; theory against its worked figures."""
 
 import random
+import re
 
 import pytest
 from pyspark.sql import functions as F
@@ -9,6 +10,7 @@ from procnet.functions import theory
 from procnet.functions.wires import rotate_right, wire_home
 from procnet.operators import baselines, globalwin, merge, networks, tree
 from procnet.operators.index import SentinelIndex, dedup_sorted
+from procnet.operators.four_stage import sort_four_stage
 from procnet.operators.recursive import levels, sort_recursive
 from procnet.plans.limits import Limits
 from procnet.plans.network import Network
@@ -146,3 +148,29 @@ def test_index_and_windows(spark):
     assert i.range(-5.0, 5.0).count() == sum(-5 <= x < 5 for x, _ in rows) and i.percentile(0.5) == rows[99][0]
     assert sorted(r.id for r in dedup_sorted(df, "x", "id").collect()) == sorted({x: k for x, k in reversed(rows)}.values())
     assert [r.id for r in globalwin.page(df, "x", "id", 50, 60).orderBy("ordinal").collect()] == [k for _, k in rows[50:60]]
+
+
+def test_recursive_three_levels_keep_small_estimates(spark):
+    n, s = 600, 16
+    assert levels(n, s) == 3
+    df = spark.range(n).select("id", (F.xxhash64("id") % 97).alias("x"))
+    out = sort_recursive(df, "x", "id", Limits(s))
+    assert len(str(out._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) < 60
+    got = [(r.x, r.id) for r in out.orderBy("ordinal").collect()]
+    assert got == sorted(got) and len(got) == n
+
+
+def test_merge_of_sorted_input_and_of_long_lists(spark):
+    """Positions given by the input, by a window and by the four-stage sort are the same, and plan no window over a whole list."""
+    from procnet.operators.merge import as_list
+
+    df = spark.range(500).select("id", (F.xxhash64("id") % 50).alias("key"))
+    want = {r.id: r.pos for r in as_list(df, "key", "id", 0).collect()}
+    numbered = sort_four_stage(df, "key", "id")
+    assert {r.id: r.pos for r in as_list(numbered, "key", "id", 0, ordinal="ordinal").collect()} == want
+    both = as_list(df, "key", "id", F.col("id") % 2, most=100)
+    assert not re.search(r"windowspecdefinition\(list_no#\d+L?, x#", both._jdf.queryExecution().analyzed().toString())
+    got = both.groupBy("list_no").agg(F.count("*").alias("n"), F.countDistinct("pos").alias("d"), F.min("pos").alias("a"), F.max("pos").alias("b")).collect()
+    assert {(r.list_no, r.n, r.d, r.a, r.b) for r in got} == {(0, 250, 250, 0, 249), (1, 250, 250, 0, 249)}
+    rows = both.orderBy("list_no", "pos").collect()
+    assert all((a.key, a.id) < (b.key, b.id) for a, b in zip(rows, rows[1:], strict=False) if a.list_no == b.list_no)

@@ -20,9 +20,21 @@ def events(spark):
 def test_sorted_runs_are_idempotent(spark, events):
     stream, _ = streams.arriving(spark, events, 3)
     path = io.scratch(spark, "runs")
-    state = streams.maintain_sorted(stream, spark, "value", "event_id", path)
-    streams.maintain_sorted(stream, spark, "value", "event_id", path, state)  # nothing new arrived
-    got = streams.merged_runs(spark, path, "value", "event_id", Limits(8)).orderBy("ordinal").collect()
+    state = streams.maintain_sorted(stream, spark, "value", "event_id", path, Limits(8))
+    streams.maintain_sorted(stream, spark, "value", "event_id", path, Limits(8), state)  # nothing new arrived
+    got = streams.merged_runs(spark, path, Limits(8)).orderBy("ordinal").collect()
+    assert [(r.value, r.event_id) for r in got] == sorted((r.value, r.event_id) for r in events.collect())
+
+
+def test_runs_merge_as_they_arrive(spark, events):
+    stream, _ = streams.arriving(spark, events, 7)
+    path = io.scratch(spark, "runs")
+    streams.maintain_sorted(stream, spark, "value", "event_id", path, Limits(8))
+    assert streams.run_starts(6) == [0, 4, 6] and streams.run_starts(7) == [0] and streams.run_starts(0) == [0]
+    for first, last in ((0, 3), (4, 5), (6, 6)):  # the runs that count are sorted and whole
+        run = spark.read.parquet(f"{path}/first={first}-last={last}").orderBy("pos").collect()
+        assert [r.pos for r in run] == list(range(len(run))) and [r.row.value for r in run] == sorted(r.row.value for r in run)
+    got = streams.merged_runs(spark, path, Limits(8)).orderBy("ordinal").collect()
     assert [(r.value, r.event_id) for r in got] == sorted((r.value, r.event_id) for r in events.collect())
 
 
