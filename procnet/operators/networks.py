@@ -6,7 +6,9 @@ that pad to a power of two sort last. These are baselines: a column is an exchan
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+import numpy as np
+import pandas as pd
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.keys import Ids, Keys, packed
@@ -106,29 +108,29 @@ def fused_rounds(n: int, j: int) -> list[tuple[tuple[int, int], list[tuple[int,
 def fused_round(frame: DataFrame, bits: tuple[int, int], steps: list[tuple[int, int]], df: DataFrame) -> DataFrame:
     """One process for all wires that agree outside the window: its columns run on the sorted positions in an array.
 
-    Comparing and exchanging inside a process needs only the order of its elements, so each is ranked once and the
-    columns then move small numbers.
+    Comparing and exchanging inside a process needs only the order of its elements: the box is gathered in that order, the
+    columns move the elements' ranks over the wires, for all boxes of a batch at once, and each rank gets its new wire.
     """
-    import numpy as np
-    import pandas as pd
-
     low, high = bits
     mask = ((1 << (high - low + 1)) - 1) << low
 
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        order = np.argsort(pdf["wire"].to_numpy(), kind="stable")  # the box holds every wire of its window
-        wires, rank = pdf["wire"].to_numpy()[order], pdf["rank"].to_numpy()[order].copy()
+    @F.pandas_udf("array<long>")
+    def moved(boxes: pd.Series) -> pd.Series:
+        wires = np.stack(boxes.to_numpy())  # a box holds every wire of its window, so all are of one size
+        rank = np.argsort(wires, axis=1)
+        wires = np.take_along_axis(wires, rank, 1)
         for stage, bit in steps:
-            pairs = rank.reshape(-1, 2, 1 << (bit - low))
-            up = (wires.reshape(pairs.shape)[:, 0] >> stage) % 2 == 0
-            least, most = pairs.min(1), pairs.max(1)
-            pairs[:, 0], pairs[:, 1] = np.where(up, least, most), np.where(up, most, least)
-        return pd.DataFrame({"box": pdf["box"].to_numpy(), "rank": rank, "wire": wires})
-
-    box = F.col("wire").bitwiseAND(~mask)
-    ranked = frame.withColumn("box", box).withColumn("rank", F.row_number().over(Window.partitionBy("box").orderBy("v", "wire")))
-    moved = ranked.select("box", "wire", "rank").groupBy("box").applyInPandas(run, "box long, rank int, wire long")
-    return ranked.select("box", "rank", "v").join(moved, ["box", "rank"]).select("wire", "v")
+            pairs = rank.reshape(len(rank), -1, 2, 1 << (bit - low))
+            up = (wires.reshape(pairs.shape)[:, :, 0] >> stage) % 2 == 0
+            least, most = pairs.min(2), pairs.max(2)
+            pairs[:, :, 0], pairs[:, :, 1] = np.where(up, least, most), np.where(up, most, least)
+        out = np.empty_like(wires)
+        np.put_along_axis(out, rank, wires, 1)
+        return pd.Series(list(out))
+
+    box = frame.groupBy(F.col("wire").bitwiseAND(~mask).alias("box")).agg(F.array_sort(F.collect_list(F.struct("v", "wire"))).alias("all"))
+    new = box.withColumn("new", moved(F.col("all.wire")))
+    return new.select(F.explode(F.arrays_zip(F.col("all.v").alias("v"), F.col("new").alias("wire"))).alias("p")).select("p.wire", "p.v")
 
 
 def gaps(n: int) -> list[int]:
