@@ -33,8 +33,8 @@ SPLIT = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{WHIT
 #: A space between white space on both sides (or the end): the only place where splitting before it could be wrong.
 UNSAFE = regex.compile(rf"[{WHITE}] (?:[{WHITE}]|\Z)")
 BYTE_LEVEL = pre_tokenizers.ByteLevel(add_prefix_space=False)
-#: Entries of the caches of units, pieces and pairs (some 50 MB in all), which then start anew, as they do with each task.
-KEPT = {"units": 100_000, "pieces": 60_000, "pairs": 100_000}
+#: Entries of each of the two generations of the caches of units and pieces (some 30 MB a full generation), and slots for pairs.
+KEPT, SLOTS = 160_000, 524_287
 
 
 @lru_cache(1)
@@ -79,14 +79,13 @@ class Codec:
             if token not in special:
                 self.automaton.add_word(self.bytes[i].decode("latin-1"), (len(self.bytes[i]), i))
         self.automaton.make_automaton()
-        self.fits = lru_cache(KEPT["pairs"])(self.compatible)
-        self.pieces: dict[str, bytes] = {}
-        self.units = Units(self)
+        self.pairs = [-1] * SLOTS
+        self.pieces = Generations(self.encoded)
+        self.units = Generations(lambda unit: self.split(" " + unit))
 
     def forget(self) -> None:
-        self.pieces.clear()
-        self.units.clear()
-        self.fits.cache_clear()
+        self.pieces.forget()
+        self.units.forget()
 
     def compatible(self, left: int, right: int) -> bool:
         """Whether the exact encoding of the two tokens' text is the two tokens themselves.
@@ -107,32 +106,36 @@ class Codec:
             else:
                 return True
 
-    def piece(self, text: str) -> bytes:
-        """Ids of one piece, as little-endian unsigned 32-bit integers."""
-        if (known := self.pieces.get(text)) is not None:
-            return known
+    def encoded(self, text: str) -> bytes:
+        """Ids of one piece, as little-endian unsigned 32-bit integers. Answers about pairs stay in a table of fixed size."""
         raw = text.encode()
-        last, fits = [-1] * (len(raw) + 1), self.fits
+        last, pairs = [-1] * (len(raw) + 1), self.pairs
         for end, (n, token) in self.automaton.iter(raw.decode("latin-1")):
             if last[end + 1] < 0:
                 start = end + 1 - n
-                if not start or (last[start] >= 0 and fits(last[start], token)):
+                if not start:
                     last[end + 1] = token
+                elif (before := last[start]) >= 0:
+                    pair = before << 24 | token
+                    known = pairs[pair % SLOTS]
+                    if known == pair:
+                        last[end + 1] = token
+                    elif known != ~pair:  # a slot holds the last pair that asked for it, inverted if it doesn't fit
+                        fits = self.compatible(before, token)
+                        pairs[pair % SLOTS] = pair if fits else ~pair
+                        if fits:
+                            last[end + 1] = token
         ids, at = [], len(raw)
         while at:
             ids.append(last[at])
             at -= len(self.bytes[last[at]])
-        out = np.array(ids[::-1], "<u4").tobytes()
-        if len(text) < 64:
-            if len(self.pieces) >= KEPT["pieces"]:
-                self.pieces.clear()
-            self.pieces[text] = out
-        return out
+        return np.array(ids[::-1], "<u4").tobytes()
 
     def split(self, text: str) -> bytes:
         if not text.isascii() and max(text) > "\u0500" and unsettled().search(text):
-            return b"".join(self.piece(text[a:b]) for _, (a, b) in BYTE_LEVEL.pre_tokenize_str(text))
-        return b"".join(map(self.piece, SPLIT.findall(text)))
+            return b"".join(self.pieces[text[a:b]] for _, (a, b) in BYTE_LEVEL.pre_tokenize_str(text))
+        found = SPLIT.findall(text)
+        return self.encoded(text) if len(found) == 1 else b"".join(map(self.pieces.__getitem__, found))  # a single one is remembered as a unit
 
     def plain(self, text: str) -> bytes:
         """Ids of a text without special tokens; a piece never crosses the place before a space that UNSAFE allows."""
@@ -154,21 +157,28 @@ class Codec:
         return b"".join(map(self.bytes.__getitem__, np.frombuffer(ids, "<u4").tolist())).decode("utf-8", "replace")
 
 
-class Units(dict):
-    """Ids of a space and the text up to the next one."""
+class Generations(dict):
+    """Remembers what a function gives for short texts: a full generation becomes the old one, whose entries move up when asked for."""
 
-    def __init__(self, codec: Codec) -> None:
+    def __init__(self, make) -> None:
         super().__init__()
-        self.codec = codec
+        self.make, self.old = make, {}
 
-    def __missing__(self, unit: str) -> bytes:
-        out = self.codec.split(" " + unit)
-        if len(unit) < 64:
-            if len(self) >= KEPT["units"]:
+    def __missing__(self, text: str) -> bytes:
+        out = self.old.get(text)
+        if out is None:
+            out = self.make(text)
+        if len(text) < 64:
+            if len(self) >= KEPT:
+                self.old = dict(self)
                 self.clear()
-            self[unit] = out
+            self[text] = out
         return out
 
+    def forget(self) -> None:
+        self.clear()
+        self.old = {}
+
 
 @lru_cache(2)
 def codec(spec: str) -> Codec:
