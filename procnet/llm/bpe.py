@@ -195,7 +195,7 @@ def encode(docs: DataFrame, tokenizer: str, text: str = "text", key: str = "doc_
 
     def run(batches):
         c = codec(spec.value)
-        c.forget()
+        T.FORGET["bpe"] = c.forget
         for batch in batches:
             texts = batch.column(1)
             n, a, b, kept = [], [], [], []
@@ -209,6 +209,5 @@ def encode(docs: DataFrame, tokenizer: str, text: str = "text", key: str = "doc_
             cols = [batch.column(0), pa.array(n, pa.int64()), pa.array(a, pa.string()), pa.array(b, pa.string())]
             names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
             yield pa.RecordBatch.from_arrays([*cols, pa.array(kept, pa.list_(pa.int32()))] if with_ids else cols, [*names, "ids"] if with_ids else names)
-        c.forget()
 
-    return docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text").mapInArrow(T.tidy(run), SCHEMA + ", ids array<int>" * with_ids)
+    return docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text").mapInArrow(T.tidy(run, "bpe"), SCHEMA + ", ids array<int>" * with_ids)

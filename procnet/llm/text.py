@@ -8,7 +8,7 @@ from __future__ import annotations
 
 import ctypes
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from functools import wraps
 
 import numpy as np
@@ -35,11 +35,19 @@ def trim() -> None:
         pass
 
 
-def tidy(run):
-    """The same function of a task's batches; at the task's end its worker, which lives on for later tasks, is trimmed."""
+#: By operator: what empties the caches that it keeps from task to task.
+FORGET: dict[str, Callable[[], None]] = {}
+
+
+def tidy(run, owner: str = ""):
+    """The same function of a task's batches. Its worker lives on for later tasks: it is trimmed at the task's end, and what
+    other operators keep there goes when a task of this one begins."""
 
     @wraps(run)
     def wrapped(batches):
+        for name, forget in FORGET.items():
+            if name != owner:
+                forget()
         try:
             yield from run(batches)
         finally:
