@@ -16,6 +16,7 @@ import hashlib
 import json
 import unicodedata
 from functools import lru_cache
+from itertools import islice
 
 import ahocorasick
 import numpy as np
@@ -34,7 +35,9 @@ SPLIT = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{WHIT
 UNSAFE = regex.compile(rf"[{WHITE}] (?:[{WHITE}]|\Z)")
 BYTE_LEVEL = pre_tokenizers.ByteLevel(add_prefix_space=False)
 #: Entries of each of the two generations of the caches of units and pieces (some 30 MB a full generation), and slots for pairs.
-KEPT, SLOTS = 160_000, 524_287
+KEPT, SLOTS = 140_000, 524_287
+#: Entries of each cache that live on from task to task.
+LASTING = 30_000
 
 
 @lru_cache(1)
@@ -83,9 +86,9 @@ class Codec:
         self.pieces = Generations(self.encoded)
         self.units = Generations(lambda unit: self.split(" " + unit))
 
-    def forget(self) -> None:
-        self.pieces.forget()
-        self.units.forget()
+    def forget(self, keep: int = 0) -> None:
+        self.pieces.forget(keep)
+        self.units.forget(keep)
 
     def compatible(self, left: int, right: int) -> bool:
         """Whether the exact encoding of the two tokens' text is the two tokens themselves.
@@ -175,8 +178,11 @@ class Generations(dict):
             self[text] = out
         return out
 
-    def forget(self) -> None:
+    def forget(self, keep: int = 0) -> None:
+        """Only the ``keep`` entries that came first into this generation stay: those in use when it began."""
+        first = dict(islice(self.items(), keep))
         self.clear()
+        self.update(first)
         self.old = {}
 
 
@@ -195,7 +201,7 @@ def encode(docs: DataFrame, tokenizer: str, text: str = "text", key: str = "doc_
 
     def run(batches):
         c = codec(spec.value)
-        T.FORGET["bpe"] = c.forget
+        T.FORGET["bpe"] = codec.cache_clear
         for batch in batches:
             texts = batch.column(1)
             n, a, b, kept = [], [], [], []
@@ -209,5 +215,6 @@ def encode(docs: DataFrame, tokenizer: str, text: str = "text", key: str = "doc_
             cols = [batch.column(0), pa.array(n, pa.int64()), pa.array(a, pa.string()), pa.array(b, pa.string())]
             names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
             yield pa.RecordBatch.from_arrays([*cols, pa.array(kept, pa.list_(pa.int32()))] if with_ids else cols, [*names, "ids"] if with_ids else names)
+        c.forget(LASTING)
 
     return docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text").mapInArrow(T.tidy(run, "bpe"), SCHEMA + ", ids array<int>" * with_ids)
