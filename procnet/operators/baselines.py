@@ -40,6 +40,15 @@ def sample_hash(df: DataFrame, id: Ids, fraction: float, seed: int = 0) -> DataF
     return df.where(at < int(fraction * (1 << 30)))
 
 
+def sample_strata(df: DataFrame, id: Ids, by: str, fractions: dict, default: float = 0.0, seed: int = 0) -> DataFrame:  # noqa: A002
+    """``sample_hash`` with a fraction of its own for each value of ``by`` (``default`` for values not named, null included)."""
+    share = F.lit(float(default))
+    for value, fraction in fractions.items():
+        share = F.when(F.col(by).eqNullSafe(F.lit(value)), F.lit(float(fraction))).otherwise(share)
+    at = F.pmod(F.xxhash64(F.lit(seed), *[F.col(c) for c in listed(id)]), F.lit(1 << 30))
+    return df.where(at < (share * (1 << 30)).cast("long"))
+
+
 def sort_oversampled(df: DataFrame, keys: Keys, id: Ids, parts: int = 8, oversample: int = 32, n: int | None = None, seed: int = 0) -> DataFrame:  # noqa: A002
     """Splitters are every ``oversample``-th of a random sample of parts * oversample elements; then one bucket a process.
 

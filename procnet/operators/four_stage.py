@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from ..functions.keys import Ids, Keys, OrderKey, check, listed, order_by, packed
 from ..plans.limits import Limits, Shape
-from .lines import attach_ordinals, is_sentinel, line_of, prefix_base, rank_within
+from .lines import arriving_sorted, attach_ordinals, is_sentinel, line_of, prefix_base, rank_within
 
 
 @dataclass
@@ -50,13 +50,15 @@ class Stages:
         return total.select(F.col("interval").alias("sentinel"), (F.col("upto") - 1).alias("below"))  # the sentinel itself is not below
 
 
-def ranked_lines(df: DataFrame, keys: Keys, id: Ids, shape: Shape, line_by: str) -> DataFrame:  # noqa: A002
+def ranked_lines(df: DataFrame, keys: Keys, id: Ids, shape: Shape, line_by: str, sorted_input: bool = False) -> DataFrame:  # noqa: A002
     if "line" in df.columns or "r" in df.columns or "q" in df.columns or "interval" in df.columns:
         raise ValueError("columns line, r, q and interval are taken by the sort")
     at = line_of(listed(id)[0], shape.line, line_by, max(1, shape.lines))
     cut = df.withColumn("line", at)
     if line_by == "partition":
         cut = cut.checkpoint()  # a recomputed scan may cut other lines
+    if sorted_input:
+        cut = arriving_sorted(cut, ["line"], order_by(keys, id))
     return rank_within(cut, ["line"], keys, id)
 
 
@@ -126,11 +128,12 @@ def by_search(ranked: DataFrame, sentinels: DataFrame, keys: Keys, id: Ids, most
 SPLITS = {"window": by_window, "search": by_search, "rank_diff": by_rank_difference, "theta": by_theta}
 
 
-def stages(df: DataFrame, keys: Keys, id: Ids, p: int | None = None, stride: int | None = None, line: int | None = None, split: str = "window", line_by: str = "ordinal", n: int | None = None, keep: bool = True) -> Stages:  # noqa: A002
-    """Stages 1 to 3. keep: checkpoint the ranked lines and the sentinels, so that stage 3 and later reads share them."""
+def stages(df: DataFrame, keys: Keys, id: Ids, p: int | None = None, stride: int | None = None, line: int | None = None, split: str = "window", line_by: str = "ordinal", n: int | None = None, keep: bool = True, sorted_input: bool = False) -> Stages:  # noqa: A002
+    """Stages 1 to 3. keep: checkpoint the ranked lines and the sentinels, so that stage 3 and later reads share them.
+    sorted_input: lines reach their process in order."""
     check(df, keys, id)
     shape = Shape.of(df.count() if n is None else n, p, stride, line)
-    ranked = ranked_lines(df, keys, id, shape, line_by)
+    ranked = ranked_lines(df, keys, id, shape, line_by, sorted_input)
     if keep:
         ranked = ranked.checkpoint()
     sentinels = pick_sentinels(ranked, keys, id, shape.stride)
@@ -171,14 +174,16 @@ def sort_four_stage(df: DataFrame, keys: Keys, id: Ids | None, limits: Limits |
     rule: ``followers`` subtracts the members behind an element from the count below its interval's sentinel;
     ``leaders`` adds those before it to the interval's base. grouping: ``blocked`` or ``greedy`` packs intervals into
     tasks of about ``group_size`` (default: a line). id None: dense ordinals are attached first. carry: ``inline`` moves
-    all columns, ``late`` sorts key and id and joins the rest, ``none`` returns key, id and ordinal.
+    all columns, ``late`` sorts key and id and joins the rest, ``none`` returns key, id and ordinal. With
+    ``limits.sorted_input`` the exchanges deliver rows in order, so that a process only numbers what it reads.
     """
     if id is None:
         return sort_four_stage(attach_ordinals(df, "_id"), keys, "_id", limits, p, split, rule, line_by, grouping, group_size, carry, **more).drop("_id")
     narrow = df
     if carry != "inline":
         narrow = df.select(*dict.fromkeys([OrderKey.parse(k).column for k in listed(keys)] + listed(id)))
-    st = stages(narrow, keys, id, p, split=split, line_by=line_by, **more)
+    delivered = bool(limits and limits.sorted_input)
+    st = stages(narrow, keys, id, p, split=split, line_by=line_by, sorted_input=delivered, **more)
     if limits and st.shape.line > limits.slack * limits.s:
         raise ValueError(f"lines of {st.shape.line} pass the limit of {limits.s}; use the recursive sort")
     sizes = st.sizes()
@@ -189,6 +194,8 @@ def sort_four_stage(df: DataFrame, keys: Keys, id: Ids | None, limits: Limits |
         plan = sizes.withColumn("group", F.col("interval"))
     # one row per interval: broadcast only when the planner sees that it is small
     m = st.members.join(plan.select(F.col("interval").alias("_i"), "group", "base", F.col("n").alias("_n")), F.col("interval") == F.col("_i"))
+    if delivered:
+        m = arriving_sorted(m, ["group"], order_by(keys, id, flip=rule == "followers"))
     if rule == "followers":
         behind = F.row_number().over(Window.partitionBy("group").orderBy(*order_by(keys, id, flip=True))) - 1
         ordinal = F.col("base") + F.col("_n") - 1 - behind

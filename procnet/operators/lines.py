@@ -43,6 +43,11 @@ def rank_within(df: DataFrame, by: list[str], keys: Keys, id: Ids, name: str = "
     return out.withColumn(size, F.count("*").over(w)) if size else out
 
 
+def arriving_sorted(df: DataFrame, by: list[str], order: list[Column]) -> DataFrame:
+    """Each process' input in the order it wants: the exchange deals by ``by`` and sorts, a window over the same finds it so."""
+    return df.repartition(*by).sortWithinPartitions(*by, *order)
+
+
 def is_sentinel(stride: int, r: str = "r", q: str = "q") -> Column:
     """Every stride-th of a line and its last, so that no interval is unbounded above."""
     return ((F.col(r) + 1) % stride == 0) | (F.col(r) == F.col(q) - 1)

@@ -8,17 +8,17 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions import theory
+from ..functions import summary, theory
 from ..functions.wires import rotate_right, wire_home
 from ..operators import baselines, globalwin, mapreduce, merge, networks, tree
-from ..operators.four_stage import group_intervals, sort_four_stage, stages
+from ..operators.four_stage import group_intervals, ranked_lines, sort_four_stage, stages
 from ..operators.index import SentinelIndex, dedup_sorted
 from ..operators.lines import attach_ordinals
 from ..operators.recursive import sort_recursive
 from ..sources import tables as io
 from ..streaming import streams
 from . import audit, catalog_ops, ledger, planner
-from .limits import Limits, cube_root
+from .limits import Limits, Shape, cube_root
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -67,6 +67,7 @@ for _name, _how in {
     "grouped_blocked": {"grouping": "blocked"}, "grouped_greedy": {"grouping": "greedy"}, "carry_late": {"carry": "late"}, "stride_wide": {"stride": 50},
 }.items():
     sort_query(f"sort4_{_name}", *PRICE, **_how)
+sort_query("sort4_sorted_input", *PRICE, method=lambda df, k, i: sort_four_stage(df, k, i, Limits(cube_root(df.count()) ** 2 + 1, sorted_input=True)))
 sort_query("sort4_split_theta", "supplier", "s_suppkey", ["s_acctbal"], "s_acctbal NULLS FIRST, s_suppkey", split="theta")
 for _name, _how in {"sortcols": ("sort", "sort"), "mergecol": ("merge", "sort"), "mergetree": ("merge", "merge_tree")}.items():
     sort_query(f"sort_recursive_{_name}", *PRICE, method=lambda df, k, i, h=_how: sort_recursive(df, k, i, Limits(100), *h))
@@ -253,6 +254,38 @@ CELL_SQL = """WITH e AS (SELECT 0 AS side, o_orderkey AS id, o_totalprice AS k,
  c AS (SELECT cell, k AS lo, lead(k) OVER (ORDER BY cell) AS hi, CAST(side AS BIGINT) AS own, CAST(CASE WHEN side = 0 THEN own_seg WHEN cell - own_seg > 0 THEN cell - own_seg - 1 END AS BIGINT) AS seg_0, CAST(CASE WHEN side = 1 THEN own_seg WHEN cell - own_seg > 0 THEN cell - own_seg - 1 END AS BIGINT) AS seg_1 FROM s)"""
 add("merge_cells_prices", merge_cells_prices, CELL_SQL + " SELECT cell, lo, hi, own, seg_0, seg_1 FROM c")
 
+
+
+def line_summaries(spark: SparkSession, d: str, udaf: bool) -> DataFrame:
+    """line, n, place, price: the sentinels of each line of 625 orders, every 25th."""
+    lines = read(spark, d, "orders", "o_orderkey", "o_totalprice").groupBy(F.expr("o_orderkey div 625").alias("line"))
+    if udaf:
+        got = lines.agg(summary.sentinel_udaf(25)(F.col("o_totalprice")).alias("sentinels"))
+    else:
+        got = lines.agg(summary.sentinel_summary(F.col("o_totalprice"), 25).alias("s")).select("line", "s.sentinels")
+    return got.select("line", F.posexplode("sentinels").alias("place", "price")).select("line", F.col("place").cast("long").alias("place"), "price")
+
+
+SUMMARY_SQL = "SELECT line, row_number() OVER (PARTITION BY line ORDER BY r) - 1 AS place, o_totalprice AS price FROM (SELECT CAST(o_orderkey // 625 AS BIGINT) AS line, o_totalprice, row_number() OVER (PARTITION BY o_orderkey // 625 ORDER BY o_totalprice) AS r, count(*) OVER (PARTITION BY o_orderkey // 625) AS q FROM orders) WHERE r % 25 = 0 OR r = q"
+add("summary_sentinels", lambda s, d: line_summaries(s, d, False), SUMMARY_SQL)
+add("summary_udaf", lambda s, d: line_summaries(s, d, True), SUMMARY_SQL)
+
+
+def sample_orders(spark: SparkSession, d: str) -> DataFrame:
+    """Whether a hash sample has about its share in each stratum and is the same when drawn again from rows dealt otherwise."""
+    orders = read(spark, d, "orders", "o_orderkey", "o_orderstatus")
+    shares = {"F": 0.5, "O": 0.25}
+    drawn = baselines.sample_strata(orders, "o_orderkey", "o_orderstatus", shares)
+    again = baselines.sample_strata(orders.repartition(7), "o_orderkey", "o_orderstatus", shares)
+    count = lambda df, name: df.groupBy("o_orderstatus").agg(F.count("*").alias(name), F.sum(F.xxhash64("o_orderkey") % 1000003).alias(f"{name}_sum"))
+    both = count(orders, "all").join(count(drawn, "one"), "o_orderstatus", "left").join(count(again, "two"), "o_orderstatus", "left").na.fill(0)
+    share = F.when(F.col("o_orderstatus") == "F", 0.5).when(F.col("o_orderstatus") == "O", 0.25).otherwise(0.0)
+    near = F.abs(F.col("one") - F.col("all") * share) <= 6 * F.sqrt("all")
+    return both.select("o_orderstatus", near.alias("near_share"), ((F.col("one") == F.col("two")) & (F.col("one_sum") == F.col("two_sum"))).alias("same_again"))
+
+
+add("sample_strata", sample_orders, "SELECT DISTINCT o_orderstatus, true AS near_share, true AS same_again FROM orders")
+
 # Wires
 add("wire_rotation", lambda s, d: read(s, d, "orders", "o_orderkey").select("o_orderkey", rotate_right(F.col("o_orderkey"), 2, 18).alias("rotated"), wire_home(F.col("o_orderkey"), 2).alias("home")), "SELECT o_orderkey, CAST((o_orderkey >> 2) | ((o_orderkey << 16) & 262143) AS BIGINT) AS rotated, CAST(((o_orderkey >> 3) << 2) | (o_orderkey & 3) AS BIGINT) AS home FROM orders")
 
@@ -288,6 +321,27 @@ add("skew_sort4", lambda s, d: ledger.skew(flagship(s, d)), M_SQL + " SELECT cou
 add("cost_violations", lambda s, d: ledger.violations(ledger.of_four_stage(flagship(s, d)), cube_root(read(s, d, "orders").count()) ** 2).select("process"), "SELECT 'x' AS process WHERE false")
 
 
+def cost_sorted_input(spark: SparkSession, d: str) -> DataFrame:
+    st = flagship(spark, d)
+    parts = [ledger.total(ledger.of_four_stage(st, sorted_input=kind == "sorted")).select(F.lit(kind).alias("arrives"), F.round("work", 1).alias("work")) for kind in ("any", "sorted")]
+    return parts[0].union(parts[1])
+
+
+add("cost_sorted_input", cost_sorted_input, COST_SQL + " SELECT 'any' AS arrives, round(sum(CASE WHEN col = 3 THEN e ELSE e * log2(greatest(e, 2)) END), 1) AS work FROM c UNION ALL SELECT 'sorted', round(CAST(sum(e) AS DOUBLE), 1) FROM c")
+
+
+def cost_observed(spark: SparkSession, d: str) -> DataFrame:
+    """What Spark shuffles when lines are ranked, beside the elements that the model's first column reads."""
+    orders = read(spark, d, "orders", "o_orderkey", "o_totalprice")
+    n = orders.count()
+    lines = ranked_lines(orders, "o_totalprice", "o_orderkey", Shape.of(n), "ordinal")
+    seen = audit.beside_model(lines, n)
+    return seen.select("rows", "exchanges", "shuffle_records", "model_elements", (F.col("shuffle_bytes") > 0).alias("has_bytes"), (F.col("spill_bytes") >= 0).alias("has_spill"))
+
+
+add("cost_observed", cost_observed, "SELECT count(*) AS rows, CAST(1 AS BIGINT) AS exchanges, count(*) AS shuffle_records, count(*) AS model_elements, true AS has_bytes, true AS has_spill FROM orders")
+
+
 def cost_merge2_feed(spark: SparkSession, d: str) -> DataFrame:
     lists = pair_lists(spark, d).checkpoint()
     parts = [ledger.by_column(ledger.of_merge(lists, 100, feed=f)).where("col = 3").select(F.lit(f).alias("feed"), "elems_in") for f in ("segment", "pruned")]
@@ -419,7 +473,7 @@ add("stream_dedup", lambda s, d: streams.drained(streams.dedup(events(s, d, 3, T
 add("stream_running_totals", lambda s, d: streams.drained(events(s, d).groupBy("event_type").agg(F.count("*").alias("n")), s, "complete").groupBy("event_type").agg(F.max("n").alias("n")), "SELECT event_type, count(*) AS n FROM events GROUP BY 1")
 add("stream_enriched", lambda s, d: streams.drained(streams.enriched(events(s, d), read(s, d, "customer", "c_custkey", "c_mktsegment"), F.col("user_id") == F.col("c_custkey")), s).groupBy("c_mktsegment").agg(F.count("*").alias("n")), "SELECT c_mktsegment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1")
 add("stream_followed_by", lambda s, d: streams.drained(streams.followed_by(events(s, d).where("event_type = 'click'"), events(s, d).where("event_type = 'purchase'"), "6 HOURS"), s), "SELECT a.event_id AS first_id, b.event_id AS second_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 6 HOURS")
-add("stream_reorder", lambda s, d: streams.drained(streams.reorder(events(s, d), "1 hour"), s).agg(F.count("*").alias("rows_out"), F.countDistinct("event_id").alias("events_out")))
+add("stream_reorder", lambda s, d: streams.drained(streams.reorder(events(s, d), "1 hour"), s), "SELECT user_id, event_id, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) - 1 AS place FROM events WHERE epoch_ms(ts) < (SELECT max(epoch_ms(ts)) FROM events) - 3600000")
 
 QUERIES |= catalog_ops.QUERIES
 ORACLE |= catalog_ops.ORACLE

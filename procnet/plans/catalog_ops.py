@@ -182,9 +182,11 @@ def ops_distinct(t):
     return t("lineitem").agg(F.countDistinct("l_partkey").alias("parts"), F.countDistinct("l_suppkey").alias("suppliers"))
 
 
-@op(None)
+@op("SELECT count(DISTINCT l_partkey) AS parts, true AS near FROM lineitem")
 def ops_distinct_approx(t):
-    return t("lineitem").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"))
+    """The sketch is held to five times its standard error."""
+    both = t("lineitem").agg(F.countDistinct("l_partkey").alias("parts"), F.approx_count_distinct("l_partkey", 0.02).alias("about"))
+    return both.select("parts", (F.abs(F.col("about") - F.col("parts")) <= 0.1 * F.col("parts")).alias("near"))
 
 
 for _name, _by in (("rollup", "ROLLUP (l_returnflag, l_linestatus)"), ("cube", "CUBE (l_returnflag, l_linestatus)")):

@@ -20,17 +20,18 @@ def rows(df: DataFrame, network: str, col: int, process, elems, sorts: bool) ->
     return df.select(F.lit(network).alias("network"), F.lit(col).alias("col"), process.cast("string").alias("process"), n.alias("elems_in"), work.alias("work"))
 
 
-def of_four_stage(st: Stages, suppress_empty: bool = True, name: str = "four_stage") -> DataFrame:
-    """Lines; the sentinel process; lines with all sentinels; intervals with their members and the counts they get."""
+def of_four_stage(st: Stages, suppress_empty: bool = True, name: str = "four_stage", sorted_input: bool = False) -> DataFrame:
+    """Lines; the sentinel process; lines with all sentinels; intervals with their members and the counts they get.
+    sorted_input: no process sorts what it reads, so that its work is linear."""
     lines = st.rows.groupBy("line").agg(F.count("*").alias("n"))
     sent = st.sentinels.agg(F.count("*").alias("m"))
-    one = rows(lines, name, 1, F.concat(F.lit("line "), F.col("line")), F.col("n"), True)
-    two = rows(sent, name, 2, F.lit("sentinels"), F.col("m"), True)
+    one = rows(lines, name, 1, F.concat(F.lit("line "), F.col("line")), F.col("n"), not sorted_input)
+    two = rows(sent, name, 2, F.lit("sentinels"), F.col("m"), not sorted_input)
     three = rows(lines.crossJoin(sent), name, 3, F.concat(F.lit("split "), F.col("line")), F.col("n") + F.col("m"), False)
     cells = st.cells()
     four = cells.groupBy("interval").agg(F.sum("n").alias("n"), F.count("*").alias("counts"))
     counts = F.col("counts") if suppress_empty else F.lit(st.shape.lines)
-    return one.union(two).union(three).union(rows(four, name, 4, F.concat(F.lit("interval "), F.col("interval")), F.col("n") + counts, True))
+    return one.union(two).union(three).union(rows(four, name, 4, F.concat(F.lit("interval "), F.col("interval")), F.col("n") + counts, not sorted_input))
 
 
 def of_merge(lists: DataFrame, t: int, name: str = "merge", feed: str = "segment") -> DataFrame:

@@ -23,7 +23,10 @@ def square_root(n: int) -> int:
 
 @dataclass(frozen=True)
 class Limits:
-    """s: elements that a process may read (up to ``slack`` times as many in practice); b: the least it is charged for."""
+    """s: elements that a process may read (up to ``slack`` times as many in practice); b: the least it is charged for.
+
+    sorted_input: what a process reads arrives in order, so that its work is linear in its input.
+    """
 
     s: int
     b: int = 1

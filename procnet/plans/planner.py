@@ -38,4 +38,4 @@ def sort(df: DataFrame, keys: Keys, id: Ids, limits: Limits, payload_bytes: int
     chosen = plan(n, limits, payload_bytes=payload_bytes)
     if chosen.method == "recursive":
         return sort_recursive(df, keys, id, limits)
-    return sort_four_stage(df, keys, id, p=chosen.p, grouping=chosen.grouping, carry=chosen.carry, n=n)
+    return sort_four_stage(df, keys, id, p=chosen.p, grouping=chosen.grouping, carry=chosen.carry, n=n, limits=limits if chosen.method == "four_stage" else None)

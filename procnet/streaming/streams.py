@@ -140,18 +140,22 @@ def dedup(stream: DataFrame, key: list[str], late: str = "10 days") -> DataFrame
 
 
 def reorder(stream: DataFrame, late: str, by: str = "user_id") -> DataFrame:
-    """Buffers each key's rows until the watermark passes them, then emits them in time order, numbered per key."""
+    """Buffers each key's rows until the watermark passes them, then emits them in time order, numbered per key.
+
+    A key waits for the watermark to pass its earliest row, and a row leaves when its millisecond lies before the
+    watermark, so that what has left by the end depends on the rows alone, not on how they arrived.
+    """
 
     def step(key: tuple, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
         rows, seen = (list(state.get[0]), state.get[1]) if state.exists else ([], 0)
         for p in parts:
             rows += [(int(t.value // 1000), int(i)) for t, i in zip(p["ts"], p["event_id"], strict=True)]
-        mark = state.getCurrentWatermarkMs() * 1000
-        ready = sorted(r for r in rows if state.hasTimedOut or r[0] <= mark)
-        rest = [r for r in rows if not (state.hasTimedOut or r[0] <= mark)]
+        mark = state.getCurrentWatermarkMs()
+        ready = sorted(r for r in rows if r[0] // 1000 < mark)
+        rest = [r for r in rows if r[0] // 1000 >= mark]
         if rest:
             state.update((rest, seen + len(ready)))
-            state.setTimeoutTimestamp(max(max(r[0] for r in rest) // 1000 + 1, state.getCurrentWatermarkMs() + 1))
+            state.setTimeoutTimestamp(max(min(r[0] for r in rest) // 1000, mark))
         elif state.exists or ready:
             state.update(([], seen + len(ready)))
         yield pd.DataFrame({by: [key[0]] * len(ready), "event_id": [r[1] for r in ready], "place": list(range(seen, seen + len(ready)))})

@@ -6,12 +6,13 @@ import re
 import pytest
 from pyspark.sql import functions as F
 
-from procnet.functions import theory
+from procnet.functions import summary, theory
 from procnet.functions.wires import rotate_right, wire_home
 from procnet.operators import baselines, globalwin, merge, networks, tree
 from procnet.operators.index import SentinelIndex, dedup_sorted
 from procnet.operators.four_stage import sort_four_stage
 from procnet.operators.recursive import levels, sort_recursive
+from procnet.plans import audit
 from procnet.plans.limits import Limits
 from procnet.plans.network import Network
 from procnet.sources.tables import permutation
@@ -174,3 +175,41 @@ def test_merge_of_sorted_input_and_of_long_lists(spark):
     assert {(r.list_no, r.n, r.d, r.a, r.b) for r in got} == {(0, 250, 250, 0, 249), (1, 250, 250, 0, 249)}
     rows = both.orderBy("list_no", "pos").collect()
     assert all((a.key, a.id) < (b.key, b.id) for a, b in zip(rows, rows[1:], strict=False) if a.list_no == b.list_no)
+
+
+def test_sorted_input_numbers_what_arrives_in_order(spark):
+    df = permutation(spark, 120, "random", 5).select(F.col("id"), (F.col("x") % 17).alias("k"))
+    for rule in ("followers", "leaders"):
+        out = sort_four_stage(df, "k", "id", Limits(30, sorted_input=True), rule=rule)
+        got = [(r.k, r.id) for r in out.orderBy("ordinal").collect()]
+        assert got == sorted((r.k, r.id) for r in df.collect())
+        plan = re.sub(r"(?s)== Initial Plan ==.*", "", audit.plan_text(out))
+        assert "REPARTITION_BY_COL" in plan
+        above = plan[: plan.index("REPARTITION_BY_COL")]
+        assert len(re.findall(r"[-+ ]Sort \[", above)) == 1  # the sort of the delivery; the window adds none
+
+
+def test_measured_counts_what_an_exchange_carries(spark):
+    df = spark.range(1000).withColumn("g", F.col("id") % 10)
+    got = audit.measured(df.repartition(8, "g"))
+    assert got["rows"] == 1000 and got["exchanges"] == 1 and got["shuffle_records"] == 1000 and got["records_a_task"] == 125
+    assert got["shuffle_bytes"] > 0 and got["spill_bytes"] == 0
+    assert audit.measured(df)["exchanges"] == 0
+    assert audit.beside_model(df, 7).first().model_elements == 7
+
+
+def test_sentinel_summaries_agree(spark):
+    df = spark.createDataFrame([(1, float(v)) for v in (5, 3, 9, 1, 7)] + [(1, None), (2, 4.0), (3, None)], "line long, x double")
+    plain = {r.line: (r.s.n, r.s.sentinels) for r in df.groupBy("line").agg(summary.sentinel_summary(F.col("x"), 2).alias("s")).collect()}
+    assert plain == {1: (5, [3.0, 7.0, 9.0]), 2: (1, [4.0]), 3: (0, [])}
+    grouped = {r.line: r.s for r in df.groupBy("line").agg(summary.sentinel_udaf(2)(F.col("x")).alias("s")).collect()}
+    assert grouped == {line: s for line, (_, s) in plain.items()}
+
+
+def test_strata_are_drawn_by_id_alone(spark):
+    df = spark.range(4000).withColumn("g", F.when(F.col("id") % 3 == 0, "a").when(F.col("id") % 3 == 1, "b"))
+    drawn = baselines.sample_strata(df, "id", "g", {"a": 1.0, "b": 0.5})
+    counts = {r.g: r["count"] for r in drawn.groupBy("g").count().collect()}
+    assert counts["a"] == df.where("g = 'a'").count() and 550 < counts["b"] < 780 and None not in counts
+    assert {r.id for r in drawn.collect()} == {r.id for r in baselines.sample_strata(df.repartition(5), "id", "g", {"a": 1.0, "b": 0.5}).collect()}
+    assert baselines.sample_strata(df, "id", "g", {None: 1.0}).count() == df.where("g is null").count()

@@ -64,3 +64,12 @@ def test_catalogue_and_planner():
     assert plan(500, Limits(625)).method == "one_process" and plan(15000, Limits(625)).method == "four_stage"
     assert plan(15000, Limits(100)).method == "recursive" and plan(15000, Limits(625), payload_bytes=100).carry == "late"
     assert Network().shape() == (0, 0, 0)
+
+
+def test_reordered_rows_do_not_depend_on_the_files(spark, events):
+    out = []
+    for files in (2, 6):
+        got = streams.drained(streams.reorder(streams.arriving(spark, events, files)[0], "1 hour"), spark).collect()
+        out.append(sorted((r.user_id, r.place, r.event_id) for r in got))
+    assert out[0] == out[1] and 0 < len(out[0]) < 60
+    assert all(a[0] != b[0] or (a[1] + 1 == b[1] and a[2] < b[2]) for a, b in zip(out[0], out[0][1:]))
