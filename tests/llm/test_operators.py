@@ -177,6 +177,20 @@ def test_suffix_dedup_of_planted_passages(spark, hot):
         assert got[i] == (int(gone.sum()), int(seen.sum()), len(suffix_dedup.T.runs(gone))), i
 
 
+def test_hot_strings_return_as_ranges(spark, monkeypatch):
+    """A passage in many documents of a hot bucket leaves no operator as one row for each of its positions."""
+    r = random.Random(4)
+    letters = lambda n: "".join(r.choice("abcdefgh") for _ in range(n))
+    passage = letters(600)
+    texts = [letters(50) + passage + letters(50) for _ in range(30)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    made, match = [], suffix_dedup.match_hot
+    monkeypatch.setattr(suffix_dedup, "match_hot", lambda *args: made.append(match(*args)) or made[0])
+    got = {x.doc_id: x.n_removed for x in suffix_dedup.dedup(df, hot=1).collect()}
+    assert got == {i: int(gone.sum()) for i, gone in enumerate(repeated([t.encode() for t in texts], 400, False))}
+    assert 0 < made[0].count() <= 30 * 20
+
+
 def test_suffix_dedup_keeps_the_first(docs):
     own = docs.where("doc_id is not null").dropDuplicates(["doc_id"]).checkpoint()
     rows = sorted(pairs(own))
