@@ -3,7 +3,8 @@
 For every prefix of a piece at most one token can be the last of its exact encoding. The automaton of the vocabulary
 (a trie with suffix links) names the tokens that end at each position; a candidate is the last token when the last
 token of the prefix before it is compatible, i.e. when the pair alone would not be merged or split differently.
-Back-pointers then give the ids. Work is linear in the piece, whatever its length.
+Back-pointers then give the ids. Work is linear in the piece, whatever its length. The distinct short pieces of a batch are
+encoded together, all their prefixes of one length at a time; there the trie names the tokens that start at each position.
 
 Null text counts as empty; empty text has no ids; rows are independent, so repeated rows, ties, empty tables and extra
 columns (kept only by ``encode``'s caller) need no rule. A special token's string inside a text becomes that token,
@@ -16,11 +17,11 @@ import hashlib
 import json
 import unicodedata
 from functools import lru_cache
-from itertools import islice
 
 import ahocorasick
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame
 from tokenizers import pre_tokenizers
@@ -34,10 +35,16 @@ SPLIT = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{WHIT
 #: A space between white space on both sides (or the end): the only place where splitting before it could be wrong.
 UNSAFE = regex.compile(rf"[{WHITE}] (?:[{WHITE}]|\Z)")
 BYTE_LEVEL = pre_tokenizers.ByteLevel(add_prefix_space=False)
-#: Entries of each of the two generations of the caches of units and pieces (some 30 MB a full generation), and slots for pairs.
-KEPT, SLOTS = 140_000, 524_287
-#: Entries of each cache that live on from task to task.
-LASTING = 30_000
+#: Slots for answers about pairs, and what a free one holds; characters of a piece that is encoded with others, and bytes of those at a time (some 30 MB).
+SLOTS, FREE, SHORT, CHUNK = 524_287, 1 << 62, 64, 1 << 17
+#: Kinds of bytes in a word after a space: letters, digits and others, of which runs are pieces; 0 leaves the word to SPLIT.
+KIND = np.full(256, 3, np.uint8)
+KIND[[*range(9, 14), ord("'"), *range(0x80, 0x100)]] = 0
+KIND[[*range(ord("A"), ord("Z") + 1), *range(ord("a"), ord("z") + 1)]] = 1
+KIND[[*range(ord("0"), ord("9") + 1)]] = 2
+#: Bytes that end a white space character, and some others.
+WHITE_END = np.zeros(256, bool)
+WHITE_END[[*range(9, 14), 0x20, 0x85, 0x9F, 0xA0, *range(0x80, 0x8B), 0xA8, 0xA9, 0xAF]] = True
 
 
 @lru_cache(1)
@@ -54,6 +61,45 @@ def printable_bytes() -> list[str]:
     return [chr(b) if b in shown else chr(256 + next(rest)) for b in range(256)]
 
 
+def flat(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Bytes and offsets of texts."""
+    return T.column(pa.RecordBatch.from_arrays([column], ["text"]), "text")
+
+
+class Table:
+    """Numbers by key, neither negative, looked up many at a time; a taken slot sends its key to the next one."""
+
+    def __init__(self, keys: np.ndarray, values: np.ndarray) -> None:
+        bits = len(keys).bit_length() + 2
+        self.shift, self.mask = np.uint64(64 - bits), (1 << bits) - 1
+        self.keys, self.values = np.full(1 << bits, -1, np.int64), np.full(1 << bits, -1, np.int32)
+        slots = self.slots(keys)
+        while len(keys):
+            free = self.keys[slots] < 0
+            self.keys[slots[free]] = keys[free]
+            held = self.keys[slots] == keys
+            self.values[slots[held]] = values[held]
+            keys, values, slots = keys[~held], values[~held], slots[~held] + 1 & self.mask
+
+    def slots(self, keys: np.ndarray) -> np.ndarray:
+        return (keys.view(np.uint64) * np.uint64(T.BASES[0]) >> self.shift).view(np.int64)
+
+    def get(self, keys: np.ndarray) -> np.ndarray:
+        """The values, -1 for keys that are absent."""
+        slots = self.slots(keys)
+        have = self.keys[slots]
+        found = have == keys
+        out = np.where(found, self.values[slots], np.int32(-1))
+        at = np.flatnonzero(~found & (have >= 0))
+        while len(at):
+            slots[at] = slots[at] + 1 & self.mask
+            have = self.keys[slots[at]]
+            found = have == keys[at]
+            out[at[found]] = self.values[slots[at[found]]]
+            at = at[~found & (have >= 0)]
+        return out
+
+
 class Codec:
     """Encoder and decoder of one vocabulary file."""
 
@@ -82,13 +128,32 @@ class Codec:
             if token not in special:
                 self.automaton.add_word(self.bytes[i].decode("latin-1"), (len(self.bytes[i]), i))
         self.automaton.make_automaton()
-        self.pairs = [-1] * SLOTS
-        self.pieces = Generations(self.encoded)
-        self.units = Generations(lambda unit: self.split(" " + unit))
-
-    def forget(self, keep: int = 0) -> None:
-        self.pieces.forget(keep)
-        self.units.forget(keep)
+        self.pairs = [FREE] * SLOTS
+        self.tables(vocab.items())
+
+    def tables(self, vocab) -> None:
+        """What encoding many pieces at a time looks up: the trie, the merges, and answers about pairs in a table of fixed size."""
+        children: dict[int, int] = {}
+        ends: dict[int, int] = {}
+        for token, i in vocab:
+            if token not in self.special:
+                node = 0
+                for b in self.bytes[i]:
+                    node = children.setdefault(node << 8 | b, len(children) + 1)
+                ends[node] = i
+        array = lambda x: np.fromiter(x, np.int64, len(x))
+        self.trie = Table(array(children.keys()), array(children.values()))
+        self.token = np.full(len(children) + 1, -1, np.int32)
+        self.token[array(ends.keys())] = array(ends.values())
+        # Two bytes from the root at once: most starts need no more.
+        self.root = np.array([children.get(b, -1) for b in range(256)], np.int32)
+        self.second = np.array([children.get(children.get(a, -1) << 8 | b, -1) for a in range(256) for b in range(256)], np.int32)
+        self.merges = Table(array([a << 24 | b for a, b in self.joined]), array(self.joined.values()))
+        self.halves = np.full((2, len(self.bytes)), -1, np.int64)
+        for made, pair in self.parts.items():
+            self.halves[:, made] = pair
+        self.length = array([len(b) for b in self.bytes])
+        self.answers = np.full(SLOTS, FREE, np.int64)
 
     def compatible(self, left: int, right: int) -> bool:
         """Whether the exact encoding of the two tokens' text is the two tokens themselves.
@@ -109,6 +174,73 @@ class Codec:
             else:
                 return True
 
+    def fitting(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """``compatible`` for many pairs."""
+        out, at, limit = np.ones(len(left), bool), np.arange(len(left)), np.full(len(left), 1 << 62)
+        while len(at):
+            across = self.merges.get(left << 24 | right)
+            cut = (across >= 0) & (across < limit)
+            out[at[cut]] = False
+            in_left, in_right = self.halves[1, left], self.halves[0, right]
+            undo = (in_left >= 0) & ((left > right) | (in_right < 0))
+            go = ~cut & (undo | (in_right >= 0))
+            limit = np.where(undo, left, right + 1)[go]
+            left, right, at = np.where(undo, in_left, left)[go], np.where(undo, right, in_right)[go], at[go]
+        return out
+
+    def known(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """``fitting`` by the answers kept: a slot holds the last pair that asked for it, inverted if it doesn't fit."""
+        pairs = left << 24 | right
+        slots = pairs % SLOTS
+        held = self.answers[slots]
+        out = held == pairs
+        new = np.flatnonzero(~out & (held != ~pairs))
+        if len(new):
+            out[new] = fits = self.fitting(left[new], right[new])
+            self.answers[slots[new]] = np.where(fits, pairs[new], ~pairs[new])
+        return out
+
+    def encoded_together(self, data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of short pieces that follow each other, and the number of ids before each byte and the end."""
+        lengths = np.diff(starts, append=len(data))
+        begin, stop = np.repeat(starts, lengths), np.repeat(starts + lengths, lengths)
+        data = data.astype(np.int64)
+        # All tokens from all places, each as its place and its last byte.
+        at = np.arange(len(data))
+        node, n, found = self.root[data], 1, []
+        while True:
+            token = self.token[node]
+            hit = token >= 0
+            found.append((at[hit], at[hit] + (n - 1), token[hit]))
+            inside = at + n < stop[at]
+            at, node = at[inside], node[inside]
+            if not len(at):
+                break
+            byte = data[at + n]
+            node = self.second[data[at] << 8 | byte] if n == 1 else self.trie.get(node.astype(np.int64) << 8 | byte)
+            on = node >= 0
+            at, node, n = at[on], node[on], n + 1
+        at, end, token = (np.concatenate(x) for x in zip(*found, strict=True))
+        into = at - begin[at]
+        order = np.argsort(into.astype(np.uint16), kind="stable")
+        at, end, token = at[order], end[order], token[order]
+        # The last token of each prefix, by its last byte; tokens that start at the same place of their pieces go together.
+        last = np.full(len(data), -1, np.int64)
+        edges = np.cumsum(np.bincount(into)).tolist()
+        last[end[: edges[0]]] = token[: edges[0]]
+        for a, b in zip(edges, edges[1:], strict=False):
+            e, s, t = end[a:b], at[a:b], token[a:b].astype(np.int64)
+            open_ = last[e] < 0
+            e, t, before = e[open_], t[open_], last[s[open_] - 1]
+            fits = (before >= 0) & self.known(before, t)
+            last[e[fits]] = t[fits]
+        taken, end = np.zeros(len(data), bool), starts + lengths - 1
+        while len(end):
+            taken[end] = True
+            start = end + 1 - self.length[last[end]]
+            end = start[start > begin[end]] - 1
+        return last[taken].astype("<u4"), np.concatenate(([0], np.cumsum(taken)))
+
     def encoded(self, text: str) -> bytes:
         """Ids of one piece, as little-endian unsigned 32-bit integers. Answers about pairs stay in a table of fixed size."""
         raw = text.encode()
@@ -134,56 +266,115 @@ class Codec:
             at -= len(self.bytes[last[at]])
         return np.array(ids[::-1], "<u4").tobytes()
 
-    def split(self, text: str) -> bytes:
+    def found(self, text: str) -> list[str]:
         if not text.isascii() and max(text) > "\u0500" and unsettled().search(text):
-            return b"".join(self.pieces[text[a:b]] for _, (a, b) in BYTE_LEVEL.pre_tokenize_str(text))
-        found = SPLIT.findall(text)
-        return self.encoded(text) if len(found) == 1 else b"".join(map(self.pieces.__getitem__, found))  # a single one is remembered as a unit
-
-    def plain(self, text: str) -> bytes:
-        """Ids of a text without special tokens; a piece never crosses the place before a space that UNSAFE allows."""
-        if " " not in text or UNSAFE.search(text):
-            return self.split(text)
-        first, _, rest = text.partition(" ")
-        return self.split(first) + b"".join(map(self.units.__getitem__, rest.split(" ")))
+            return [text[a:b] for _, (a, b) in BYTE_LEVEL.pre_tokenize_str(text)]
+        return SPLIT.findall(text)
 
-    def encode(self, text: str) -> bytes:
-        if not self.cut or not (hits := list(self.cut.finditer(text))):
-            return self.plain(text)
+    def mixed(self, text: str) -> list[str | bytes]:
+        """Pieces of a text, and the ids of its special tokens."""
         out, at = [], 0
-        for m in hits:
-            out += [self.plain(text[at : m.start()]), np.array([self.special[m[0]]], "<u4").tobytes()]
+        for m in self.cut.finditer(text) if self.cut else ():
+            out += [*self.found(text[at : m.start()]), np.array([self.special[m[0]]], "<u4").tobytes()]
             at = m.end()
-        return b"".join([*out, self.plain(text[at:])])
-
-    def decode(self, ids: bytes) -> str:
-        return b"".join(map(self.bytes.__getitem__, np.frombuffer(ids, "<u4").tolist())).decode("utf-8", "replace")
-
+        return out + self.found(text[at:])
+
+    def joint(self, lists: list[list[str | bytes]]) -> list[bytes]:
+        """Ids of each list of pieces; each distinct piece is encoded once."""
+        made = {p: b"" for found in lists for p in found if isinstance(p, str)}
+        short = [p for p in made if len(p) < SHORT]
+        raw = [p.encode() for p in short]
+        to = np.cumsum([0, *map(len, raw)])
+        for a, b in T.blocks(to, CHUNK):
+            ids, before = self.encoded_together(np.frombuffer(b"".join(raw[a:b]), np.uint8), to[a:b] - to[a])
+            ids, at = ids.tobytes(), (4 * before[to[a : b + 1] - to[a]]).tolist()
+            made |= zip(short[a:b], (ids[i:j] for i, j in zip(at, at[1:], strict=False)), strict=True)
+        made |= {p: self.encoded(p) for p in made if len(p) >= SHORT}
+        return [b"".join([p if isinstance(p, bytes) else made[p] for p in found]) for found in lists]
+
+    def plain_words(self, buf: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of words of known kinds, each after a space, and how many each has."""
+        out, counts = [np.zeros(0, "<u4")], [np.zeros(0, np.int64)]
+        for i, j in T.blocks(off, CHUNK):
+            words, at = buf[off[i] : off[j]], off[i : j + 1] - off[i]
+            lengths = np.diff(at)
+            places = np.arange(len(words)) + np.repeat(np.arange(1, j - i + 1), lengths)
+            data = np.full(len(words) + j - i, 0x20, np.uint8)
+            data[places] = words
+            kind = KIND[words]
+            begins = np.zeros(len(data), bool)
+            begins[places[1:]] = kind[1:] != kind[:-1]
+            at += np.arange(j - i + 1)
+            begins[at[:-1][lengths > 0] + 1] = False
+            begins[at[:-1]] = True
+            ids, before = self.encoded_together(data, np.flatnonzero(begins))
+            out.append(ids)
+            counts.append(np.diff(before[at]))
+        return np.concatenate(out), np.concatenate(counts)
 
-class Generations(dict):
-    """Remembers what a function gives for short texts: a full generation becomes the old one, whose entries move up when asked for."""
-
-    def __init__(self, make) -> None:
-        super().__init__()
-        self.make, self.old = make, {}
+    def encode(self, text: str) -> bytes:
+        return self.encode_all([text])[0]
+
+    def whole(self, texts: list[str], column: pa.Array) -> np.ndarray:
+        """Which texts are not cut into words: those without a space, with a special token or with an unsafe space."""
+        buf, off = flat(column)
+        spaces = np.flatnonzero(buf == 0x20)
+        rows = np.searchsorted(off, spaces, "right") - 1
+        out = np.ones(len(texts), bool)
+        out[rows] = False
+        doubt = np.unique(rows[(spaces > 0) & WHITE_END[buf[spaces - 1]]])
+        out[[i for i in doubt.tolist() if UNSAFE.search(texts[i])]] = True
+        if self.cut:
+            out[[i for i, t in enumerate(texts) if self.cut.search(t)]] = True
+        return out
 
-    def __missing__(self, text: str) -> bytes:
-        out = self.old.get(text)
-        if out is None:
-            out = self.make(text)
-        if len(text) < 64:
-            if len(self) >= KEPT:
-                self.old = dict(self)
-                self.clear()
-            self[text] = out
+    def items(self, words: pa.Array) -> tuple[list[list[str]], np.ndarray, np.ndarray, np.ndarray]:
+        """Pieces of the words, each after a space, that are not of known kinds; ids and their numbers of those that are; and
+        the place of each word among the latter, then the former."""
+        buf, off = flat(words)
+        unknown = np.concatenate(([0], np.cumsum(KIND[buf] == 0)))[off]
+        easy = (np.diff(unknown) == 0) & (np.diff(off) < SHORT - 1)
+        ids, counts = self.plain_words(*flat(words.filter(pa.array(easy))))
+        place = np.empty(len(words), np.int64)
+        place[easy], place[~easy] = np.arange(len(counts)), np.arange(len(counts), len(words))
+        return [self.found(" " + w) for w in words.filter(pa.array(~easy)).to_pylist()], ids, counts, place
+
+    def encode_all(self, texts: list[str]) -> list[bytes]:
+        """Ids of each text. A piece never crosses the place before a space that UNSAFE allows: there texts are cut into words,
+        and each distinct word is encoded once."""
+        column = pa.array(texts, pa.string())
+        whole = self.whole(texts, column)
+        lists = pc.split_pattern(column.filter(pa.array(~whole)), " ")
+        words, to = lists.flatten(), np.asarray(lists.offsets).astype(np.int64)
+        coded, heads = words.dictionary_encode(), to[:-1]
+        hard, ids, counts, place = self.items(coded.dictionary)
+        first = [self.found(w) for w in words.take(pa.array(heads)).to_pylist()]
+        rest = self.joint([*hard, *first, *(self.mixed(texts[i]) for i in np.flatnonzero(whole).tolist())])
+        ids = np.concatenate([ids, np.frombuffer(b"".join(rest), "<u4")])
+        counts = np.concatenate([counts, np.fromiter((len(x) // 4 for x in rest), np.int64, len(rest))])
+        begin = np.cumsum(counts) - counts
+        # The items of all texts in order: words, of which a text's first has no space before it, and whole texts.
+        cut = place[np.asarray(coded.indices)]
+        cut[heads] = np.arange(len(place), len(place) + len(heads))
+        per = np.ones(len(texts), np.int64)
+        per[~whole] = np.diff(to)
+        ends = np.concatenate(([0], np.cumsum(per)))
+        alone = np.zeros(ends[-1], bool)
+        alone[ends[1:][whole] - 1] = True
+        order = np.empty(len(alone), np.int64)
+        order[alone], order[~alone] = np.arange(len(place) + len(heads), len(counts)), cut
+        out = []
+        for i, j in T.blocks(ends, CHUNK):
+            items = order[ends[i] : ends[j]]
+            n = counts[items]
+            upto = np.concatenate(([0], np.cumsum(n)))
+            raw = ids[np.repeat(begin[items] - upto[:-1], n) + np.arange(upto[-1])].tobytes()
+            at = (4 * upto[ends[i : j + 1] - ends[i]]).tolist()
+            out += [raw[a:b] for a, b in zip(at, at[1:], strict=False)]
         return out
 
-    def forget(self, keep: int = 0) -> None:
-        """Only the ``keep`` entries that came first into this generation stay: those in use when it began."""
-        first = dict(islice(self.items(), keep))
-        self.clear()
-        self.update(first)
-        self.old = {}
+    def decode(self, ids: bytes) -> str:
+        return b"".join(map(self.bytes.__getitem__, np.frombuffer(ids, "<u4").tolist())).decode("utf-8", "replace")
 
 
 @lru_cache(2)
@@ -203,10 +394,9 @@ def encode(docs: DataFrame, tokenizer: str, text: str = "text", key: str = "doc_
         c = codec(spec.value)
         T.FORGET["bpe"] = codec.cache_clear
         for batch in batches:
-            texts = batch.column(1)
+            texts = [t or "" for t in batch.column(1).to_pylist()]
             n, a, b, kept = [], [], [], []
-            for t in texts:
-                ids = c.encode(t.as_py() or "")
+            for ids in c.encode_all(texts):
                 n.append(len(ids) // 4)
                 a.append(hashlib.sha256(ids).hexdigest())
                 b.append(hashlib.sha256(c.decode(ids).encode()).hexdigest())
@@ -215,6 +405,5 @@ def encode(docs: DataFrame, tokenizer: str, text: str = "text", key: str = "doc_
             cols = [batch.column(0), pa.array(n, pa.int64()), pa.array(a, pa.string()), pa.array(b, pa.string())]
             names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
             yield pa.RecordBatch.from_arrays([*cols, pa.array(kept, pa.list_(pa.int32()))] if with_ids else cols, [*names, "ids"] if with_ids else names)
-        c.forget(LASTING)
 
     return docs.selectExpr(f"cast(`{key}` as long) as doc_id", f"cast(`{text}` as string) as text").mapInArrow(T.tidy(run, "bpe"), SCHEMA + ", ids array<int>" * with_ids)

@@ -298,6 +298,23 @@ def test_bpe_is_exact(spark, docs, none):
     assert bpe.encode(none, tokenizer_path()).count() == 0
 
 
+def test_bpe_encodes_short_words_together(monkeypatch):
+    """Words that no cache has seen don't go through the interpreter one at a time, and a batch of odd texts stays exact."""
+    from tokenizers import Tokenizer
+
+    library, r, single = Tokenizer.from_file(tokenizer_path()), random.Random(8), []
+    c = bpe.Codec(open(tokenizer_path(), encoding="utf-8").read())
+    one_piece = c.encoded
+    monkeypatch.setattr(c, "encoded", lambda text: single.append(text) or one_piece(text))
+    rare = ["".join(r.choice("thaeronin") for _ in range(r.randint(5, 14))) + r.choice(["", ".", ",", "\u00fc", "'s"]) for _ in range(5000)]
+    text = " ".join(rare)
+    assert np.frombuffer(c.encode(text), "<u4").tolist() == library.encode(text, add_special_tokens=False).ids and len(single) < 50
+    alphabet = ["a", "It's", "42", "x1", "...", "  ", " ", "\n", " \n", "\t", "\x85", "\u2003", "\u00a0", "\u00e9t\u00e9", "\u4e2d\u6587", "\U0001f600", "\u1c8a", "<|endoftext|>", "y" * 70, "\x1f", "\x00", "'", "'ll"]
+    texts = ["", " ", "a ", " a", *("".join(r.choice(alphabet) + r.choice(["", " "]) for _ in range(r.randint(0, 12))) for _ in range(3000))]
+    assert [np.frombuffer(x, "<u4").tolist() for x in c.encode_all(texts)] == [library.encode(t, add_special_tokens=False).ids for t in texts]
+    assert c.encode_all([]) == []
+
+
 def test_quality(spark, docs, none):
     r = random.Random(7)
     rows = [(i, prose(r, 80) if i % 3 else "".join(r.choice("#$%& qx|") for _ in range(300)), int(i % 3 > 0)) for i in range(300)]
