@@ -70,6 +70,12 @@ def columns(box: np.ndarray, keys: list[np.ndarray], n: np.ndarray, s: int, cap:
     """The four columns of boxes of n elements each."""
     p = np.maximum(2, np.ceil(np.cbrt(n) - 1e-9)).astype(np.int64)
     many = -(-n // (p * p))
+    # shorter lines with fewer sentinels, where each line with all sentinels is then read by one process
+    short = max(1, 4 * cap // 9)
+    each = (cap - short) // -(-n // short)
+    fits = each >= 2
+    many = np.where(fits, -(-n // short), many)
+    p = np.where(fits, np.maximum(p, -(-short // np.maximum(each, 1))), p)
     # column 1: sort the lines, cut in the order of arrival
     at = np.empty(len(box), np.int64)
     at[np.argsort(box, kind="stable")] = counted(n)
